@@ -1,10 +1,16 @@
 """Substring deduplication over a token de Bruijn graph.
 
-Every run of k words is an edge from its first k-1 words to its last k-1. Edges that occur twice or more,
-in one text or in several, are the repeated ones. They meet by hash in buckets whose number follows the
-input; what a task has seen twice by itself is settled there and sent once, so a passage that a third of
-all texts share reaches its bucket once per task. Edges that follow one another in a text with the same
-multiplicity form a nonbranching path; paths are joined back to their texts by source coordinates.
+Every run of k words is an edge from its first k-1 words to its last k-1; edges that occur twice or more, in
+one text or in several, are the repeated ones. Edges next to each other mostly share their minimizer (the
+least hash among their runs of eight words), and equal edges always do. So a text is first compacted into
+paths of edges with one minimizer, which travel together: to a bucket of that minimizer. There the repeated
+edges are found, and the parts of paths that they make up come back as spans in source coordinates, are
+joined to their texts and merged where they meet.
+
+Three things keep buckets even. Eight-word runs that a sample finds in many texts are chosen as minimizers
+only where nothing else is at hand, so the edges around a frequent passage go to the buckets of their rarer
+words. Paths that a task has met twice are sent once and the copies are settled there, so what lies inside
+the passage arrives once per task. And the number of buckets follows the input.
 """
 
 from __future__ import annotations
@@ -18,119 +24,203 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import per_document, steps
-from .kernels import Words, covered
+from .kernels import Words, covered, mix
 
 K_WORDS = 35
-#: Characters of input for each bucket of edges: about two million edges.
-BUCKET_CHARS = 12_000_000
-#: Edges that a task gathers before it settles what it has seen twice.
-GATHER_EDGES = 2_000_000
-_EDGES = pa.schema([("bucket", pa.int32()), ("doc_id", pa.binary()), ("at", pa.binary()), ("edge", pa.binary()), ("known", pa.binary())])
-_FOUND = pa.schema([("doc_id", pa.int64()), ("at", pa.binary())])
-
-
-def _sent(buckets: int, k: int):
-    def settle(gathered: list[tuple[np.ndarray, ...]]) -> Iterator[pa.RecordBatch]:
-        doc, at, edge, other = (np.concatenate(x) for x in zip(*gathered, strict=True))
+#: Words in the runs of which minimizers are chosen (fewer where k is less).
+MINIMIZER_WORDS = 8
+#: Characters of input for each bucket: about a million edges.
+BUCKET_CHARS = 6_000_000
+#: Edges that a task gathers before it settles what it has met twice.
+GATHER_EDGES = 1_000_000
+#: Frequent runs are looked for in about this many texts, need so many of them, and are kept up to this number.
+#: They decide only where edges meet, never which are repeated.
+SAMPLE_TEXTS, FREQUENT_TEXTS, MAX_FREQUENT = 4_000, 4, 65_536
+_PATHS = "bucket int, doc_id binary, start binary, size binary, minimizer binary, kind binary, low binary, high binary"
+_BINARY = [x.split()[0] for x in _PATHS.split(", ")[1:]]
+_SCHEMA = pa.schema([("bucket", pa.int32()), *((n, pa.binary()) for n in _BINARY)])
+_SPANS = pa.schema([("doc_id", pa.int64()), ("start", pa.int32()), ("size", pa.int32())])
+_RESULT = "doc_id long, n_words long, n_removed long, kept_sha256 string, kept_text string, paths array<struct<start:int,stop:int>>"
+#: Kinds of paths sent: met once by its task, met twice or more, and the later copies of those.
+ONCE, TWICE, COPY = 0, 1, 2
+
+
+def _least(values: np.ndarray, width: int) -> np.ndarray:
+    """Minimum of every ``width`` neighbours, by doubling."""
+    have, out = 1, values
+    while have < width:
+        step = min(have, width - have)
+        out = np.minimum(out[:-step], out[step:])
+        have += step
+    return out
+
+
+def _paths(words: Words, k: int, frequent: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Edges of all texts, and (first edge, size, minimizer) of the paths that share a minimizer."""
+    at, edge = words.grams(k)
+    width = min(MINIMIZER_WORDS, k)
+    place, h = words.grams(width)
+    value = np.full(max(len(words.hashes), k), np.iinfo(np.uint64).max)
+    late = np.zeros(len(h), np.uint64)
+    if len(frequent):
+        spot = np.minimum(np.searchsorted(frequent, h), len(frequent) - 1)
+        late = (frequent[spot] == h).astype(np.uint64) << np.uint64(63)
+    value[place] = (h >> np.uint64(1)) | late
+    least = _least(value, k - width + 1)[at]
+    head = np.ones(len(at), bool)
+    head[1:] = (at[1:] != at[:-1] + 1) | (least[1:] != least[:-1])
+    begin = np.flatnonzero(head)
+    return at, edge, begin, np.diff(np.append(begin, len(at))), least[begin]
+
+
+def _sent(buckets: int, k: int, frequent: np.ndarray):
+    def settle(gathered: list[tuple[np.ndarray, ...]]) -> pa.RecordBatch:
+        doc, start, size, least, mark = (np.concatenate(x) for x in zip(*(g[:5] for g in gathered), strict=True))
+        edges = np.concatenate([g[5] for g in gathered])
         gathered.clear()
-        order = np.argsort(edge, kind="stable")
-        edge, other, doc, at = edge[order], other[order], doc[order], at[order]
-        head = np.concatenate([[True], edge[1:] != edge[:-1]])
-        size = np.diff(np.append(np.flatnonzero(head), len(edge)))
-        twice = np.repeat(size > 1, size)
-        # Later copies are known to be repeated: they go out as such, under a bucket of their own text.
-        bucket = np.where(head, other, doc.view(np.uint64)) % np.uint64(buckets)
-        kind = np.where(head, np.where(twice, 1, 0), 2).astype(np.int8)
-        order = np.lexsort((at, doc, bucket))
-        bucket, edge, doc, at, kind = bucket[order], edge[order], doc[order], at[order], kind[order]
+        offset = np.cumsum(size) - size
+        _, first, which, count = np.unique(mark, return_index=True, return_inverse=True, return_counts=True)
+        kind = np.full(len(doc), COPY, np.int8)
+        kind[first] = np.where(count > 1, TWICE, ONCE)
+        bucket = (mix(np.where(kind == COPY, doc.view(np.uint64), least)) % np.uint64(buckets)).astype(np.int32)
+        order = np.argsort(bucket, kind="stable")
+        bucket, doc, start, size, least, kind, offset = (x[order] for x in (bucket, doc, start, size, least, kind, offset))
+        held = np.where(kind == COPY, 0, size)
+        ends = np.cumsum(held)
+        edges = edges[np.repeat(offset - (ends - held), held) + np.arange(ends[-1])]
         cuts = np.append(np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])), len(bucket))
-        pack = lambda x: [x[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
-        sparse = [edge[a:b][kind[a:b] < 2].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]
-        yield pa.RecordBatch.from_arrays([pa.array(bucket[cuts[:-1]].astype(np.int32)), *(pa.array(x, pa.binary()) for x in (pack(doc), pack(at), sparse, pack(kind)))], schema=_EDGES)
+        edge_cuts = np.concatenate([[0], ends])[cuts]
+
+        def pack(values: np.ndarray, at: np.ndarray = cuts) -> pa.Array:
+            return pa.array([values[a:b].tobytes() for a, b in zip(at[:-1], at[1:], strict=True)], pa.binary())
+
+        low, high = (edges >> np.uint64(16)).astype(np.uint32), (edges >> np.uint64(48)).astype(np.uint16)
+        return pa.RecordBatch.from_arrays([pa.array(bucket[cuts[:-1]]), *map(pack, (doc, start, size.astype(np.int32), least, kind)), pack(low, edge_cuts), pack(high, edge_cuts)], schema=_SCHEMA)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         gathered: list[tuple[np.ndarray, ...]] = []
-        held = 0
+        total = 0
         for cols in steps(batches):
             w = Words(cols["text"])
-            at, edge = w.grams(k)
+            at, edge, begin, size, least = _paths(w, k, frequent)
             if not len(at):
                 continue
-            _, other = w.grams(k, "other")
-            ids = np.array(cols["row"], np.int64)
-            gathered.append((ids[w.doc[at]], (at - w.first[w.doc[at]]).astype(np.int32), edge, other))
-            held += len(at)
-            if held >= GATHER_EDGES:
-                yield from settle(gathered)
-                held = 0
-        if held:
-            yield from settle(gathered)
+            sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(edge)])
+            mark = mix(sums[begin + size] - sums[begin] + mix(least + size.astype(np.uint64)))
+            text = w.doc[at[begin]]
+            gathered.append((np.array(cols["row"], np.int64)[text], (at[begin] - w.first[text]).astype(np.int32), size, least, mark, edge))
+            total += len(at)
+            if total >= GATHER_EDGES:
+                yield settle(gathered)
+                total = 0
+        if total:
+            yield settle(gathered)
 
     return run
 
 
 def _repeated(key: tuple, rows: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of one bucket: the places of edges that occur twice or more, by text."""
-    docs, ats, edges, kinds = [], [], [], []
+    """Of one bucket: the spans of repeated edges."""
+    kinds = dict(zip(_BINARY, (np.int64, np.int32, np.int32, np.uint64, np.int8, np.uint32, np.uint16), strict=True))
+    parts: dict[str, list] = {n: [] for n in _BINARY}
     for batch in rows:
-        for d, a, e, s in zip(*(batch.column(n).to_pylist() for n in ("doc_id", "at", "edge", "known")), strict=True):
-            docs.append(np.frombuffer(d, np.int64))
-            ats.append(np.frombuffer(a, np.int32))
-            edges.append(np.frombuffer(e, np.uint64))
-            kinds.append(np.frombuffer(s, np.int8))
-    doc, at, edge, kind = map(np.concatenate, (docs, ats, edges, kinds))
-    probe = kind < 2
-    _, inverse, count = np.unique(edge, return_inverse=True, return_counts=True)
-    multi = np.bincount(inverse, kind[probe] == 1) > 0 if len(edge) else np.zeros(0, bool)
-    hit = ~probe
-    hit[probe] = ((count > 1) | multi)[inverse] if len(edge) else False
-    doc, at = doc[hit], at[hit]
+        for n in _BINARY:
+            parts[n] += [np.frombuffer(x, kinds[n]) for x in batch.column(n).to_pylist()]
+    doc, start, size, least, kind, low, high = (np.concatenate(parts.pop(n)) for n in _BINARY)
+    copy = kind == COPY
+    spans = [(doc[copy], start[copy], size[copy])]
+    doc, start, size, least, kind = (x[~copy] for x in (doc, start, size, least, kind))
     if len(doc):
-        order = np.lexsort((at, doc))
-        doc, at = doc[order], at[order]
-        cuts = np.append(np.flatnonzero(np.concatenate([[True], doc[1:] != doc[:-1]])), len(doc))
-        for low in range(0, len(cuts) - 1, 20_000):
-            mine = cuts[low : low + 20_001]
-            yield pa.RecordBatch.from_arrays([pa.array(doc[mine[:-1]]), pa.array([at[a:b].tobytes() for a, b in zip(mine[:-1], mine[1:], strict=True)], pa.binary())], schema=_FOUND)
-
-
-def repeated_edges(docs: DataFrame, k: int = K_WORDS, row: str = "doc_id") -> DataFrame:
-    """Rows (doc_id, at): places (int32, packed) where a text has an edge that occurs again anywhere. A text may have several rows."""
-    rows = docs.select(F.col(row).alias("row"), "text").where(F.col(row).isNotNull() & F.col("text").isNotNull())
-    chars = docs.agg(F.sum(F.length("text"))).first()[0] or 0
-    buckets = max(1, min(1 << 22, int(chars // BUCKET_CHARS) + 1))
+        edge = ((high.astype(np.uint64) << np.uint64(32)) | low) ^ np.repeat(mix(least), size)
+        _, which, count = np.unique(edge, return_inverse=True, return_counts=True)
+        twice = np.bincount(which, np.repeat(kind == TWICE, size), len(count)) > 0
+        hit = ((count > 1) | twice)[which]
+        path = np.repeat(np.arange(len(doc)), size)
+        place = np.arange(len(hit)) - np.repeat(np.cumsum(size) - size, size)
+        at = np.flatnonzero(hit)
+        head = np.ones(len(at), bool)
+        head[1:] = (at[1:] != at[:-1] + 1) | (path[at[1:]] != path[at[:-1]])
+        begin = np.flatnonzero(head)
+        first = at[begin]
+        spans.append((doc[path[first]], start[path[first]] + place[first], np.diff(np.append(begin, len(at)))))
+    doc, start, size = (np.concatenate(x) for x in zip(*spans, strict=True))
+    for a in range(0, len(doc), 50_000):
+        yield pa.RecordBatch.from_arrays([pa.array(x[a : a + 50_000].astype(t)) for x, t in ((doc, np.int64), (start, np.int32), (size, np.int32))], schema=_SPANS)
+
+
+def _held_runs(width: int):
+    def kernel(cols: dict[str, list]) -> dict[str, list]:
+        w = Words(cols["text"])
+        at, h = w.grams(width)
+        runs = np.unique(np.column_stack([w.doc[at].astype(np.uint64), h]), axis=0)[:, 1] if len(at) else h
+        names, n = np.unique(runs, return_counts=True)
+        return {"run": names.view(np.int64), "n": n}
+
+    return kernel
+
+
+def frequent_runs(rows: DataFrame, n_rows: int, width: int) -> np.ndarray:
+    """Hashes of runs of ``width`` words that many texts of a bounded sample hold."""
+    share = int(min(1.0, SAMPLE_TEXTS / max(1, n_rows)) * 1_000_000)
+    sample = rows.where(F.pmod(F.xxhash64("row"), F.lit(1_000_000)) < share)
+    counts = per_document(sample, _held_runs(width), "run long, n long").groupBy("run").agg(F.sum("n").alias("n"))
+    top = counts.where(F.col("n") >= FREQUENT_TEXTS).orderBy(F.desc("n"), "run").limit(MAX_FREQUENT).collect()
+    return np.sort(np.array([r.run for r in top], np.int64).view(np.uint64))
+
+
+def repeated_spans(docs: DataFrame, k: int = K_WORDS) -> DataFrame:
+    """Rows (doc_id, start, size): ``size`` repeated edges in a row from word ``start``. Spans may touch."""
+    rows = docs.select(F.col("doc_id").alias("row"), "text").where("doc_id is not null and text is not null")
+    size = docs.agg(F.sum(F.length("text")).alias("chars"), F.count("*").alias("n")).first()
+    buckets = max(1, min(1 << 22, int((size.chars or 0) // BUCKET_CHARS) + 1))
     spread = max(buckets, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    sent = rows.mapInArrow(_sent(buckets, k), "bucket int, doc_id binary, at binary, edge binary, known binary")
-    return sent.repartition(spread, "bucket").groupBy("bucket").applyInArrow(_repeated, "doc_id long, at binary")
+    sent = rows.mapInArrow(_sent(buckets, k, frequent_runs(rows, size.n, min(MINIMIZER_WORDS, k))), _PATHS)
+    return sent.repartition(spread, "bucket").groupBy("bucket").applyInArrow(_repeated, "doc_id long, start int, size int")
 
 
-def _places(packed: list[bytes] | None, n: int, k: int) -> np.ndarray:
-    at = np.unique(np.concatenate([np.frombuffer(x, np.int32) for x in packed])) if packed else np.zeros(0, np.int32)
-    return at[at + k <= n]
+def _packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Texts as compressed bytes, for the exchange that follows."""
+    import zstandard
 
+    press = zstandard.ZstdCompressor(level=1)
+    for batch in batches:
+        z = [None if t is None else press.compress(t.encode("utf-8", "surrogatepass")) for t in batch.column("text").to_pylist()]
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(z, pa.binary())], names=["doc_id", "z"])
 
-def _cut(k: int):
-    def kernel(cols: dict[str, list]) -> dict[str, list]:
-        out: dict[str, list] = {n: [] for n in ("n_words", "n_removed", "kept_sha256", "kept_text", "paths")}
-        for text, packed in zip(cols["text"], cols["ats"], strict=True):
-            words = text.encode("utf-8", "surrogatepass").split()
-            at = _places(packed, len(words), k)
-            gone = covered(len(words), at, k)
-            if len(at):
-                kept = [x for x, g in zip(words, gone.tolist(), strict=True) if not g]
-                turn = np.flatnonzero(np.diff(np.concatenate([[0], gone.view(np.int8), [0]])))
-                spans = turn.reshape(-1, 2).tolist()
-            else:
-                kept, spans = words, []
-            joined = b" ".join(kept)
-            out["n_words"].append(len(words))
-            out["n_removed"].append(len(words) - len(kept))
-            out["kept_sha256"].append(hashlib.sha256(joined).hexdigest())
-            out["kept_text"].append(joined.decode("utf-8", "replace") if len(at) else None)
-            out["paths"].append([{"start": a, "stop": b} for a, b in spans])
-        return {"doc_id": cols["doc_id"], **out}
 
-    return kernel
+def _cut(text: bytes, spans: list[dict] | None, k: int) -> tuple:
+    words = text.split()
+    if not spans:
+        return len(words), 0, hashlib.sha256(b" ".join(words)).hexdigest(), None, []
+    at = np.concatenate([np.arange(s["start"], s["start"] + s["size"]) for s in spans])
+    gone = covered(len(words), np.unique(at[at + k <= len(words)]), k)
+    kept = b" ".join(x for x, g in zip(words, gone.tolist(), strict=True) if not g)
+    turn = np.flatnonzero(np.diff(np.concatenate([[0], gone.view(np.int8), [0]]))).reshape(-1, 2).tolist()
+    return len(words), int(gone.sum()), hashlib.sha256(kept).hexdigest(), kept.decode("utf-8", "replace"), [{"start": a, "stop": b} for a, b in turn]
+
+
+def _cleaned(k: int):
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import _parse_datatype_string
+
+    schema = to_arrow_schema(_parse_datatype_string(_RESULT))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import zstandard
+
+        open_ = zstandard.ZstdDecompressor()
+        for batch in batches:
+            rows, held = [], 0
+            for i in range(batch.num_rows):
+                doc, z, spans = (batch.column(n)[i].as_py() for n in ("doc_id", "z", "spans"))
+                text = open_.decompress(z) if z is not None else b""
+                rows.append((doc, *_cut(text, spans, k)))
+                held += len(text)
+                if held > 4_000_000 or i == batch.num_rows - 1:
+                    yield pa.RecordBatch.from_arrays([pa.array(list(x), f.type) for x, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
+                    rows, held = [], 0
+
+    return run
 
 
 def substring_dedup(docs: DataFrame, k: int = K_WORDS) -> DataFrame:
@@ -138,8 +228,9 @@ def substring_dedup(docs: DataFrame, k: int = K_WORDS) -> DataFrame:
 
     kept_text is null where nothing was removed. paths are the compacted repeated spans [start, stop) in
     words of the source. Null text: no words. Texts shorter than k words lose nothing. A doc_id must name one
-    row; rows with a null doc_id aren't compared and come back whole. Edges are judged on the input.
+    text; rows with a null doc_id aren't compared and come back whole. Edges are judged on the input. Two
+    edges count as equal if their minimizers' 63-bit and their own 48-bit hashes are.
     """
-    found = repeated_edges(docs, k).groupBy("doc_id").agg(F.collect_list("at").alias("ats"))
-    joined = docs.select("doc_id", "text").join(found, "doc_id", "left")
-    return per_document(joined, _cut(k), "doc_id long, n_words long, n_removed long, kept_sha256 string, kept_text string, paths array<struct<start:int,stop:int>>")
+    found = repeated_spans(docs, k).groupBy("doc_id").agg(F.collect_list(F.struct("start", "size")).alias("spans"))
+    packed = docs.select("doc_id", "text").mapInArrow(_packed, "doc_id long, z binary")
+    return packed.join(found, "doc_id", "left").mapInArrow(_cleaned(k), _RESULT)
