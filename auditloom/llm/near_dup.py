@@ -10,17 +10,21 @@ components, so the work is about m ln m points a text whatever its weights.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, cut, per_document
+from .common import STEP_CHARS, components, cut, per_document
 from .kernels import Words, mix
 
 SHINGLE_WORDS, SIMILARITY = 5, 0.8
-#: A pair at the threshold shares none of the 40 bands with probability (1 - 0.8**6)**40, about 5e-6.
-BANDS, ROWS = 40, 6
+#: A pair at the threshold shares none of the 32 bands with probability (1 - 0.8**5)**32, about 3e-6.
+BANDS, ROWS = 32, 5
+#: Buckets of up to so many rows are compared in full within one task.
+BUCKET_ROWS = 1_024
 _ELEMENT = np.uint64((1 << 48) - 1)
 _GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 
@@ -58,22 +62,26 @@ def signatures(doc: np.ndarray, element: np.ndarray, weight: np.ndarray, n_docs:
         flat = sig.reshape(-1)
         block, low, width = 0, 0, 1
         while True:
-            use = np.flatnonzero(todo[doc] & (weight > low))
-            if not len(use):
-                break
+            use = np.flatnonzero(todo[doc] & (weight > low)) if block or not todo.all() else slice(None)
             d, w = doc[use], weight[use]
+            if not len(d):
+                break
             seed = mix(element[use] + _times(block + 1))
-            x, k = np.zeros(len(use)), 0
+            x, far, k = np.zeros(len(d)), reach[d] * (m * width), 0
             while len(d):
                 k += 1
                 point = mix(seed + _times(k))
-                x = x - np.log(_uniform(point)) / (m * width)
-                live = x <= reach[d]
-                d, w, seed, x, point = d[live], w[live], seed[live], x[live], point[live]
-                level = low + 1 + (_uniform(point ^ np.uint64(0x5851F42D4C957F2D)) * width).astype(np.int64)
-                seen = level <= w
-                component = (mix(point ^ np.uint64(0x14057B7EF767814F)) % np.uint64(m)).astype(np.int64)
-                np.minimum.at(flat, d[seen] * m + component[seen], x[seen])
+                # The upper 44 bits give the arrival, the lower 20 the component.
+                x = x - np.log(((point >> np.uint64(20)).astype(np.float64) + 0.5) * 2.0**-44)
+                live = np.flatnonzero(x <= far)
+                d, seed, x, far, point = d[live], seed[live], x[live], far[live], point[live]
+                component = (((point & np.uint64((1 << 20) - 1)) * np.uint64(m)) >> np.uint64(20)).astype(np.int64)
+                place, arrival = d * m + component, x / (m * width)
+                if width > 1:
+                    w = w[live]
+                    seen = low + 1 + (_uniform(point ^ np.uint64(0x5851F42D4C957F2D)) * width).astype(np.int64) <= w
+                    place, arrival = place[seen], arrival[seen]
+                np.minimum.at(flat, place, arrival)
             block, low, width = block + 1, low + width, low + width
         todo &= ~np.isfinite(sig).all(axis=1)
         margin *= 2
@@ -120,58 +128,136 @@ def _judged(pairs: DataFrame, texts: DataFrame, least: float) -> DataFrame:
     return cut(per_document(full.select("leader", "doc", "text", "leader_text"), _verify(least), "leader long, doc long, ok boolean"), "near-judged")
 
 
-def _led(keyed: DataFrame) -> DataFrame:
-    """Members (key, doc, leader) of buckets that hold two documents or more; the least id leads."""
-    heads = keyed.groupBy("key").agg(F.min("doc").alias("leader"), F.max("doc").alias("last")).where("leader < last").select("key", "leader")
-    return keyed.join(heads, "key").where("doc <> leader")
+def _elements(texts: list[str]) -> list[np.ndarray]:
+    """Bags as sets: the n-th copy of a shingle is an element of its own, so overlaps of sets are those of bags."""
+    doc, element, weight = bags(Words(texts, plain=True))
+    copy = np.arange(weight.sum()) - np.repeat(np.cumsum(weight) - weight, weight)
+    flat = mix(np.repeat(element, weight) + copy.astype(np.uint64) * _GOLDEN)
+    cuts = np.concatenate([[0], np.cumsum(weight)])[np.searchsorted(doc, np.arange(len(texts) + 1))]
+    return np.split(flat, cuts[1:-1])
+
+
+def bridges(sets: list[np.ndarray], labels: list[int], least: float) -> list[tuple[int, int]]:
+    """Pairs of places that join different labels, few but enough: all pairs of a bounded bucket are compared."""
+    size = np.array([len(x) for x in sets])
+    names, inverse, count = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    column = np.cumsum(count > 1) - 1
+    row, col = np.repeat(np.arange(len(sets)), size), column[inverse]
+    keep = count[inverse] > 1
+    row, col = row[keep], col[keep]
+    order = np.argsort(col, kind="stable")
+    row, col = row[order], col[order]
+    width = max(64, 4_000_000 // len(sets))
+    overlap = np.zeros((len(sets), len(sets)), np.float32)
+    for low in range(0, int(col[-1]) + 1 if len(col) else 0, width):
+        a, b = np.searchsorted(col, (low, low + width))
+        part = np.zeros((len(sets), min(width, int(col[b - 1]) - low + 1)), np.float32)
+        part[row[a:b], col[a:b] - low] = 1
+        overlap += part @ part.T
+    label = np.array(labels)
+    alike = (overlap >= least * (size[:, None] + size[None, :] - overlap)) & (label[:, None] != label[None, :])
+    root: dict[int, int] = {}
 
+    def find(x: int) -> int:
+        while root.get(x, x) != x:
+            x = root[x]
+        return x
+
+    out = []
+    for i, j in np.argwhere(np.triu(alike, 1)).tolist():
+        x, y = sorted((find(labels[i]), find(labels[j])))
+        if x != y:
+            root[y] = x
+            out.append((i, j))
+    return out
+
+
+def _bridged(least: float):
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+
+    def settle(rows: list[tuple[int, int, int, str]]) -> pa.RecordBatch:
+        texts: dict[str, int] = {}
+        place = [texts.setdefault(r[3], len(texts)) for r in rows]
+        sets = _elements(list(texts))
+        found = []
+        begin = 0
+        for i in range(1, len(rows) + 1):
+            if i == len(rows) or rows[i][0] != rows[begin][0]:
+                mine = rows[begin:i]
+                found += [(mine[x][1], mine[y][1]) for x, y in bridges([sets[p] for p in place[begin:i]], [r[2] for r in mine], least)]
+                begin = i
+        rows.clear()
+        return pa.RecordBatch.from_arrays([pa.array([f[n] for f in found], pa.int64()) for n in (0, 1)], schema=schema)
 
-def near_duplicates(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows: list[tuple[int, int, int, str]] = []
+        held = 0
+        for batch in batches:
+            for row in zip(*(batch.column(n).to_pylist() for n in ("key", "doc", "label", "text")), strict=True):
+                if held > STEP_CHARS and row[0] != rows[-1][0]:
+                    yield settle(rows)
+                    held = 0
+                rows.append(row)
+                held += len(row[3])
+        if rows:
+            yield settle(rows)
+
+    return run
+
+
+def _heads(keyed: DataFrame) -> DataFrame:
+    return keyed.groupBy("key").agg(F.min("doc").alias("leader"), F.max("doc").alias("last"), F.count("*").alias("size")).where("leader < last").select("key", "leader", "size")
+
+
+def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bounded: int = BUCKET_ROWS) -> DataFrame:
     """Rows (doc_id, class_id, n_words), one per row of ``docs``; class_id is the least doc_id of the class.
 
     Words are lower-cased (A-Z) and split at ASCII characters other than letters and digits. Texts of the
     same words share a class at once, whatever their number; only their first document goes on. In every band
-    bucket the members are verified, by exact weighted Jaccard of at least ``least``, against the bucket's
-    leader, so candidates grow with the rows and not with their squares. Members that fail are keyed anew
-    by pairs of bands and led by others until no bucket of them holds an unseen pair: no partner is capped.
-    Documents without words (null and empty texts) stay alone; null doc_ids come back with a null class.
+    bucket the members are first verified, by exact weighted Jaccard of at least ``least``, against the
+    bucket's leader, so candidates grow with the rows and not with their squares: a bucket of near copies is
+    settled by that. Buckets whose members still are of several classes are compared in full, in one task
+    each, if they have at most ``bounded`` rows. In a larger one, up to ``bounded`` members outside its main
+    class are compared with every block of the rest. If there are more, the bucket is split by each later
+    band in turn: a pair at the threshold shares a second band but for 5 in 100,000.
+    Documents without words (null and empty texts) stay alone; null doc_ids come back with a null class; a
+    doc_id that names several texts counts with one of them.
     """
     signed = cut(per_document(docs.select("doc_id", "text"), _bands, "doc_id long, n_words long, fp long, bands array<long>"), "near-signed")
     named = signed.where("doc_id is not null and n_words > 0")
     first = named.groupBy("fp").agg(F.min("doc_id").alias("rep"))
     head = cut(named.select("doc_id", "fp", "bands").join(first.withColumnRenamed("rep", "doc_id"), ["fp", "doc_id"]).dropDuplicates(["doc_id"]), "near-heads")
-    keyed = head.select(F.col("doc_id").alias("doc"), F.explode("bands").alias("key"))
-    texts = docs.select("doc_id", "text").where("doc_id is not null")
-    led = cut(_led(keyed), "near-led")
-    judged = _judged(led.select("leader", "doc").distinct(), _only(texts, led), least)
-    edges, seen = judged.where("ok"), judged
-    failed = led.select("doc", "leader").distinct().join(judged.where("not ok"), ["leader", "doc"], "left_semi").select("doc").distinct()
-    if failed.limit(1).count():
-        near = [F.struct(F.lit(i).alias("i"), F.lit(o).alias("o"), F.col("bands")[i].alias("x"), F.col("bands")[(i + o) % BANDS].alias("y")) for i in range(BANDS) for o in (1, 2, 3)]
-        finer = head.join(failed.withColumnRenamed("doc", "doc_id"), "doc_id", "left_semi")
-        rest = finer.select(F.col("doc_id").alias("doc"), F.explode(F.array(*[F.xxhash64(x) for x in near])).alias("key"))
-        while True:
-            led = cut(_led(rest), "near-rest")
-            fresh = cut(led.select("leader", "doc").distinct().join(seen, ["leader", "doc"], "left_anti"), "near-fresh")
-            if fresh.limit(1).count():
-                new = _judged(fresh, _only(texts, fresh), least)
-                edges, seen = edges.union(new.where("ok")), seen.union(new)
-            # Members that a bucket's leader took leave it, and so does the leader.
-            rest = led.join(seen.where("not ok"), ["leader", "doc"], "left_semi").select("doc", "key")
-            if not led.limit(1).count():
-                break
-    label = components(edges.select(F.col("leader").alias("a"), F.col("doc").alias("b")), "near")
-    merged = first.join(label, first.rep == label.node, "left").select("fp", F.coalesce("class_id", "rep").alias("class_id"))
+    keyed = head.select(F.col("doc_id").alias("doc"), F.posexplode("bands").alias("band", "key"))
+    led = cut(keyed.join(_heads(keyed), "key"), "near-led")
+    pool = docs.select("doc_id", "text").join(led.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    texts = cut(pool.groupBy("doc_id").agg(F.min("text").alias("text")) if _repeats(docs) else pool, "near-texts")
+    judged = _judged(led.where("doc <> leader").select("leader", "doc").distinct(), texts, least)
+    stars = judged.where("ok").select(F.col("leader").alias("a"), F.col("doc").alias("b"))
+    label = components(stars, "near-stars")
+    own = F.coalesce("class_id", "doc").alias("label")
+    open_ = led.where("size > 2").join(label.withColumnRenamed("node", "doc"), "doc", "left").select("key", "band", "doc", own)
+    found = stars
+    while True:
+        classes = open_.groupBy("key", "label").count()
+        mixed = classes.groupBy("key").agg(F.max(F.struct("count", "label")).alias("main"), F.sum("count").alias("size"), F.count("*").alias("kinds")).where("kinds > 1")
+        mixed = mixed.select("key", "size", F.col("main.label").alias("main"), (F.col("size") - F.col("main.count")).alias("others"))
+        open_ = cut(open_.join(mixed, "key"), "near-mixed")
+        blocks = F.ceil(F.col("size") / bounded).cast("int")
+        mine = F.array(F.pmod(F.xxhash64("doc"), blocks).cast("int"))
+        spread = F.when(F.col("size") <= bounded, F.array(F.lit(0))).when(F.col("label") == F.col("main"), mine).otherwise(F.sequence(F.lit(0), blocks - 1))
+        small = open_.where(F.least("size", "others") <= bounded).select("doc", "label", "key", F.explode(spread).alias("block"))
+        small = small.select("doc", "label", F.xxhash64("key", "block").alias("key")).join(texts.withColumnRenamed("doc_id", "doc"), "doc").select("key", "doc", "label", "text")
+        found = found.union(cut(small.repartition("key").sortWithinPartitions("key").mapInArrow(_bridged(least), "a long, b long"), "near-bridges"))
+        large = open_.where(F.least("size", "others") > bounded)
+        if not large.limit(1).count():
+            break
+        parts = F.filter(F.transform("bands", lambda x, i: F.struct(F.xxhash64("key", x, i).alias("key"), i.alias("band"))), lambda p: p["band"] > F.col("band"))
+        open_ = large.join(head.select(F.col("doc_id").alias("doc"), "bands"), "doc").select("doc", "label", F.explode(parts).alias("part")).select("doc", "label", "part.key", "part.band")
+    merged = first.join(components(found, "near"), F.col("rep") == F.col("node"), "left").select("fp", F.coalesce("class_id", "rep").alias("class_id"))
     out = signed.select("doc_id", "n_words", "fp").join(merged, "fp", "left")
     return out.select("doc_id", F.when(F.col("n_words") > 0, F.when(F.col("doc_id").isNotNull(), F.col("class_id"))).otherwise(F.col("doc_id")).alias("class_id"), "n_words")
 
 
-def _only(texts: DataFrame, pairs: DataFrame) -> DataFrame:
-    """Texts of the documents in ``pairs``."""
-    ids = pairs.select(F.explode(F.array("leader", "doc")).alias("doc_id")).distinct()
-    return texts.dropDuplicates(["doc_id"]).join(ids, "doc_id", "left_semi") if _repeats(texts) else texts.join(ids, "doc_id", "left_semi")
-
-
-def _repeats(texts: DataFrame) -> bool:
+def _repeats(docs: DataFrame) -> bool:
     """Whether a doc_id occurs twice (one aggregate over the id column)."""
-    return bool(texts.select("doc_id").groupBy("doc_id").count().where("count > 1").limit(1).count())
+    return bool(docs.select("doc_id").where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count())

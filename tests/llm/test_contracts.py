@@ -260,8 +260,9 @@ def plain_bag(text):
     return Counter(tuple(w[i : i + 5]) for i in range(len(w) - 4)) if len(w) >= 5 else Counter([tuple(w)] if w else [])
 
 
-def test_near_duplicates(spark, sf_dir, docs):
-    found = got(queries.op4_near_duplicates(spark, sf_dir))
+@pytest.mark.parametrize("bounded", [near_dup.BUCKET_ROWS, 4])
+def test_near_duplicates(spark, sf_dir, docs, bounded):
+    found = got(near_dup.near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"), bounded=bounded))
     bags = {i: plain_bag(t) for i, t in docs.items()}
     holders = defaultdict(list)
     for i, b in bags.items():
@@ -296,6 +297,13 @@ def test_near_duplicate_cases(spark, nasty):
     assert near_dup.near_duplicates(nasty.limit(0)).count() == 0
 
 
+def test_bridges_join_what_is_alike():
+    """A leader that is unlike the rest doesn't hide links between the others, in whole buckets and in blocks."""
+    sets = [np.arange(a, a + 100, dtype=np.uint64) for a in (0, 40, 45, 80, 84, 300)]
+    assert near_dup.bridges(sets, [0, 1, 2, 3, 4, 5], 0.8) == [(1, 2), (3, 4)]
+    assert near_dup.bridges(sets, [0, 1, 1, 3, 3, 5], 0.8) == []
+
+
 def test_signature_is_unbiased():
     rng = np.random.default_rng(5)
     m = 4096
