@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+import hashlib
 import math
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
+from pyspark.sql.types import LongType, StructField, StructType
 
 from ..functions.draws import draw
 from ..logic.formula import Rule, to_dnf
@@ -114,47 +119,53 @@ def start_values(spark: SparkSession, n: int, dists: dict[str, object], nets: li
     return df.select("*", *[d.column(F.col("rid"), f"{seed}/{name}").alias(name) for name, d in dists.items()])
 
 
-def _pick(r, name: str, key: Column, stream: str, current: Column) -> Column:
-    """A value inside a range that propagation left: null, one of the values, or a number between the bounds."""
+def _unit(key: object, stream: str) -> float:
+    """The portable draw as a float."""
+    return int(hashlib.md5(f"{key}|{stream}".encode()).hexdigest()[:13], 16) / float(1 << 52)
+
+
+def _fitting(r, current: object, u: float):
+    """The current value if the range that propagation left allows it, else one drawn from that range."""
     if not r.may_value:
-        return F.lit(None)
+        return None
+    if current is None and r.may_null:
+        return None
     if r.values is not None:
-        values = sorted(r.values)
-        chosen = F.element_at(F.array(*map(F.lit, values)), (F.floor(draw(key, stream) * len(values)) + 1).cast("int"))
-        inside = current.isin(values)
-    else:
-        low, high = r.low, r.high
-        chosen = F.floor(F.lit(low) + draw(key, stream) * (high - low + 1)).cast("double")
-        inside = current.between(low, high) & ~current.isin(*(r.barred or {float("nan")}))
-    keep = F.coalesce(inside, F.lit(False))
-    return F.when(keep | (current.isNull() & F.lit(r.may_null)), current).otherwise(chosen)
+        return current if current in r.values else sorted(r.values)[int(u * len(r.values))]
+    if current is not None and r.low <= current <= r.high and current not in r.barred:
+        return current
+    return float(r.low + int(u * (r.high - r.low + 1)))
 
 
 def repair(df: DataFrame, rules: list[Rule], domains: dict[str, Domain], max_passes: int = 3, seed: int = 42, key: str = "rid") -> DataFrame:
     """Adjusts records until they keep the rules: each violated rule, in order, gets a way to hold its consequence.
 
     A way is a conjunction of the consequence's normal form; values that it already allows stay, others are
-    drawn inside the ranges it leaves. ``residual_violations`` counts what remains after ``max_passes``.
-    Row-local: no exchange.
+    drawn inside the ranges it leaves. ``residual_violations`` counts the rules still broken after
+    ``max_passes``. Row-local, in Arrow batches and without an exchange: chained projections of many rules
+    would multiply into one another when Catalyst merges them.
     """
     plans = []
     for rule in rules:
-        ways = [w for w in ((t, narrow(t, domains)) for t in to_dnf(rule.consequence)) if w[1] is not None]
-        plans.append((rule, [(t, r) for t, r in ways if not any(a.relational for a in t)] or None))
-    for p in range(max_passes):
-        for n, (rule, ways) in enumerate(plans):
-            if ways is None:
-                continue
-            stream = f"{seed}/repair{p}/{rule.id}"
-            choice = F.floor(draw(F.col(key), stream) * len(ways))
-            updates: dict[str, Column] = {}
-            broken = rule.violated()
-            for w, (atoms, ranges) in enumerate(ways):
-                for a in sorted(set().union(*(x.attributes() for x in atoms))):
-                    new = _pick(ranges[a], a, F.col(key), f"{stream}/{a}", F.col(a)).cast(df.schema[a].dataType)
-                    updates[a] = F.when(broken & (choice == w), new).otherwise(updates.get(a, F.col(a)))
-            df = df.select(*[updates[c].alias(c) if c in updates else F.col(c) for c in df.columns])
-        if p + 1 < max_passes and len(plans) * (p + 1) >= 200:
-            break  # keep the chain of projections within what code generation takes
-    left = sum((F.when(r.violated(), 1).otherwise(0) for r in rules), F.lit(0))
-    return df.withColumn("residual_violations", left)
+        ways = [(t, narrow(t, domains)) for t in to_dnf(rule.consequence) if not any(a.relational for a in t)]
+        plans.append((rule, [(sorted(set().union(*(a.attributes() for a in t))), r) for t, r in ways if r is not None]))
+    schema = StructType([*df.schema.fields, StructField("residual_violations", LongType())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = batch.to_pylist()
+            for row in rows:
+                for p in range(max_passes):
+                    broken = [(rule, ways) for rule, ways in plans if not rule.holds(row)]
+                    if not broken:
+                        break
+                    for rule, ways in broken:
+                        if ways and not rule.holds(row):
+                            stream = f"{seed}/repair{p}/{rule.id}"
+                            attrs, ranges = ways[int(_unit(row[key], stream) * len(ways))]
+                            for a in attrs:
+                                row[a] = _fitting(ranges[a], row[a], _unit(row[key], f"{stream}/{a}"))
+                row["residual_violations"] = sum(not rule.holds(row) for rule in rules)
+            yield pa.RecordBatch.from_pylist(rows, schema=to_arrow_schema(schema))
+
+    return df.mapInArrow(run, schema)

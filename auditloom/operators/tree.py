@@ -48,7 +48,7 @@ class Node:
 class Params:
     """``prune``: none, min_inst, pessimistic or expected_conf. ``floor``: error confidences below it count as nothing.
 
-    ``mode`` of expected_conf: 'lookahead' keeps a split only if its children as leaves beat the node by
+    ``mode`` of expected_conf: 'lookahead' keeps a split only if its children as leaves beat the node by more than
     ``min_better``; 'settle' grows on and collapses splits when all their descendants are closed.
     """
 
@@ -248,7 +248,7 @@ def induce(df: DataFrame, nominal: list[str], ordered: list[str] = (), params: P
                     for value, counts in sorted(branches.items()):
                         leaf.children[value] = Node(ids[cls], dict(counts))
                         ids[cls] += 1
-                    if params.prune == "expected_conf" and params.mode == "lookahead" and subtree_value(leaf, params) < exp_error_conf(leaf.counts, params.bounds, params.floor) + params.min_better:
+                    if params.prune == "expected_conf" and params.mode == "lookahead" and subtree_value(leaf, params) <= exp_error_conf(leaf.counts, params.bounds, params.floor) + params.min_better:
                         leaf.collapse()
             settle(root, params)
     for root in trees.values():
