@@ -9,7 +9,7 @@ from .common import per_document
 from .kernels import Words, covered
 
 #: Share of a text's word characters that may lie in n-grams (of n words) found twice or more.
-REPEATED_SHARE = {5: 0.30, 7: 0.25, 10: 0.20}
+REPEATED_SHARE = {5: 0.45, 7: 0.42, 10: 0.40}
 #: Share of characters that may lie in lines equal to an earlier line.
 LINE_SHARE = 0.30
 #: Symbols that a word may carry on average.
