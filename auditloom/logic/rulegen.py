@@ -25,6 +25,27 @@ def _atom(rng: random.Random, names: list[str], domains: dict[str, Domain], p_re
     return Atom(a, rng.choice(("<", ">")), round(rng.uniform(d.low, d.high)))
 
 
+def estimated_share(f, domains: dict[str, Domain], p_null: float = 0.02) -> float:
+    """Share of records that satisfy ``f`` if attributes are uniform and independent."""
+    if isinstance(f, Formula):
+        out = 1.0
+        for p in f.parts:
+            s = estimated_share(p, domains, p_null)
+            out *= s if f.kind == "all" else 1 - s
+        return out if f.kind == "all" else 1 - out
+    d = domains[f.left]
+    if f.sign in ("isnull", "isnotnull"):
+        return p_null if f.sign == "isnull" else 1 - p_null
+    if f.sign in ("=", "<>"):
+        other = domains[f.right].values if f.relational else None
+        kinds = max(len(d.values or ()), len(other or ())) or max(1.0, d.high - d.low + 1)
+        return 1 / kinds if f.sign == "=" else 1 - 1 / kinds
+    if f.relational:
+        return 0.5
+    below = min(1.0, max(0.0, (f.right - d.low) / max(1.0, d.high - d.low)))
+    return below if f.sign == "<" else 1 - below
+
+
 def _formula(rng: random.Random, names: list[str], domains: dict[str, Domain], atoms: int, depth: int, p_or: float, p_relational: float, p_null: float):
     if atoms == 1 or depth == 0:
         return _atom(rng, names, domains, p_relational, p_null)
@@ -34,9 +55,13 @@ def _formula(rng: random.Random, names: list[str], domains: dict[str, Domain], a
 
 
 def generate_rules(
-    domains: dict[str, Domain], n_rules: int, max_depth: int = 2, max_atoms: int = 3, p_or: float = 0.2, p_relational: float = 0.1, p_null_atom: float = 0.02, seed: int = 42, max_tries: int = 100_000
+    domains: dict[str, Domain], n_rules: int, max_depth: int = 2, max_atoms: int = 3, p_or: float = 0.2, p_relational: float = 0.1, p_null_atom: float = 0.02, seed: int = 42, max_tries: int = 100_000, max_share: float = 1.0
 ) -> list[Rule]:
-    """Up to ``n_rules`` rules, each drawn until it keeps the set natural; the same for the same seed."""
+    """Up to ``n_rules`` rules, each drawn until it keeps the set natural; the same for the same seed.
+
+    Premises that about more than ``max_share`` of all records would satisfy are drawn again: the check of
+    pairs sees no clash between two broad premises that merely overlap, and few records can keep both.
+    """
     rng, rules, names = random.Random(seed), [], sorted(domains)
     for _ in range(max_tries):
         if len(rules) == n_rules:
@@ -46,7 +71,7 @@ def generate_rules(
         premise = _formula(rng, sources, domains, rng.randint(1, max_atoms), max_depth, p_or, p_relational, p_null_atom)
         consequence = _formula(rng, target, domains, 1, 0, p_or, 0.0, p_null_atom)
         rule = Rule(f"r{len(rules):03d}", premise, consequence)
-        if can_add(rules, rule, domains):
+        if estimated_share(premise, domains) <= max_share and can_add(rules, rule, domains):
             rules.append(rule)
     return rules
 

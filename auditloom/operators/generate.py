@@ -5,7 +5,7 @@ from __future__ import annotations
 import hashlib
 import math
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -15,7 +15,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import LongType, StructField, StructType
 
 from ..functions.draws import draw
-from ..logic.formula import Rule, to_dnf
+from ..logic.formula import Rule, negate, to_dnf
 from ..logic.satisfy import Domain, narrow
 
 
@@ -137,34 +137,57 @@ def _fitting(r, current: object, u: float):
     return float(r.low + int(u * (r.high - r.low + 1)))
 
 
-def repair(df: DataFrame, rules: list[Rule], domains: dict[str, Domain], max_passes: int = 3, seed: int = 42, key: str = "rid") -> DataFrame:
-    """Adjusts records until they keep the rules: each violated rule, in order, gets a way to hold its consequence.
+def _ways(f, domains: dict[str, Domain]) -> list[tuple[list[str], dict]]:
+    """(attributes, ranges) of each conjunction of a formula's normal form that one record's values can reach."""
+    terms = [(t, narrow(t, domains)) for t in to_dnf(f) if not any(a.relational for a in t)]
+    return [(sorted(set().union(*(a.attributes() for a in t))), r) for t, r in terms if r is not None]
 
-    A way is a conjunction of the consequence's normal form; values that it already allows stay, others are
-    drawn inside the ranges it leaves. ``residual_violations`` counts the rules still broken after
-    ``max_passes``. Row-local, in Arrow batches and without an exchange: chained projections of many rules
-    would multiply into one another when Catalyst merges them.
+
+def repair(df: DataFrame, rules: list[Rule], domains: dict[str, Domain], max_passes: int = 3, seed: int = 42, key: str = "rid", choice: str = "drawn") -> DataFrame:
+    """Adjusts records until they keep the rules; ``residual_violations`` counts the rules still broken after ``max_passes``.
+
+    A way to mend a rule is a conjunction of a normal form; values that it already allows stay, others are
+    drawn inside the ranges it leaves. ``choice`` 'drawn' takes a random way to hold the consequence.
+    'least_broken' tries every way to hold the consequence, then every way to leave the premise by a value,
+    and takes the one that leaves the fewest rules broken: sets that are natural pair by pair may still
+    clash in a record, where no value of the consequence helps. Row-local, in Arrow batches and without an
+    exchange: chained projections of many rules would multiply into one another when Catalyst merges them.
     """
-    plans = []
-    for rule in rules:
-        ways = [(t, narrow(t, domains)) for t in to_dnf(rule.consequence) if not any(a.relational for a in t)]
-        plans.append((rule, [(sorted(set().union(*(a.attributes() for a in t))), r) for t, r in ways if r is not None]))
-    schema = StructType([*df.schema.fields, StructField("residual_violations", LongType())])
+    known = {a: replace(d, nullable=False) for a, d in domains.items()}
+    plans = [(rule, _ways(rule.consequence, domains), _ways(negate(rule.premise), known) if choice == "least_broken" else []) for rule in rules]
+    touching: dict[str, list[int]] = {}
+    for i, rule in enumerate(rules):
+        for a in rule.premise.attributes() | rule.consequence.attributes():
+            touching.setdefault(a, []).append(i)
+    schema = StructType([*(StructField(f.name, f.dataType) for f in df.schema.fields), StructField("residual_violations", LongType())])
+
+    def mended(row: dict, way: tuple, stream: str) -> dict:
+        return {a: _fitting(way[1][a], row[a], _unit(row[key], f"{stream}/{a}")) for a in way[0]}
+
+    def added(row: dict, values: dict) -> int:
+        """How many more rules are broken with the values."""
+        near = sorted({i for a in values for i in touching.get(a, ())})
+        after = {**row, **values}
+        return sum(rules[i].holds(row) - rules[i].holds(after) for i in near)
+
+    def change(row: dict, rule: Rule, ways: list, outs: list, stream: str) -> dict:
+        if choice == "drawn":
+            return mended(row, ways[int(_unit(row[key], stream) * len(ways))], stream) if ways else {}
+        tries = [mended(row, w, f"{stream}/{n}") for n, w in enumerate(ways + outs)]
+        ranked = [(added(row, v), n >= len(ways), _unit(row[key], f"{stream}/{n}/tie"), n) for n, v in enumerate(tries)]
+        return tries[min(ranked)[3]] if ranked else {}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             rows = batch.to_pylist()
             for row in rows:
                 for p in range(max_passes):
-                    broken = [(rule, ways) for rule, ways in plans if not rule.holds(row)]
+                    broken = [plan for plan in plans if not plan[0].holds(row)]
                     if not broken:
                         break
-                    for rule, ways in broken:
-                        if ways and not rule.holds(row):
-                            stream = f"{seed}/repair{p}/{rule.id}"
-                            attrs, ranges = ways[int(_unit(row[key], stream) * len(ways))]
-                            for a in attrs:
-                                row[a] = _fitting(ranges[a], row[a], _unit(row[key], f"{stream}/{a}"))
+                    for rule, ways, outs in broken:
+                        if not rule.holds(row):
+                            row.update(change(row, rule, ways, outs, f"{seed}/repair{p}/{rule.id}"))
                 row["residual_violations"] = sum(not rule.holds(row) for rule in rules)
             yield pa.RecordBatch.from_pylist(rows, schema=to_arrow_schema(schema))
 

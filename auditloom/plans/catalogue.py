@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import cache, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -10,9 +11,9 @@ from pyspark.sql import functions as F
 
 from ..functions.bounds import KINDS, Bounds, exact_binomial
 from ..functions.draws import draw, draw_sql
-from ..logic.formula import And, Atom, Or, Rule, negate, to_dnf
+from ..logic.formula import And, Atom, Or, Rule, from_json, negate, to_dnf, to_json
 from ..logic.rulegen import check_rules, generate_rules
-from ..logic.satisfy import Domain, is_natural_set, satisfiable, satisfiable_exact
+from ..logic.satisfy import Domain, can_add, is_natural_set, satisfiable, satisfiable_exact
 from ..operators import alternatives, contingency, evaluate, generate, pollute, scrub
 from ..operators import score as scoring
 from ..operators.tree import Params, induce, rules
@@ -167,14 +168,22 @@ def b06_fit_cpts(spark, d):
     return generate.fit_cpts(audit_wide(spark, d), "c_mktsegment", ("r_name",)).select("r_name", "value", "n", _r("p", "p"), _r("cum_p", "cum_p"))
 
 
-def generated(spark: SparkSession, n: int = 10_000, n_rules: int = 30, seed: int = 42, max_passes: int = 3) -> tuple[DataFrame, list[Rule]]:
-    """The base setting's relation: a three-node network, three nominal, a date and a number, adjusted to random rules."""
-    rs = generate_rules(DOMAINS, n_rules, seed=seed)
-    share = lambda vs, k: {v: (8 if i == k % len(vs) else 1) for i, v in enumerate(vs)}
+@cache
+def _rules(n: int, seed: int, max_share: float) -> tuple[Rule, ...]:
+    return tuple(generate_rules(DOMAINS, n, seed=seed, max_share=max_share))
+
+
+def generated(spark: SparkSession, n: int = 10_000, n_rules: int = 30, seed: int = 42, max_passes: int = 3, max_share: float = 1.0, choice: str = "drawn", strength: int = 8) -> tuple[DataFrame, list[Rule]]:
+    """The base setting's relation: a three-node network, three nominal, a date and a number, adjusted to random rules.
+
+    ``strength``: weight of each parent value's favourite in the network, the other values having 1.
+    """
+    rs = list(_rules(n_rules, seed, max_share))
+    share = lambda vs, k: {v: (strength if i == k % len(vs) else 1) for i, v in enumerate(vs)}
     net = generate.BayesNet({"n1": (), "n2": ("n1",), "n3": ("n2",)}, {"n1": {(): share("abc", 0)}, "n2": {(a,): share("abcd", i) for i, a in enumerate("abc")}, "n3": {(a,): share("abcde", i) for i, a in enumerate("abcd")}})
     dists = {"n4": generate.Uniform(DOMAINS["n4"].values), "n5": generate.Categorical(DOMAINS["n5"].values, (8, 6, 5, 4, 3, 2, 1, 1)), "n6": generate.Uniform(DOMAINS["n6"].values), "dt": generate.Uniform((), 9131, 11687), "x": generate.Normal(50.0, 20.0, 0.0, 100.0)}
     df = generate.start_values(spark, n, dists, [net], seed).withColumn("dt", F.col("dt").cast("double"))
-    return generate.repair(df, rs, DOMAINS, max_passes, seed), rs
+    return generate.repair(df, rs, DOMAINS, max_passes, seed, choice=choice), rs
 
 
 @query()
@@ -568,31 +577,56 @@ _sweep("w03_pollution", [0.5, 1.0, 2.0, 3.0, 4.0, 5.0], lambda x: one_level_sql(
 
 
 def base_run(spark: SparkSession, n: int, n_rules: int, factor: float, seed: int = 42) -> DataFrame:
-    """One setting of the synthetic experiments: generate, pollute, induce, score, measure. One row."""
-    clean, _ = generated(spark, n, n_rules, seed, max_passes=2)
+    """One setting of the synthetic experiments: generate, pollute, induce, score, correct, measure. One row, worked out at once."""
+    clean, _ = generated(spark, n, n_rules, seed, max_passes=4, max_share=0.2, choice="least_broken", strength=3)
     nominal = ["n1", "n2", "n3", "n4", "n5", "n6"]
     polluters = [pollute.WrongValue("n2", DOMAINS["n2"].values, 0.02), pollute.WrongValue("n3", DOMAINS["n3"].values, 0.02), pollute.Nullify("n4", 0.01), pollute.Clamp("x", 20.0, 80.0, 0.02), pollute.Swap("n1", "n2", 0.01), pollute.Duplicate(0.005, 0.005)]
     dirty = pollute.truth(pollute.pollute(clean.drop("residual_violations"), polluters, factor)).persist()
-    m = induce(dirty, nominal, ["dt", "x"], Params(floor=MIN_CONF, max_depth=2))
-    return evaluate.rates(evaluate.detection_matrix(scoring.flag(scoring.score(dirty, m)))).select(F.lit(n).alias("records"), F.lit(n_rules).alias("rules"), F.lit(factor).alias("factor"), "tp", "fn", "fp", "tn", "sensitivity", "specificity")
+    m = induce(dirty, nominal, ["dt", "x"], Params(floor=MIN_CONF, max_depth=2, min_better=1e-4))
+    scored = scoring.flag(scoring.score(dirty, m)).persist()
+    now = F.struct(*[f"`{f.name}`" for f in dirty.schema["clean"].dataType.fields])
+    mended = scoring.correct(scored, m).select((F.size("changed") == 0).alias("was"), now.eqNullSafe(F.col("clean")).alias("is"))
+    gain = evaluate.correction_matrix(mended, F.col("was"), F.col("is")).select("gain")
+    row = evaluate.rates(evaluate.detection_matrix(scored)).join(gain).select(F.lit(n).alias("records"), F.lit(n_rules).alias("rules"), F.lit(float(factor)).alias("factor"), "tp", "fn", "fp", "tn", "sensitivity", "specificity", "gain")
+    out = spark.createDataFrame(row.collect(), row.schema)
+    scored.unpersist()
+    dirty.unpersist()
+    return out
+
+
+_RUNS: dict[tuple, tuple] = {}
 
 
 def _series(spark, settings: list[tuple[int, int, float]]) -> DataFrame:
-    out = None
+    """One row per setting; a setting that several sweeps share is run once in a process (it depends on no input)."""
     for s in settings:
-        one = base_run(spark, *s)
-        out = one if out is None else out.union(one)
-    return out
+        if s not in _RUNS:
+            one = base_run(spark, *s)
+            _RUNS[s] = (one.schema, one.collect())
+    return reduce(DataFrame.union, [spark.createDataFrame(_RUNS[s][1], _RUNS[s][0]) for s in settings])
 
 
 @query()
 def w01_records(spark, d):
-    return _series(spark, [(n, 10, 1.0) for n in (1_000, 4_000, 10_000)])
+    return _series(spark, [(n, 100, 1.0) for n in (1_000, 4_000, 10_000)])
 
 
 @query()
 def w02_rules(spark, d):
-    return _series(spark, [(4_000, r, 1.0) for r in (0, 10, 20)])
+    return _series(spark, [(10_000, r, 1.0) for r in (0, 25, 100)])
+
+
+@query()
+def w03_factor(spark, d):
+    """The synthetic form of the pollution sweep."""
+    return _series(spark, [(10_000, 100, x) for x in (1.0, 3.0, 5.0)])
+
+
+@query()
+def w04_correction_follows(spark, d):
+    """Correlation of the correction gain with sensitivity over settings, and the least specificity among them."""
+    rows = _series(spark, [(1_000, 100, 1.0), (4_000, 100, 1.0), (10_000, 100, 1.0), (10_000, 0, 1.0), (10_000, 25, 1.0), (10_000, 100, 3.0), (10_000, 100, 5.0)])
+    return rows.agg(F.count("*").alias("settings"), _r(F.corr("sensitivity", "gain"), "correlation"), F.min("specificity").alias("least_specificity"))
 
 
 @query(f"WITH {one_level_sql(p=0.01)} SELECT rid, round(conf, 6) AS conf, predicted AS proposal, corrupted FROM sc ORDER BY round(conf, 9) DESC, rid LIMIT 200")
@@ -680,3 +714,142 @@ def s_tumbling(spark, d):
     rates = streaming.flag_rates(streaming.events_stream(spark, f"{d}/events.parquet*", source.schema).withColumn("flagged", F.lit(False)), "1 day")
     rows = streaming.run_once(rates.select(F.to_date("w.start").alias("day"), "n"), "s_tumbling", "complete")
     return rows
+
+
+def _events(spark, d):
+    from .. import streaming
+
+    return streaming.events_stream(spark, f"{d}/events.parquet*", table(spark, d, "events").schema)
+
+
+@query("SELECT w::DATE AS day, count(*) AS n FROM (SELECT unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS w FROM events) GROUP BY ALL")
+def s_sliding(spark, d):
+    """Two-day windows that start every day."""
+    from .. import streaming
+
+    rates = streaming.flag_rates(_events(spark, d).withColumn("flagged", F.lit(False)), "2 days", "1 day")
+    return streaming.run_once(rates.select(F.to_date("w.start").alias("day"), "n"), "s_sliding", "complete")
+
+
+@query("SELECT user_id, count(*) FILTER (WHERE gap) AS sessions, count(*) AS n FROM (SELECT user_id, coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) > INTERVAL 1 DAY, true) AS gap FROM events) GROUP BY ALL")
+def s_session(spark, d):
+    """Sessions of each user that end after a day without events."""
+    from .. import streaming
+
+    found = streaming.sessions(_events(spark, d), "1 day", "user_id").select("user_id", "n")
+    return streaming.run_once(found, "s_session", "complete").groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"))
+
+
+@query("SELECT event_type, count(DISTINCT event_id) AS n FROM events GROUP BY ALL")
+def s_repeated_loads(spark, d):
+    """Every event arrives twice and is kept once."""
+    from .. import streaming
+
+    twice = _events(spark, d).union(_events(spark, d))
+    return streaming.run_once(streaming.first_loads(twice, "event_id", "4000 days").select("event_id", "event_type"), "s_repeated_loads").groupBy("event_type").agg(F.count("*").alias("n"))
+
+
+@query("WITH t AS (SELECT event_type, count(*) / sum(count(*)) OVER () AS q FROM events GROUP BY 1), u AS (SELECT user_id, count(*) AS n FROM events GROUP BY 1), c AS (SELECT user_id, event_type, count(*) AS k FROM events GROUP BY ALL) SELECT u.user_id, u.n, round(0.5 * sum(abs(coalesce(k, 0) / u.n - q)), 6) AS distance FROM u CROSS JOIN t LEFT JOIN c ON c.user_id = u.user_id AND c.event_type = t.event_type GROUP BY u.user_id, u.n")
+def s_drift(spark, d):
+    """Distance of each user's event types from the distribution of the whole history."""
+    from .. import streaming
+
+    seen = table(spark, d, "events").groupBy("event_type").count().collect()  # one row per event type
+    total = sum(r["count"] for r in seen)
+    found = streaming.drift(_events(spark, d), "user_id", "event_type", {r.event_type: r["count"] / total for r in seen}, least=1)
+    return streaming.run_once(found, "s_drift", "update").groupBy("user_id").agg(F.max(F.struct("n", "distance")).alias("x")).select("user_id", "x.n", _r("x.distance", "distance"))
+
+
+_CUT = "(SELECT min(ts)::DATE + CAST(floor(0.8 * (max(ts)::DATE - min(ts)::DATE)) AS INTEGER) FROM events)"
+
+
+@query(f"SELECT count(*) AS n, 0::BIGINT AS flags FROM events WHERE ts >= {_CUT}")
+def w11_load_check(spark, d):
+    """A model of the first four fifths of the time checks the rest as a stream; the table has no dependency, so no flag."""
+    from .. import streaming
+
+    history = table(spark, d, "events")
+    first, last = history.agg(F.min(F.to_date("ts")), F.max(F.to_date("ts"))).first()
+    cut = F.date_add(F.lit(first), int(0.8 * (last - first).days))
+    attrs = ["event_type", "hour"]
+    model = induce(history.where(F.col("ts") < cut).withColumn("hour", F.hour("ts")).select(*attrs), attrs, [], Params(floor=MIN_CONF))
+    late = _events(spark, d).where(F.col("ts") >= cut).withColumn("hour", F.hour("ts")).select("event_id", *attrs)
+    return streaming.run_once(streaming.audit_stream(late, model).select("flagged"), "w11_load_check").agg(F.count("*").alias("n"), F.sum(F.col("flagged").cast("long")).alias("flags"))
+
+
+@query(
+    f"WITH aw AS {WIDE_SQL}, p AS (SELECT n_name, o_orderstatus, concat('v', (ascii(n_name) + ascii(o_orderstatus) + CASE WHEN {draw_sql('rid', 'w07')} < 0.04::DOUBLE THEN 1 ELSE 0 END) % 4) AS v FROM aw), c AS (SELECT n_name, o_orderstatus, v, count(*) AS cell FROM p GROUP BY ALL), "
+    "l AS (SELECT *, sum(cell) OVER w AS n, max(cell) OVER w AS top FROM c WINDOW w AS (PARTITION BY n_name, o_orderstatus)) "
+    f"SELECT n_name, o_orderstatus, v, cell, n::BIGINT AS n, round({error_conf_sql('top::DOUBLE / n', 'cell::DOUBLE / n', 'n', BOUNDS, duck=True)}, 6) AS conf FROM l"
+)
+def w07_two_premises(spark, d):
+    """A planted attribute that follows two others but for 4 %: its leaves and the confidence of each value."""
+    planted = audit_wide(spark, d).withColumn("v", F.concat(F.lit("v"), F.pmod(F.ascii("n_name") + F.ascii("o_orderstatus") + F.when(draw(F.col("rid"), "w07") < 0.04, 1).otherwise(0), F.lit(4)).cast("string")))
+    leaf = alternatives.leaf_table(planted, "v", ["n_name", "o_orderstatus"])
+    return leaf.select("n_name", "o_orderstatus", F.col("class").alias("v"), "cell", "n", F.round(F.expr(error_conf_sql("double(top) / n", "double(cell) / n", "n", BOUNDS)), 6).alias("conf"))
+
+
+_LETTERS = {"umlaut": "[äöüßÄÖÜ]", "grave": "[àèùçâêîôûÀÈÙÇ]", "tilde": "[ñ¿¡Ñ]"}
+
+
+@query("SELECT " + ", ".join(f"coalesce(regexp_matches(text, '{p}'), false) AS {k}" for k, p in _LETTERS.items()) + ", lang, count(*) AS n FROM documents WHERE lang IS NOT NULL GROUP BY ALL")
+def w09_letters_and_language(spark, d):
+    df = table(spark, d, "documents").select("lang", *[F.coalesce(F.col("text").rlike(p), F.lit(False)).alias(k) for k, p in _LETTERS.items()])
+    return alternatives.leaf_table(df, "lang", list(_LETTERS)).select(*_LETTERS, F.col("class").alias("lang"), F.col("cell").alias("n"))
+
+
+@query()
+def w10_embeddings_control(spark, d):
+    """Sixty-four numeric bases with little to tell about the label: leaves grown and records flagged."""
+    df = table(spark, d, "embeddings").select(F.col("label").cast("string").alias("label"), *[F.get("embedding", F.lit(i)).cast("double").alias(f"e{i}") for i in range(64)])
+    m = induce(df, ["label"], [f"e{i}" for i in range(64)], Params(floor=MIN_CONF, bins=4, max_depth=1), classes=["label"])
+    return scoring.flag(scoring.score(df, m)).agg(F.count("*").alias("n"), F.sum(F.col("flagged").cast("long")).alias("flags")).withColumn("leaves", F.lit(sum(1 for _ in m.trees["label"].leaves())))
+
+
+def _size(root) -> int:
+    return 1 + sum(_size(c) for c in root.children.values())
+
+
+@query()
+def w12_pruning(spark, d):
+    """Every way to prune and both split criteria on the polluted relation: model size, rules kept and accuracy."""
+    df = polluted(spark, d).select("rid", "clean", "corrupted", *ATTRS).persist()
+    out = []
+    for prune, criterion in (("none", "gain_ratio"), ("pessimistic", "gain_ratio"), ("min_inst", "gain_ratio"), ("expected_conf", "gain_ratio"), ("expected_conf", "gain")):
+        m = induce(df, list(ATTRS), [], Params(floor=MIN_CONF, prune=prune, criterion=criterion, max_depth=2))
+        got = evaluate.rates(evaluate.detection_matrix(scoring.flag(scoring.score(df, m)))).first()
+        out.append((prune, criterion, sum(_size(t) for t in m.trees.values()), len(rules(m, False)), len(rules(m)), m.passes, got.sensitivity, got.specificity))
+    df.unpersist()
+    return spark.createDataFrame(out, "prune string, criterion string, nodes int, rules int, rules_kept int, passes int, sensitivity double, specificity double")
+
+
+@query(f"SELECT CASE WHEN {draw_sql('id', 'ind/v1')} < 0.75::DOUBLE THEN 'a' ELSE 'b' END AS v1, CASE WHEN {draw_sql('id', 'ind/v2')} < 0.725::DOUBLE THEN 'p' ELSE 'q' END AS v2, count(*) AS n {_FROM}")
+def b07_independent(spark, d):
+    """The network's margins sampled without their dependency."""
+    key = F.col("id")
+    return spark.range(20_000).select(generate.Categorical(("a", "b"), (0.75, 0.25)).column(key, "ind/v1").alias("v1"), generate.Categorical(("p", "q"), (0.725, 0.275)).column(key, "ind/v2").alias("v2")).groupBy("v1", "v2").agg(F.count("*").alias("n"))
+
+
+@query()
+def b09_residuals(spark, d):
+    """Records by rules still broken, for both ways to choose a change, on the same 40 rules."""
+    both = [generated(spark, 2_000, 40, max_passes=3, max_share=0.2, choice=c)[0].groupBy("residual_violations").agg(F.count("*").alias("n")).withColumn("choice", F.lit(c)) for c in ("drawn", "least_broken")]
+    return both[0].union(both[1])
+
+
+@query()
+def a15_global_check(spark, d):
+    """How many of the pairwise natural rules the check against the whole set accepts as well."""
+    kept: list[Rule] = []
+    some = generate_rules(DOMAINS, 5, max_atoms=1, max_depth=0, seed=7)
+    for r in some:
+        if can_add(kept, r, DOMAINS, mode="global"):
+            kept.append(r)
+    return spark.createDataFrame([("pairwise", len(some)), ("global", len(kept))], "mode string, rules long")
+
+
+@query()
+def a17_rule_texts(spark, d):
+    """Rules as SQL and JSON, and whether reading the JSON gives the rule back."""
+    rows = [(r.id, r.premise.sql(), r.consequence.sql(), to_json(r.premise), from_json(to_json(r.premise)) == r.premise) for r in generate_rules(DOMAINS, 20, seed=42)]
+    return spark.createDataFrame(rows, "rule_id string, premise string, consequence string, premise_json string, same boolean")
