@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..functions.bounds import KINDS, Bounds, exact_binomial
+from ..functions.bounds import KINDS, Bounds, error_conf_sql, exact_binomial
 from ..functions.draws import draw, draw_sql
 from ..logic.formula import And, Atom, Or, Rule, from_json, negate, to_dnf, to_json
 from ..logic.rulegen import check_rules, generate_rules
@@ -812,11 +812,11 @@ def _size(root) -> int:
 
 @query()
 def w12_pruning(spark, d):
-    """Every way to prune and both split criteria on the polluted relation: model size, rules kept and accuracy."""
+    """Every way to prune and both split criteria, two trees on the polluted relation: model size, rules kept and accuracy."""
     df = polluted(spark, d).select("rid", "clean", "corrupted", *ATTRS).persist()
     out = []
     for prune, criterion in (("none", "gain_ratio"), ("pessimistic", "gain_ratio"), ("min_inst", "gain_ratio"), ("expected_conf", "gain_ratio"), ("expected_conf", "gain")):
-        m = induce(df, list(ATTRS), [], Params(floor=MIN_CONF, prune=prune, criterion=criterion, max_depth=2))
+        m = induce(df, list(ATTRS), [], Params(floor=MIN_CONF, prune=prune, criterion=criterion, max_depth=2), classes=["o_orderstatus", "r_name"])
         got = evaluate.rates(evaluate.detection_matrix(scoring.flag(scoring.score(df, m)))).first()
         out.append((prune, criterion, sum(_size(t) for t in m.trees.values()), len(rules(m, False)), len(rules(m)), m.passes, got.sensitivity, got.specificity))
     df.unpersist()

@@ -6,9 +6,12 @@ import duckdb
 import pytest
 from pyspark.sql import functions as F
 
+from auditloom.logic.formula import And, Atom, Or, Rule
+from auditloom.logic.rulegen import estimated_share, generate_rules
+from auditloom.logic.satisfy import Domain
 from auditloom.operators import generate, score
 from auditloom.operators.tree import Params, StructureModel, induce, rules
-from auditloom.plans.catalogue import DOMAINS, ORACLES, QUERIES, generated
+from auditloom.plans.catalogue import DOMAINS, ORACLES, QUERIES, base_run, generated
 from auditloom.streaming import audit_stream, run_once
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -26,7 +29,7 @@ def plain(v):
     return round(float(v), 5) if isinstance(v, (float, decimal.Decimal)) else v
 
 
-CHOSEN = "a05_complement_partition b06_fit_cpts b12_wrong_value b16_duplicate_delete b19_truth_diff c03_equal_freq_bins c07_gain_ratio c09_threshold_split c11_fractional_counts c15_bounds c19_record_conf c26_expected_conf c28_rules c38_complete c39_decisions d04_rule_sum e01_detection e05_correction w06_single_premise w08_controls o_asof s_tumbling".split()
+CHOSEN = "a05_complement_partition b06_fit_cpts b12_wrong_value b16_duplicate_delete b19_truth_diff c03_equal_freq_bins c07_gain_ratio c09_threshold_split c11_fractional_counts c15_bounds c19_record_conf c26_expected_conf c28_rules c38_complete c39_decisions d04_rule_sum e01_detection e05_correction w06_single_premise w08_controls o_asof s_tumbling s_session s_repeated_loads s_drift w07_two_premises w11_load_check".split()
 
 
 @pytest.mark.parametrize("name", CHOSEN)
@@ -75,3 +78,32 @@ def test_generated_tables_keep_their_rules(spark):
     assert len(done) > 0.7 * len(rows) and all(rule.holds(r) for r in done for rule in rs)
     assert rows == [r.asDict() for r in generated(spark, 800, 12, max_passes=4)[0].collect()]
     assert set(DOMAINS) <= set(df.columns) and isinstance(generate.Uniform(("a",)), generate.Uniform)
+
+
+def test_conflicting_rules_are_mended_by_leaving_a_premise(spark):
+    """Two rules that can't both hold for a = x, b = y: only a change of a premise helps."""
+    domains = {"a": Domain(tuple("xz")), "b": Domain(tuple("yz")), "c": Domain(tuple("pq"))}
+    rs = [Rule("r0", Atom("a", "=", "x"), Atom("c", "=", "p")), Rule("r1", Atom("b", "=", "y"), Atom("c", "=", "q"))]
+    df = spark.createDataFrame([(i, "xz"[i % 2], "yz"[i // 2 % 2], "pq"[i % 3 % 2]) for i in range(60)], "rid long, a string, b string, c string")
+    out = {c: [r.asDict() for r in generate.repair(df, rs, domains, 3, choice=c).collect()] for c in ("drawn", "least_broken")}
+    assert sum(r["residual_violations"] > 0 for r in out["drawn"]) == 15
+    assert all(r["residual_violations"] == 0 and all(rule.holds(r) for rule in rs) for r in out["least_broken"])
+    assert all(r["a"] and r["b"] and r["c"] for r in out["least_broken"])
+
+
+def test_a_rule_may_ask_for_a_null(spark):
+    df = spark.range(4).selectExpr("id AS rid", "'x' AS a", "'y' AS b")
+    out = generate.repair(df, [Rule("r0", Atom("a", "=", "x"), Atom("b", "isnull"))], {"a": Domain(("x",)), "b": Domain(("y",))})
+    assert [(r.b, r.residual_violations) for r in out.collect()] == [(None, 0)] * 4
+
+
+def test_premises_are_bounded():
+    rs = generate_rules(DOMAINS, 30, seed=3, max_share=0.2)
+    assert len(rs) == 30 and all(estimated_share(r.premise, DOMAINS) <= 0.2 for r in rs)
+    assert estimated_share(And(Atom("n1", "=", "a"), Atom("n2", "<>", "b")), DOMAINS) == pytest.approx(0.25)
+    assert estimated_share(Or(Atom("n1", "=", "a"), Atom("x", "<", 50)), DOMAINS) == pytest.approx(2 / 3)
+
+
+def test_base_setting_is_specific(spark):
+    some, none = (base_run(spark, 2_000, n, 1.0).first() for n in (40, 0))
+    assert some.specificity > 0.97 and none.specificity > 0.97 and some.sensitivity >= none.sensitivity
