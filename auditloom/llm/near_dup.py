@@ -25,6 +25,8 @@ SHINGLE_WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 32, 5
 #: Buckets of up to so many rows are compared in full within one task.
 BUCKET_ROWS = 1_024
+#: Fingerprints of more than one in so many rows are hot: there are fewer of them than this number, so they are broadcast.
+HOT_SHARE = 4_096
 _ELEMENT = np.uint64((1 << 48) - 1)
 _GOLDEN = np.uint64(0x9E3779B97F4A7C15)
 
@@ -225,8 +227,8 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bounded: int = B
     """
     signed = cut(per_document(docs.select("doc_id", "text"), _bands, "doc_id long, n_words long, fp long, bands array<long>"), "near-signed")
     named = signed.where("doc_id is not null and n_words > 0")
-    first = named.groupBy("fp").agg(F.min("doc_id").alias("rep"))
-    head = cut(named.select("doc_id", "fp", "bands").join(first.withColumnRenamed("rep", "doc_id"), ["fp", "doc_id"]).dropDuplicates(["doc_id"]), "near-heads")
+    first = cut(named.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")), "near-first")
+    head = cut(named.select("doc_id", "fp", "bands").join(first.select("fp", F.col("rep").alias("doc_id")), ["fp", "doc_id"]).dropDuplicates(["doc_id"]), "near-heads")
     keyed = head.select(F.col("doc_id").alias("doc"), F.posexplode("bands").alias("band", "key"))
     led = cut(keyed.join(_heads(keyed), "key"), "near-led")
     pool = docs.select("doc_id", "text").join(led.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
@@ -253,9 +255,21 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bounded: int = B
             break
         parts = F.filter(F.transform("bands", lambda x, i: F.struct(F.xxhash64("key", x, i).alias("key"), i.alias("band"))), lambda p: p["band"] > F.col("band"))
         open_ = large.join(head.select(F.col("doc_id").alias("doc"), "bands"), "doc").select("doc", "label", F.explode(parts).alias("part")).select("doc", "label", "part.key", "part.band")
-    merged = first.join(components(found, "near"), F.col("rep") == F.col("node"), "left").select("fp", F.coalesce("class_id", "rep").alias("class_id"))
-    out = signed.select("doc_id", "n_words", "fp").join(merged, "fp", "left")
-    return out.select("doc_id", F.when(F.col("n_words") > 0, F.when(F.col("doc_id").isNotNull(), F.col("class_id"))).otherwise(F.col("doc_id")).alias("class_id"), "n_words")
+    merged = cut(first.join(components(found, "near"), F.col("rep") == F.col("node"), "left").select("fp", "copies", F.coalesce("class_id", "rep").alias("class_id")), "near-named")
+    alone = signed.where("doc_id is null or n_words = 0").select("doc_id", F.when(F.col("n_words") == 0, F.col("doc_id")).alias("class_id"), "n_words")
+    return _named(named.select("doc_id", "n_words", "fp"), merged).unionByName(alone)
+
+
+def _named(rows: DataFrame, merged: DataFrame) -> DataFrame:
+    """``rows`` with the class of their fingerprint; the many rows of a hot fingerprint stay where they are.
+
+    Fewer than HOT_SHARE fingerprints can each hold more than one in HOT_SHARE rows, so that side of the first
+    join is bounded at every size; the second join exchanges only fingerprints below that share.
+    """
+    least = rows.count() / HOT_SHARE
+    hot = F.broadcast(merged.where(F.col("copies") > least).select("fp", "class_id"))
+    rest = rows.join(hot.select("fp"), "fp", "left_anti").join(merged.where(F.col("copies") <= least).select("fp", "class_id"), "fp", "left")
+    return rows.join(hot, "fp").unionByName(rest).select("doc_id", "class_id", "n_words")
 
 
 def _repeats(docs: DataFrame) -> bool:
