@@ -1,0 +1,3 @@
+"""Registered queries with their SQL."""
+
+from . import catalogue, surroundings  # noqa: F401
