@@ -29,7 +29,7 @@ def plain(v):
     return round(float(v), 5) if isinstance(v, (float, decimal.Decimal)) else v
 
 
-CHOSEN = "a05_complement_partition b06_fit_cpts b12_wrong_value b16_duplicate_delete b19_truth_diff c03_equal_freq_bins c07_gain_ratio c09_threshold_split c11_fractional_counts c15_bounds c19_record_conf c26_expected_conf c28_rules c38_complete c39_decisions d04_rule_sum e01_detection e05_correction w06_single_premise w08_controls o_asof s_tumbling s_session s_repeated_loads s_drift w07_two_premises w11_load_check".split()
+CHOSEN = "a05_complement_partition b06_fit_cpts b12_wrong_value b16_duplicate_delete b19_truth_diff c03_equal_freq_bins c07_gain_ratio c09_threshold_split c11_fractional_counts c15_bounds c19_record_conf c26_expected_conf c28_rules c38_complete c39_decisions d04_rule_sum e01_detection e05_correction w06_single_premise w08_controls o_asof s_tumbling s_session s_repeated_loads s_drift w07_two_premises w11_load_check c25_min_inst c30_constraints o_join_full o_set_except o_agg_sets o_agg_statistics o_win_rank o_win_cume o_range_bins o_date o_array_map".split()
 
 
 @pytest.mark.parametrize("name", CHOSEN)
