@@ -283,6 +283,17 @@ def test_near_duplicates(spark, sf_dir, docs, bounded):
     assert {i: found[i].class_id for i in docs} == {i: root(i) for i in docs}
 
 
+@pytest.mark.parametrize("share", [2, 4, 10_000])
+def test_naming_of_hot_fingerprints(spark, monkeypatch, share):
+    """A fingerprint of half the rows, some smaller ones: the same classes wherever the border lies."""
+    monkeypatch.setattr(near_dup, "HOT_SHARE", share)
+    prints = [7] * 60 + [8] * 25 + [9] * 10 + [10, 11, 12, 12, 13]
+    rows = spark.createDataFrame([(i, 3, fp) for i, fp in enumerate(prints)], "doc_id long, n_words long, fp long")
+    merged = spark.createDataFrame([(fp, n, fp * 100) for fp, n in Counter(prints).items()], "fp long, copies long, class_id long")
+    found = [tuple(r) for r in near_dup._named(rows, merged).collect()]
+    assert sorted(found) == [(i, fp * 100, 3) for i, fp in enumerate(prints)]
+
+
 def test_near_duplicate_cases(spark, nasty):
     rows = near_dup.near_duplicates(nasty).collect()
     assert len(rows) == len(NASTY)
