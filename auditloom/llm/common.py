@@ -73,6 +73,17 @@ def per_document(df: DataFrame, kernel: Callable[[dict[str, list]], dict[str, li
     return df.mapInArrow(run, schema)
 
 
+def where_rows(df: DataFrame, holds: Callable[[dict[str, list]], list[bool]]) -> DataFrame:
+    """The rows of ``df``, all columns as they are, for which ``holds`` is true; it sees slices of (doc_id, text)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = [x for cols in steps(iter([batch.select(["doc_id", "text"])])) for x in holds(cols)]
+            yield batch.filter(pa.array(keep, pa.bool_()))
+
+    return df.mapInArrow(run, df.schema)
+
+
 def components(edges: DataFrame, name: str = "components") -> DataFrame:
     """Connected components of ``edges(a, b)``: rows (node, class_id), class_id the least node reachable.
 

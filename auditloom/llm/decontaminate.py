@@ -8,11 +8,13 @@ item's words under tiles decides, so passages in another order count as well.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import per_document
+from .common import per_document, where_rows
 from .kernels import Words, mix
 
 LEAST_WORDS, COVERAGE = 5, 0.5
@@ -110,6 +112,16 @@ def _search(items: list[tuple[int, str]], least: int, coverage: float):
     return kernel
 
 
+def _blocks(benchmark: DataFrame, block_chars: int) -> Iterator[list[tuple[int, str]]]:
+    """Test items with a text, in blocks of about ``block_chars``."""
+    tests = benchmark.select("item_id", "text").where("text is not null")
+    chars = tests.agg(F.sum(F.length("text"))).first()[0] or 0
+    blocks = int(chars // block_chars) + 1
+    for n in range(blocks):
+        part = tests.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == n) if blocks > 1 else tests
+        yield [(r.item_id, r.text) for r in part.collect()]  # bounded by block_chars
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_WORDS, coverage: float = COVERAGE, block_chars: int = BLOCK_CHARS) -> DataFrame:
     """One row for each document and test item of which at least ``coverage`` of the words lie under tiles.
 
@@ -117,13 +129,24 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_WORDS
     texts match nothing, items of fewer than ``least`` words match nothing; repeated rows give repeated
     results; other columns are ignored. Test items go out in blocks of bounded size, each against all documents.
     """
-    tests = benchmark.select("item_id", "text").where("text is not null")
-    chars = tests.agg(F.sum(F.length("text"))).first()[0] or 0
-    blocks = int(chars // block_chars) + 1
     found = None
-    for n in range(blocks):
-        part = tests.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == n) if blocks > 1 else tests
-        items = [(r.item_id, r.text) for r in part.collect()]  # bounded by block_chars
+    for items in _blocks(benchmark, block_chars):
         rows = per_document(docs.select("doc_id", "text"), _search(items, least, coverage), SCHEMA)
         found = rows if found is None else found.union(rows)
     return found
+
+
+def clean(docs: DataFrame, benchmark: DataFrame, least: int = LEAST_WORDS, coverage: float = COVERAGE, block_chars: int = BLOCK_CHARS) -> DataFrame:
+    """The rows of ``docs`` that ``contaminated`` pairs with no test item, each judged by its own text, whatever its doc_id."""
+
+    def free(kernel):
+        def holds(cols: dict[str, list]) -> list[bool]:
+            places = range(len(cols["text"]))
+            hit = set(kernel({**cols, "doc_id": places})["doc_id"])
+            return [n not in hit for n in places]
+
+        return holds
+
+    for items in _blocks(benchmark, block_chars):
+        docs = where_rows(docs, free(_search(items, least, coverage)))
+    return docs

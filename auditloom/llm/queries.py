@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bpe, chat, decontaminate, language, licenses, near_dup, quality, substring, toxicity, urls
-from .common import table
+from .common import cut, table, where_rows
 
 
 def _ranks() -> tuple[str, str]:
@@ -68,29 +68,43 @@ ORACLES: dict[str, str] = {}
 # ----- pipeline stages: (spark, docs, sf_dir) -> DataFrame -----
 
 
+def _keyed(docs: DataFrame, name: str) -> DataFrame:
+    """``docs`` with a key of each row in ``_row``, written so that every read finds the same keys."""
+    return cut(docs.withColumn("_row", F.monotonically_increasing_id()), name)
+
+
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality rules keep."""
-    return docs.join(quality.quality_rules(docs).where("kept").select("doc_id"), "doc_id", "left_semi").select(docs.columns)
+    """Rows that the quality rules keep, whatever their doc_id."""
+    return where_rows(docs, lambda cols: quality.repetition(cols)["kept"].tolist())
 
 
 def near_dup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document that names each class of near-duplicates."""
-    heads = near_dup.near_duplicates(docs).where("doc_id = class_id").select("doc_id")
-    return docs.join(heads, "doc_id", "left_semi").select(docs.columns)
+    """One row of each class of near-duplicates: that of the least doc_id, a row without one if there is no other.
+
+    Every row is judged by its own text. Texts without words are classes of their own, but of repeated rows (the same
+    doc_id and text) one stays.
+    """
+    rows = _keyed(docs, "near-rows")
+    near = near_dup.near_duplicates(rows.select(F.col("_row").alias("doc_id"), "text")).withColumnRenamed("doc_id", "_row")
+    names = rows.select("_row", "doc_id", F.md5(F.col("text").cast("binary")).alias("digest")).join(near, "_row")
+    # What has no words is one with rows of the same text only, and without a doc_id with none.
+    same = F.when(F.col("n_words") > 0, F.struct(F.lit(None).cast("long").alias("row"), F.lit(None).cast("long").alias("doc_id"), F.lit(None).cast("string").alias("digest")))
+    same = same.otherwise(F.struct(F.when(F.col("doc_id").isNull(), F.col("_row")).alias("row"), F.col("doc_id").cast("long").alias("doc_id"), "digest"))
+    worded = F.when(F.col("n_words") > 0, F.col("class_id"))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", "_row"))
+    heads = names.groupBy(worded.alias("class_id"), same.alias("same")).agg(first.alias("first")).select("first._row")
+    return rows.join(heads, "_row", "left_semi").select(docs.columns)
 
 
 def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, their long repeated spans removed; n_chars follows the new text."""
-    cleaned = substring.substring_dedup(docs).select("doc_id", "kept_text")
-    text = F.coalesce("kept_text", "text")
-    new = {"text": text, "n_chars": F.length(text).cast("long")}
-    return docs.join(cleaned, "doc_id").select(*[new[c].alias(c) if c in new else F.col(c) for c in docs.columns])
+    """All rows, their long repeated spans removed; n_chars follows the new text."""
+    out = substring.substring_rows(_keyed(docs, "substring-rows"), "_row")
+    return out.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else out
 
 
 def decontaminate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a benchmark passage."""
-    found = decontaminate.contaminated(docs, table(spark, sf_dir, "benchmark")).select("doc_id").distinct()
-    return docs.join(found, "doc_id", "left_anti").select(docs.columns)
+    """Rows without a benchmark passage, whatever their doc_id."""
+    return decontaminate.clean(docs, table(spark, sf_dir, "benchmark"))
 
 
 def bpe_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

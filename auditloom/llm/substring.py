@@ -22,6 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import per_document, steps
 from .kernels import Words, covered, mix
@@ -179,13 +180,14 @@ def repeated_spans(docs: DataFrame, k: int = K_WORDS) -> DataFrame:
 
 
 def _packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Texts as compressed bytes, for the exchange that follows."""
+    """Texts as compressed bytes, for the exchange that follows; columns after doc_id and text stay."""
     import zstandard
 
     press = zstandard.ZstdCompressor(level=1)
     for batch in batches:
         z = [None if t is None else press.compress(t.encode("utf-8", "surrogatepass")) for t in batch.column("text").to_pylist()]
-        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(z, pa.binary())], names=["doc_id", "z"])
+        rest = batch.schema.names[2:]
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(z, pa.binary()), *map(batch.column, rest)], names=["doc_id", "z", *rest])
 
 
 def _cut(text: bytes, spans: list[dict] | None, k: int) -> tuple:
@@ -223,6 +225,45 @@ def _cleaned(k: int):
     return run
 
 
+def _rewritten(k: int, names: list[str]):
+    """Rows (z, spans, others): the columns ``names``, the text being what is left of it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import zstandard
+
+        open_ = zstandard.ZstdDecompressor()
+        for batch in batches:
+            texts, held, begin = [], 0, 0
+            for i in range(batch.num_rows):
+                z, spans = (batch.column(n)[i].as_py() for n in ("z", "spans"))
+                text = None if z is None else open_.decompress(z)
+                if spans:
+                    text = _cut(text, spans, k)[3]
+                texts.append(text.decode("utf-8", "surrogatepass") if isinstance(text, bytes) else text)
+                held += len(texts[-1] or "")
+                if held > 4_000_000 or i == batch.num_rows - 1:
+                    others = batch.column("others").slice(begin, len(texts))
+                    cells = dict(zip([f.name for f in others.type], others.flatten(), strict=True)) | {"text": pa.array(texts, pa.string())}
+                    yield pa.RecordBatch.from_arrays([cells[n] for n in names], names=names)
+                    texts, held, begin = [], 0, i + 1
+
+    return run
+
+
+def substring_rows(rows: DataFrame, key: str, k: int = K_WORDS) -> DataFrame:
+    """``rows`` without ``key``, one for one: other columns as they are, texts without their repeated runs.
+
+    ``key`` is a long that differs in all rows, so a row is compared whatever its doc_id, null and repeated
+    ones too. A text without repeated runs stays as it is, byte for byte, and a null one null.
+    """
+    found = repeated_spans(rows.select(F.col(key).alias("doc_id"), "text"), k).groupBy("doc_id").agg(F.collect_list(F.struct("start", "size")).alias("spans"))
+    others = F.struct(*[c for c in rows.columns if c not in (key, "text")]).alias("others")
+    texts = rows.select(F.col(key).alias("doc_id"), "text", others)
+    packed = texts.mapInArrow(_packed, T.StructType([*texts.schema.fields[:1], T.StructField("z", T.BinaryType()), *texts.schema.fields[2:]]))
+    out = rows.drop(key)
+    return packed.join(found, "doc_id", "left").select("z", "spans", "others").mapInArrow(_rewritten(k, out.columns), out.schema)
+
+
 def substring_dedup(docs: DataFrame, k: int = K_WORDS) -> DataFrame:
     """Removes every word inside a repeated run of ``k`` words; rows (doc_id, n_words, n_removed, kept_sha256, kept_text, paths).
 

@@ -397,6 +397,40 @@ def test_ordinal_recovers_order():
     assert np.allclose(w, [2, -1, 0], atol=0.25) and np.allclose(cuts, [-1, 0.5, 2], atol=0.3)
 
 
+def test_stages_keep_each_row(spark, sf_dir):
+    """Null and repeated doc_ids: every stage keeps, drops and rewrites rows by their own texts."""
+    ok = [" ".join(f"{c}{n}" for n in range(60)) for c in "abcdef"]
+    item = spark.read.parquet(f"{sf_dir}/benchmark.parquet").orderBy("item_id").first().text
+    rows = [(1, ok[0]), (1, ok[0]), (None, ok[1]), (None, ok[2]), (2, ok[3]), (2, ok[4]), (None, ok[4]), (3, f"{ok[5]} {item}"), (3, ok[5]), (None, f"own {item}"), (4, "short"), (4, "short"), (5, None), (5, None), (6, " \n"), (6, " \n"), (None, ""), (None, "")]
+    docs = spark.createDataFrame([(i, t, "en", len(t or ""), "clash", n) for n, (i, t) in enumerate(rows)], "doc_id long, text string, lang string, n_chars long, spans string, z int").repartition(3)
+
+    def kept(df):
+        assert df.columns == docs.columns
+        return sorted(r.z for r in df.collect())
+
+    assert kept(queries.quality_stage(spark, docs, sf_dir)) == list(range(9))
+    found = kept(queries.near_dup_stage(spark, docs, sf_dir))
+    assert len(found) == 13 and {2, 3, 4, 5, 16, 17} <= set(found) and 6 not in found
+    assert all(len({a, b} & set(found)) == 1 for a, b in ((0, 1), (10, 11), (12, 13), (14, 15)))
+    assert kept(queries.decontaminate_stage(spark, docs, sf_dir)) == [n for n in range(18) if n not in (7, 9)]
+    out = {r.z: r for r in queries.substring_stage(spark, docs, sf_dir).collect()}
+    want = plain_substring(dict(enumerate(t for _, t in rows)), 35)
+    assert sorted(out) == list(range(18))
+    for n, (i, text) in enumerate(rows):
+        words = WHITE.findall(out[n].text or "")
+        assert (out[n].doc_id, out[n].lang, out[n].spans) == (i, "en", "clash") and out[n].n_chars == (None if text is None else len(out[n].text))
+        assert hashlib.sha256(" ".join(words).encode()).hexdigest() == want[n][2] and (want[n][1] or out[n].text == text)
+
+
+@pytest.mark.parametrize("stage,n", [("quality_stage", None), ("near_dup_stage", 12), ("substring_stage", 14), ("decontaminate_stage", 14)])
+def test_stages_on_the_nasty_table(spark, sf_dir, nasty, stage, n):
+    found = getattr(queries, stage)(spark, nasty, sf_dir)
+    assert found.schema == nasty.schema
+    ids = [r.doc_id for r in found.collect()]
+    assert len(ids) == (sum(r.kept for r in quality.quality_rules(nasty).collect()) if n is None else n)
+    assert n is None or (ids.count(None), ids.count(12)) == (1, 1 if stage == "near_dup_stage" else 2)
+
+
 def test_pipeline(spark, sf_dir):
     import corpus_pipeline
 
