@@ -23,7 +23,7 @@ from .kernels import Words, mix
 SHINGLE_WORDS, SIMILARITY = 5, 0.8
 #: A pair at the threshold shares none of the 32 bands with probability (1 - 0.8**5)**32, about 3e-6.
 BANDS, ROWS = 32, 5
-#: Buckets of up to so many rows are compared in full within one task.
+#: Buckets of up to so many rows are compared in full within one task, larger ones in pairs of blocks of so many.
 BUCKET_ROWS = 1_024
 #: Fingerprints of more than one in so many rows are hot: there are fewer of them than this number, so they are broadcast.
 HOT_SHARE = 4_096
@@ -211,6 +211,23 @@ def _heads(keyed: DataFrame) -> DataFrame:
     return keyed.groupBy("key").agg(F.min("doc").alias("leader"), F.max("doc").alias("last"), F.count("*").alias("size")).where("leader < last").select("key", "leader", "size")
 
 
+def _shares(open_: DataFrame, bounded: int) -> DataFrame:
+    """Rows (key, doc, label), ``key`` naming a task: any two of a bucket that may need comparing meet in one task at least.
+
+    A bucket of at most ``bounded`` rows is one task. A larger one is dealt into blocks of about so many rows, those
+    of the members outside its main class first. Each pair of blocks is a task, but for pairs of the main class alone.
+    """
+    size, others, main = F.col("size"), F.col("others"), F.col("label") == F.col("main")
+    first = F.ceil(others / bounded).cast("int")
+    rest = F.ceil((size - others) / bounded).cast("int")
+    block = F.when(main, first + F.pmod(F.xxhash64("doc"), rest).cast("int")).otherwise(F.pmod(F.xxhash64("doc"), first).cast("int"))
+    dealt = open_.select("key", "doc", "label", "size", main.alias("is_main"), first.alias("first"), (first + rest).alias("blocks"), block.alias("block"))
+    # Blocks of the main class meet those before it only; there is one of them and one other block at least.
+    against = F.filter(F.sequence(F.lit(0), F.when(F.col("is_main"), F.col("first")).otherwise(F.col("blocks")) - 1), lambda b: b != F.col("block"))
+    pairs = F.transform(against, lambda b: F.xxhash64("key", F.least(b, F.col("block")), F.greatest(b, F.col("block"))))
+    return dealt.select("doc", "label", F.explode(F.when(F.col("size") <= bounded, F.array(F.col("key"))).otherwise(pairs)).alias("key")).select("key", "doc", "label")
+
+
 def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bounded: int = BUCKET_ROWS) -> DataFrame:
     """Rows (doc_id, class_id, n_words), one per row of ``docs``; class_id is the least doc_id of the class.
 
@@ -219,9 +236,9 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bounded: int = B
     bucket the members are first verified, by exact weighted Jaccard of at least ``least``, against the
     bucket's leader, so candidates grow with the rows and not with their squares: a bucket of near copies is
     settled by that. Buckets whose members still are of several classes are compared in full, in one task
-    each, if they have at most ``bounded`` rows. In a larger one, up to ``bounded`` members outside its main
-    class are compared with every block of the rest. If there are more, the bucket is split by each later
-    band in turn: a pair at the threshold shares a second band but for 5 in 100,000.
+    each, if they have at most ``bounded`` rows, else in one task for each pair of blocks of so many rows; only
+    members of a bucket's main class aren't compared with each other, as they are joined already. So every
+    pair that shares a band is settled exactly. A row of a large bucket is sent once for each block that it meets.
     Documents without words (null and empty texts) stay alone; null doc_ids come back with a null class; a
     doc_id that names several texts counts with one of them.
     """
@@ -237,24 +254,13 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bounded: int = B
     stars = judged.where("ok").select(F.col("leader").alias("a"), F.col("doc").alias("b"))
     label = components(stars, "near-stars")
     own = F.coalesce("class_id", "doc").alias("label")
-    open_ = led.where("size > 2").join(label.withColumnRenamed("node", "doc"), "doc", "left").select("key", "band", "doc", own)
-    found = stars
-    while True:
-        classes = open_.groupBy("key", "label").count()
-        mixed = classes.groupBy("key").agg(F.max(F.struct("count", "label")).alias("main"), F.sum("count").alias("size"), F.count("*").alias("kinds")).where("kinds > 1")
-        mixed = mixed.select("key", "size", F.col("main.label").alias("main"), (F.col("size") - F.col("main.count")).alias("others"))
-        open_ = cut(open_.join(mixed, "key"), "near-mixed")
-        blocks = F.ceil(F.col("size") / bounded).cast("int")
-        mine = F.array(F.pmod(F.xxhash64("doc"), blocks).cast("int"))
-        spread = F.when(F.col("size") <= bounded, F.array(F.lit(0))).when(F.col("label") == F.col("main"), mine).otherwise(F.sequence(F.lit(0), blocks - 1))
-        small = open_.where(F.least("size", "others") <= bounded).select("doc", "label", "key", F.explode(spread).alias("block"))
-        small = small.select("doc", "label", F.xxhash64("key", "block").alias("key")).join(texts.withColumnRenamed("doc_id", "doc"), "doc").select("key", "doc", "label", "text")
-        found = found.union(cut(small.repartition("key").sortWithinPartitions("key").mapInArrow(_bridged(least), "a long, b long"), "near-bridges"))
-        large = open_.where(F.least("size", "others") > bounded)
-        if not large.limit(1).count():
-            break
-        parts = F.filter(F.transform("bands", lambda x, i: F.struct(F.xxhash64("key", x, i).alias("key"), i.alias("band"))), lambda p: p["band"] > F.col("band"))
-        open_ = large.join(head.select(F.col("doc_id").alias("doc"), "bands"), "doc").select("doc", "label", F.explode(parts).alias("part")).select("doc", "label", "part.key", "part.band")
+    open_ = led.where("size > 2").join(label.withColumnRenamed("node", "doc"), "doc", "left").select("key", "doc", own)
+    classes = open_.groupBy("key", "label").count()
+    mixed = classes.groupBy("key").agg(F.max(F.struct("count", "label")).alias("main"), F.sum("count").alias("size"), F.count("*").alias("kinds")).where("kinds > 1")
+    mixed = mixed.select("key", "size", F.col("main.label").alias("main"), (F.col("size") - F.col("main.count")).alias("others"))
+    shares = _shares(cut(open_.join(mixed, "key"), "near-mixed"), bounded)
+    tasks = shares.join(texts.withColumnRenamed("doc_id", "doc"), "doc").select("key", "doc", "label", "text")
+    found = stars.union(cut(tasks.repartition("key").sortWithinPartitions("key").mapInArrow(_bridged(least), "a long, b long"), "near-bridges"))
     merged = cut(first.join(components(found, "near"), F.col("rep") == F.col("node"), "left").select("fp", "copies", F.coalesce("class_id", "rep").alias("class_id")), "near-named")
     alone = signed.where("doc_id is null or n_words = 0").select("doc_id", F.when(F.col("n_words") == 0, F.col("doc_id")).alias("class_id"), "n_words")
     return _named(named.select("doc_id", "n_words", "fp"), merged).unionByName(alone)

@@ -283,6 +283,43 @@ def test_near_duplicates(spark, sf_dir, docs, bounded):
     assert {i: found[i].class_id for i in docs} == {i: root(i) for i in docs}
 
 
+@pytest.mark.parametrize("bounded", [1, 4])
+def test_near_duplicates_of_one_template(spark, bounded):
+    """Many classes that are near one another: buckets far above the bound, links just above the threshold."""
+    rng = np.random.default_rng(11)
+    base = [f"w{n}" for n in range(400)]
+
+    def altered(words, spots, name):
+        return [f"{name}{n}" if n in spots else x for n, x in enumerate(words)]
+
+    rows = []
+    for c in range(60):
+        one = altered(base, set(rng.choice(np.arange(2, 398, 6), 8, replace=False).tolist()), f"c{c}x")
+        rows += [one, altered(one, set(range(3, 3 + 6 * 8, 6)), f"c{c}y")]
+    bags = [plain_bag(" ".join(w)) for w in rows]
+    root = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            if sum((bags[i] & bags[j]).values()) >= 0.8 * sum((bags[i] | bags[j]).values()):
+                x, y = sorted((root[i], root[j]))
+                root = [x if r == y else r for r in root]
+    assert 40 < len(set(root)) <= 60
+    table = spark.createDataFrame([(n, " ".join(w)) for n, w in enumerate(rows)], "doc_id long, text string").repartition(3)
+    assert {i: r.class_id for i, r in got(near_dup.near_duplicates(table, bounded=bounded)).items()} == dict(enumerate(root))
+
+
+def test_shares_bring_pairs_together(spark):
+    """Every two rows of a bucket meet unless both are of its main class, whatever the bound."""
+    for bounded in (1, 4, 100):
+        labels = [7] * 9 + [*range(20, 34)]
+        rows = [(5, n, x, 7, len(labels), 14) for n, x in enumerate(labels)]
+        tasks = defaultdict(set)
+        for r in near_dup._shares(spark.createDataFrame(rows, "key long, doc long, label long, main long, size long, others long"), bounded).collect():
+            tasks[r.key].add(r.doc)
+        met = {(a, b) for t in tasks.values() for a in t for b in t if a < b}
+        assert {(a, b) for a in range(len(labels)) for b in range(a + 1, len(labels)) if b >= 9} <= met
+
+
 @pytest.mark.parametrize("share", [2, 4, 10_000])
 def test_naming_of_hot_fingerprints(spark, monkeypatch, share):
     """A fingerprint of half the rows, some smaller ones: the same classes wherever the border lies."""
