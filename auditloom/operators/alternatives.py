@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from functools import reduce
+from operator import and_
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
@@ -52,18 +55,37 @@ def linear_regression(df: DataFrame, x: str, y: str) -> DataFrame:
     return s.select("n", F.round(slope, 6).alias("slope"), F.round(F.col("my") - slope * F.col("mx"), 6).alias("intercept"), F.round(F.sqrt(F.greatest(F.lit(0.0), F.col("vy") - slope * F.col("cxy"))), 6).alias("residual"))
 
 
-def neighbours(df: DataFrame, queries: DataFrame, cls: str, bases: list[str], block: list[str], k: int = 5, key: str = "rid") -> DataFrame:
-    """Rows (key, predicted): majority class among the k records of the same block that agree in most attributes.
+def neighbours(df: DataFrame, queries: DataFrame, cls: str, bases: list[str], k: int = 5, key: str = "rid") -> DataFrame:
+    """Rows (key, predicted), one per query: majority class among the k other records that agree in most ``bases``.
 
-    ``block`` attributes are an equality key, so a query meets its block and not the table; ties go to the lesser key.
+    Exact: all records with a class are candidates; ties go to the lesser key, equal votes to the greater class. A
+    null agrees with nothing. Keys must differ; a query without candidates has a null prediction.
+    Per combination of values only the k + 1 least keys can be among the nearest (one of them may be the query
+    itself), and the same holds for the records that agree in a given subset of ``bases``: whoever follows them
+    there has k records before it that agree in as many attributes or more. So a combination looks up its group
+    of each subset, 2 ** len(bases) groups of k + 1 rows, and its queries share what it finds.
     """
-    q = queries.select(F.col(key).alias("q"), *[F.col(b).alias(f"q_{b}") for b in {*bases, *block}])
-    both = q.join(df, [F.col(f"q_{b}") == F.col(b) for b in block]).where(F.col("q") != F.col(key))
-    same = sum((F.when(F.col(f"q_{b}") == F.col(b), 1).otherwise(0) for b in bases), F.lit(0))
-    w = W.partitionBy("q").orderBy(F.desc("same"), key)
-    near = both.select("q", key, cls, same.alias("same")).withColumn("place", F.row_number().over(w)).where(F.col("place") <= k)
-    votes = near.groupBy("q", cls).agg(F.count("*").alias("v"))
-    return votes.groupBy(F.col("q").alias(key)).agg(F.max_by(cls, F.struct("v", cls)).alias("predicted"))
+    def values(of: int) -> Column:
+        return F.array(*[F.col(b).cast("string") if of >> n & 1 else F.lit(None).cast("string") for n, b in enumerate(bases)])
+
+    def parts(rows: DataFrame, *cols: str) -> DataFrame:
+        """One row for each subset of which no value is null."""
+        subsets = [F.when(reduce(and_, [F.col(b).isNotNull() for n, b in enumerate(bases) if of >> n & 1], F.lit(True)), F.struct(F.lit(of).alias("subset"), values(of).alias("part"))) for of in range(1 << len(bases))]
+        return rows.select(*cols, F.explode(F.filter(F.array(*subsets), lambda s: s.isNotNull())).alias("s")).select(*cols, "s.subset", "s.part")
+
+    def least(rows: DataFrame, by: list[str], order: list, n: int) -> DataFrame:
+        return rows.withColumn("place", F.row_number().over(W.partitionBy(*by).orderBy(*order))).where(F.col("place") <= n)
+
+    tuple_ = values((1 << len(bases)) - 1).alias("tuple")
+    kept = least(df.where(F.col(cls).isNotNull()).select(F.col(key).alias("rec"), F.col(cls).alias("class"), *bases), bases, ["rec"], k + 1)
+    groups = least(parts(kept, "rec", "class"), ["subset", "part"], ["rec"], k + 1).select("subset", "part", "rec", "class")
+    asked = queries.select(F.col(key).alias("q"), *bases, tuple_)
+    met = parts(asked.dropDuplicates(["tuple"]), "tuple").join(groups, ["subset", "part"])
+    near = met.groupBy("tuple", "rec").agg(F.max(F.bit_count("subset")).alias("same"), F.first("class").alias("class"))
+    near = least(near, ["tuple"], [F.desc("same"), "rec"], k + 1).groupBy("tuple").agg(F.array_sort(F.collect_list(F.struct("place", "rec", "class"))).alias("near"))
+    others = F.slice(F.filter("near", lambda x: x["rec"] != F.col("q")), 1, k)
+    votes = asked.join(near, "tuple", "left").select("q", F.explode_outer(F.transform(others, lambda x: x["class"])).alias("class")).groupBy("q", "class").agg(F.count("class").alias("v"))
+    return votes.groupBy(F.col("q").alias(key)).agg(F.max_by("class", F.struct("v", "class")).alias("predicted"))
 
 
 def association_rules(df: DataFrame, attrs: list[str], min_support: int, min_conf: float) -> DataFrame:

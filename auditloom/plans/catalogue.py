@@ -477,9 +477,9 @@ def c31_naive_bayes(spark, d):
 
 @query()
 def c32_neighbours(spark, d):
+    """Every record is asked, against all others."""
     wide = audit_wide(spark, d)
-    some = wide.where(draw(F.col("rid"), "ask") < 0.01)
-    return alternatives.neighbours(wide, some, "r_name", ["o_orderstatus", "o_orderpriority", "l_returnflag"], ["n_name", "c_mktsegment"])
+    return alternatives.neighbours(wide, wide, "r_name", ["n_name", "c_mktsegment", "o_orderstatus", "o_orderpriority", "l_returnflag"])
 
 
 @query(f"WITH {_pairs_sql()} SELECT base_attr, base_value, class_attr, class_value, n, round(n / size, 6) AS conf FROM sized WHERE n >= 100 AND n / size >= 0.9")

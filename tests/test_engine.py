@@ -1,6 +1,7 @@
 """Queries against their SQL, and induction and scoring on small tables."""
 
 import decimal
+import random
 
 import duckdb
 import pytest
@@ -9,7 +10,7 @@ from pyspark.sql import functions as F
 from auditloom.logic.formula import And, Atom, Or, Rule
 from auditloom.logic.rulegen import estimated_share, generate_rules
 from auditloom.logic.satisfy import Domain
-from auditloom.operators import generate, score
+from auditloom.operators import alternatives, generate, score
 from auditloom.operators.tree import Params, StructureModel, induce, rules
 from auditloom.plans.catalogue import DOMAINS, ORACLES, QUERIES, base_run, generated
 from auditloom.streaming import audit_stream, run_once
@@ -107,3 +108,17 @@ def test_premises_are_bounded():
 def test_base_setting_is_specific(spark):
     some, none = (base_run(spark, 2_000, n, 1.0).first() for n in (40, 0))
     assert some.specificity > 0.97 and none.specificity > 0.97 and some.sensitivity >= none.sensitivity
+
+
+def test_neighbours_equal_brute_force(spark):
+    """No block hides a nearer record; nulls agree with nothing; whoever is alone in its values is answered too."""
+    rng = random.Random(3)
+    rows = [(n, rng.choice("xyz") if n % 9 else None, *(rng.choice([*"abc", None]) for _ in range(3))) for n in range(150)] + [(150, "x", "only", "one", None), (151, "y", None, None, None)]
+    df = spark.createDataFrame(rows, "rid long, cls string, a string, b string, c string").repartition(3)
+    want = {}
+    for q in rows:
+        near = sorted((-sum(x is not None and x == y for x, y in zip(q[2:], r[2:])), r[0], r[1]) for r in rows if r[0] != q[0] and r[1] is not None)[:5]
+        votes = [x[2] for x in near]
+        want[q[0]] = max((votes.count(v), v) for v in votes)[1]
+    assert sorted(tuple(r) for r in alternatives.neighbours(df, df, "cls", ["a", "b", "c"]).collect()) == sorted(want.items())
+    assert alternatives.neighbours(df.limit(1), df.limit(1), "cls", ["a", "b", "c"]).first().predicted is None
