@@ -70,12 +70,13 @@ def ratios(grams: DataFrame) -> DataFrame:
 def url_filter(pages: DataFrame, rules: tuple[tuple[str, str], ...] = RULES) -> DataFrame:
     """Rows (page_id, host, path, rule, verdict, score), one per row of ``pages``; page bodies are never read.
 
-    A null URL or one without ``://`` has an empty host and path and is judged by the models as an empty
-    string. Without URLs of both classes the models can't differ: all undecided URLs are allowed. Repeated
-    rows are judged alike. Each distinct host and path is scored once.
+    Rules see host and path, the models the whole URL: scheme, query and fragment too. A URL without ``://``
+    has an empty host and path, a null one is judged by the models as an empty string. Without URLs of both
+    classes the models can't differ: all undecided URLs are allowed. Repeated rows are judged alike. Each
+    distinct URL is scored once.
     """
-    split = pages.select("page_id", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
-    named = split.withColumn("rule", rule_of(F.col("host"), F.col("path"), rules)).withColumn("key", F.concat("host", "path"))
+    split = pages.select("page_id", F.coalesce("url", F.lit("")).alias("key"), host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
+    named = split.withColumn("rule", rule_of(F.col("host"), F.col("path"), rules))
     verdicts = F.create_map(*[F.lit(x) for verdict, rule in rules for x in (rule, verdict)])
     keys = cut(named.groupBy("key").agg(F.count("*").alias("n"), F.first(verdicts[F.col("rule")], ignorenulls=True).alias("taught")), "urls-keys")
     rows = keys.select("key", "n", "taught", F.explode(_grams(F.col("key"))).alias("gram"))

@@ -150,6 +150,16 @@ def test_urls(spark, sf_dir):
     assert urls.url_filter(pages.limit(0)).count() == 0
 
 
+def test_url_models_see_the_whole_url(spark):
+    """URLs of one host and path, or of none, differ by what else they say; an undecided one goes by its likeness."""
+    good, bad = [f"https://www.example.com/en/a?id=good{n}" for n in range(20)], [f"ftp://x.net/es/a?id=evil{n}#zz" for n in range(20)]
+    asked = ["https://a.org/a?id=good1", "https://a.org/a?id=evil1#zz", "id=good1", "id=evil1#zz", None]
+    pages = spark.createDataFrame(list(enumerate([*good, *bad, *asked])), "page_id long, url string")
+    found = [r for _, r in sorted(got(urls.url_filter(pages), "page_id").items())][40:]
+    assert [r.rule for r in found] == [None] * 5
+    assert [r.verdict for r in found[:4]] == ["allow", "block", "allow", "block"] and len({r.score for r in found}) == 5
+
+
 def test_url_model_by_hand(spark):
     rows = [("abcd", 3, 1), ("bcde", 1, 0), ("xbcd", 0, 2)]
     table = got(urls.ratios(spark.createDataFrame(rows, "gram string, allow long, block long")), "gram")
