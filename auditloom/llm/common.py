@@ -78,8 +78,10 @@ def where_rows(df: DataFrame, holds: Callable[[dict[str, list]], list[bool]]) ->
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = [x for cols in steps(iter([batch.select(["doc_id", "text"])])) for x in holds(cols)]
-            yield batch.filter(pa.array(keep, pa.bool_()))
+            for begin in range(0, batch.num_rows, 500):  # few rows at once are held as Python strings
+                part = batch.slice(begin, 500)
+                keep = [x for cols in steps(iter([part.select(["doc_id", "text"])])) for x in holds(cols)]
+                yield part.filter(pa.array(keep, pa.bool_()))
 
     return df.mapInArrow(run, df.schema)
 

@@ -69,7 +69,9 @@ ORACLES: dict[str, str] = {}
 
 
 def _keyed(docs: DataFrame, name: str) -> DataFrame:
-    """``docs`` with a key of each row in ``_row``, written so that every read finds the same keys."""
+    """``docs`` with a key of each row in ``_row``: doc_id if it is one, else numbers, written so that every read finds the same."""
+    if not near_dup._repeats(docs) and not docs.where("doc_id is null").limit(1).count():
+        return docs.withColumn("_row", F.col("doc_id"))
     return cut(docs.withColumn("_row", F.monotonically_increasing_id()), name)
 
 
