@@ -1,8 +1,12 @@
 """Byte-level BPE encoding over overlapping chunks, and decoding.
 
-A long text is pre-tokenised in chunks that overlap. The pattern looks only forward, so from a place where
-two neighbouring chunks both begin a pre-token their cuts agree; the chunks are stitched there. Each
-pre-token is then encoded by itself and decoding concatenates raw bytes.
+Every text is cut into chunks that overlap. Each chunk is pre-tokenised and its pre-tokens are merged by
+rank, independently of the others. The pattern looks only forward, so from a place where two neighbouring
+chunks both end a pre-token their cuts agree: there the chunks are stitched and the ids of one take over
+from those of the other. Decoding concatenates raw bytes.
+
+Chunks of one long text are scanned and merged in several tasks; what stitches them sees their ids pass in
+order and only hashes and appends them.
 """
 
 from __future__ import annotations
@@ -10,105 +14,275 @@ from __future__ import annotations
 import base64
 import functools
 import hashlib
+import heapq
+import struct
+from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from .common import per_document
 
-CHUNK_CHARS, OVERLAP_CHARS = 65_536, 1_024
+CHUNK_CHARS, OVERLAP_CHARS = 4_096, 128
+#: Chunks of texts beyond so many characters are scanned in tasks of their own, and are of this size.
+SPREAD_CHARS, PART_CHARS = 2_000_000, 262_144
+#: Pre-tokens whose ids a worker remembers, and the longest of them.
+REMEMBERED, REMEMBERED_CHARS = 400_000, 64
+#: Up to so many bytes, looking through all pairs for the least rank is quicker than a heap.
+SHORT_BYTES = 48
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, ids binary"
+_PARTS = "key string, part int, n_chars long, text string"
+_SCANNED = f"{_PARTS}, cuts binary, counts binary, ids binary"
+_JOINED = "key string, n_tokens long, ids_sha256 string, decoded_sha256 string, ids binary"
+
+
+class Merges(dict):
+    """Ids (little-endian uint32 bytes) of a pre-token: pairs of neighbours are merged, lowest rank first, leftmost of equals."""
+
+    def __init__(self, ranks: dict[bytes, int]):
+        super().__init__()
+        self.ranks = ranks
+
+    def __missing__(self, token: str) -> bytes:
+        raw = token.encode("utf-8", "replace")
+        whole = self.ranks.get(raw)
+        if whole is not None:
+            ids = whole.to_bytes(4, "little")
+        else:
+            found = self.merged_short(raw) if len(raw) <= SHORT_BYTES else self.merged(raw)
+            ids = struct.pack(f"<{len(found)}I", *found)
+        if len(token) <= REMEMBERED_CHARS:
+            if len(self) >= REMEMBERED:
+                self.clear()
+            self[token] = ids
+        return ids
+
+    def merged_short(self, raw: bytes) -> list[int]:
+        get, none = self.ranks.get, 1 << 32
+        places = list(range(len(raw) + 1))
+        pairs = [get(raw[i : i + 2], none) for i in range(len(raw) - 1)]
+        while pairs:
+            least = min(pairs)
+            if least == none:
+                break
+            i = pairs.index(least)
+            del places[i + 1], pairs[i]
+            if i < len(pairs):
+                pairs[i] = get(raw[places[i] : places[i + 2]], none)
+            if i:
+                pairs[i - 1] = get(raw[places[i - 1] : places[i + 1]], none)
+        return [self.ranks[raw[a:b]] for a, b in zip(places[:-1], places[1:], strict=True)]
+
+    def merged(self, raw: bytes) -> list[int]:
+        """A heap of candidate pairs over a linked list of pieces, so a piece of n bytes takes about n log n steps."""
+        ranks, n = self.ranks, len(raw)
+        end, after, before = list(range(1, n + 1)), list(range(1, n + 1)), list(range(-1, n - 1))
+        heap = [(r, i, i + 2) for i in range(n - 1) if (r := ranks.get(raw[i : i + 2])) is not None]
+        heapq.heapify(heap)
+        while heap:
+            _, i, stop = heapq.heappop(heap)
+            j = after[i]
+            if end[i] == 0 or j >= n or end[j] != stop:  # one of the two has been merged otherwise
+                continue
+            end[i], after[i], end[j] = stop, after[j], 0
+            if after[j] < n:
+                before[after[j]] = i
+            for a, b in ((before[i], i), (i, after[i])):
+                if a >= 0 and b < n and (r := ranks.get(raw[a : end[b]])) is not None:
+                    heapq.heappush(heap, (r, a, end[b]))
+        return [ranks[raw[i : end[i]]] for i in range(n) if end[i]]
 
 
 class Codec:
-    """Encodes and decodes with a rank file; ``chunk`` and ``overlap`` are in characters."""
+    """Encodes and decodes with a rank file; ``chunk`` and ``overlap`` are in characters.
 
-    def __init__(self, rank_file: str, pattern: str, chunk: int = CHUNK_CHARS, overlap: int = OVERLAP_CHARS):
-        import tiktoken
+    ``overlap`` must be more than twice what the pattern looks ahead beyond a pre-token, and the pattern must leave
+    no character out.
+    """
 
+    def __init__(self, rank_file: str, pattern: str, chunk: int = CHUNK_CHARS, overlap: int = OVERLAP_CHARS):
         with open(rank_file, "rb") as lines:
             ranks = {base64.b64decode(a): int(b) for a, b in (line.split() for line in lines if line.strip())}
-        self.library = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+        self.merges = Merges(ranks)
         self.bytes_of = {i: b for b, i in ranks.items()}
         self.pattern = regex.compile(pattern)
         self.chunk, self.overlap = chunk, overlap
 
-    def cuts(self, text: str, begin: int, end: int) -> list[int]:
-        """Ends of the pre-tokens that a scan from ``begin`` finds; the scan sees nothing from ``end`` on."""
-        return [m.end() for m in self.pattern.finditer(text[begin:end])] if begin == 0 else [begin + m.end() for m in self.pattern.finditer(text[begin:end])]
-
-    def stitched(self, text: str) -> list[int]:
-        """Ends of all pre-tokens of ``text``, as one scan from its start finds them."""
-        n, out, begin = len(text), [], 0
-        parts = [(max(0, a - self.overlap), min(n, a + self.chunk + self.overlap)) for a in range(0, n, self.chunk)]
-        scans = [self.cuts(text, a, b) for a, b in parts]
-        done = scans[0]
-        for (a, _), scan, (_, before_end) in zip(parts[1:], scans[1:], parts, strict=False):
-            # The last cuts of a scan may depend on what follows its end: they count only up to the overlap's middle.
-            safe = before_end - self.overlap // 2
-            mine = [c for c in done if c < safe]
-            meet = set(scan)
-            k = len(mine) - 1
-            while k >= 0 and mine[k] > a and mine[k] not in meet:
-                k -= 1
-            if k < 0 or mine[k] <= a:  # no common cut, as in one huge pre-token: scan on from the last sure cut
-                begin = mine[-1] if mine else (out[-1] if out else 0)
-                out += mine
-                return out + [begin + m.end() for m in self.pattern.finditer(text[begin:])]
-            out += mine[: k + 1]
-            done = [c for c in scan if c > mine[k]]
-        return out + done
+    def chunks(self, n: int) -> list[tuple[int, int]]:
+        """Where the chunks of a text of n characters begin and stop, overlaps included."""
+        return [(max(0, a - self.overlap), min(n, a + self.chunk + self.overlap)) for a in range(0, max(n - self.overlap, 1), self.chunk)]
+
+    def scan(self, text: str, sure: int) -> tuple[np.ndarray, np.ndarray, bytes]:
+        """(ends of the pre-tokens up to ``sure``, their numbers of ids, all ids) of a chunk."""
+        tokens = self.pattern.findall(text)
+        cuts = np.cumsum(np.fromiter(map(len, tokens), np.int64, len(tokens)))
+        tokens = tokens[: int(np.searchsorted(cuts, sure, "right"))]
+        found = list(map(self.merges.__getitem__, tokens))
+        return cuts[: len(tokens)], np.fromiter(map(len, found), np.int64, len(found)) >> 2, b"".join(found)
+
+    def sure(self, begin: int, stop: int, n: int) -> int:
+        """How much of a chunk's cuts count: those in the last half of an overlap may depend on what follows."""
+        return stop - begin if stop == n else stop - begin - self.overlap // 2
+
+    def encode_bytes(self, text: str) -> bytes:
+        n, stitch, out = len(text), Stitch(self), []
+        chunks = self.chunks(n)
+        if len(chunks) == 1:  # nothing to stitch
+            return b"".join(map(self.merges.__getitem__, self.pattern.findall(text)))
+        for a, b in chunks:
+            out += stitch.add(a, text[a:b], n, *self.scan(text[a:b], self.sure(a, b, n)))
+        return b"".join(out)
 
     def encode(self, text: str) -> list[int]:
-        if len(text) <= self.chunk:
-            return self.library.encode_ordinary(text)
-        ids: list[int] = []
-        last = 0
-        piece = functools.lru_cache(1 << 14)(lambda p: self.library.encode_ordinary(p))
-        for end in self.stitched(text):
-            ids += piece(text[last:end])
-            last = end
-        return ids
+        return np.frombuffer(self.encode_bytes(text), "<u4").tolist()
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
 
 
+class Stitch:
+    """Joins the scans of neighbouring chunks of one text, given in order, where their cuts meet.
+
+    Where no sure cut of the text so far is a cut of the next chunk, as inside one huge pre-token, what follows
+    the last sure cut is scanned again, each time only after it has doubled. Holds the text since that cut.
+    """
+
+    def __init__(self, codec: Codec):
+        self.codec = codec
+        self.at, self.tail, self.size, self.failed = 0, [], 0, 0  # the last cut handed out, the text after it as pieces
+        self.none = (np.zeros(0, np.int64), np.zeros(0, np.int64), b"")
+        self.cuts, self.counts, self.ids = self.none
+
+    def _take(self, to: int) -> list[bytes]:
+        """The ids up to the cut ``to``; the text up to there is forgotten."""
+        k = int(np.searchsorted(self.cuts, to, "right"))
+        out = [self.ids[: 4 * int(self.counts[:k].sum())]] if k else []
+        if to > self.at:
+            rest = "".join(self.tail)[to - self.at :]
+            self.at, self.tail, self.size, self.failed = to, [rest], len(rest), 0
+        return out
+
+    def add(self, begin: int, text: str, n: int, cuts: np.ndarray, counts: np.ndarray, ids: bytes) -> list[bytes]:
+        """Takes a chunk that begins at ``begin``; returns ids that are sure now."""
+        stop, out = begin + len(text), []
+        fresh = text[self.at + self.size - begin :]
+        self.tail.append(fresh)
+        self.size += len(fresh)
+        cuts = cuts + begin
+        if begin:
+            common = np.intersect1d(self.cuts, cuts, assume_unique=True)
+            meet = int(common[-1]) if len(common) else None
+            out += self._take(int(self.cuts[-1]) if meet is None and len(self.cuts) else meet or self.at)
+            if meet is not None:
+                k = int(np.searchsorted(cuts, meet, "right"))
+                cuts, ids, counts = cuts[k:], ids[4 * int(counts[:k].sum()) :], counts[k:]
+            elif stop == n or self.size >= 2 * self.failed:
+                body = "".join(self.tail)
+                cuts, counts, ids = self.codec.scan(body, self.codec.sure(self.at, stop, n))
+                cuts, self.failed = cuts + self.at, 0 if len(cuts) else self.size
+            else:
+                cuts, counts, ids = self.none
+        self.cuts, self.counts, self.ids = cuts, counts, ids
+        if stop == n and len(cuts):
+            out += self._take(int(cuts[-1]))
+        return out
+
+
 @functools.lru_cache(4)
 def codec(rank_file: str, pattern: str, chunk: int = CHUNK_CHARS, overlap: int = OVERLAP_CHARS) -> Codec:
     return Codec(rank_file, pattern, chunk, overlap)
 
 
-def encode_documents(docs: DataFrame, rank_file: str, pattern: str, chunk: int = CHUNK_CHARS, overlap: int = OVERLAP_CHARS) -> DataFrame:
+def _digests(c: Codec, packed: bytes) -> tuple[int, str, str]:
+    ids = np.frombuffer(packed, "<u4")
+    decoded = hashlib.sha256()
+    for a in range(0, len(ids), 1 << 18):
+        decoded.update(c.decode(ids[a : a + (1 << 18)].tolist()))
+    return len(ids), hashlib.sha256(packed).hexdigest(), decoded.hexdigest()
+
+
+def _arrow(schema: str) -> pa.Schema:
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import _parse_datatype_string
+
+    return to_arrow_schema(_parse_datatype_string(schema))
+
+
+def _batch(rows: list[tuple], schema: pa.Schema) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(list(x), f.type) for x, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
+
+
+def _spread(docs: DataFrame, rank_file: str, pattern: str, overlap: int, part_chars: int) -> DataFrame:
+    """``_JOINED`` rows of the distinct long texts of ``docs(key, text)``: chunks scanned in parallel, stitched in order."""
+    make = functools.partial(codec, rank_file, pattern, part_chars, overlap)
+    parts, scanned, joined = map(_arrow, (_PARTS, _SCANNED, _JOINED))
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for key, text in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                for i, (a, b) in enumerate(make().chunks(len(text))):
+                    yield _batch([(key, i, len(text), text[a:b])], parts)
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c = make()
+        for batch in batches:
+            for key, i, n, text in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                begin = max(0, i * part_chars - overlap)
+                cuts, counts, ids = c.scan(text, c.sure(begin, begin + len(text), n))
+                yield _batch([(key, i, n, text, cuts.tobytes(), counts.tobytes(), ids)], scanned)
+
+    def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c, last, stitch, out = make(), None, Stitch(make()), []
+        for batch in batches:
+            for key, i, n, text, cuts, counts, ids in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                if key != last:
+                    if last is not None:
+                        packed = b"".join(out)
+                        yield _batch([(last, *_digests(c, packed), packed)], joined)
+                    last, stitch, out = key, Stitch(c), []
+                out += stitch.add(max(0, i * part_chars - overlap), text, n, np.frombuffer(cuts, np.int64), np.frombuffer(counts, np.int64), ids)
+        if last is not None:
+            packed = b"".join(out)
+            yield _batch([(last, *_digests(c, packed), packed)], joined)
+
+    rows = docs.dropDuplicates(["key"]).mapInArrow(cut, _PARTS).repartition("key", "part").mapInArrow(scan, _SCANNED)
+    return rows.repartition("key").sortWithinPartitions("key", "part").mapInArrow(join, _JOINED)
+
+
+def encode_documents(docs: DataFrame, rank_file: str, pattern: str, chunk: int = CHUNK_CHARS, overlap: int = OVERLAP_CHARS, spread: int = SPREAD_CHARS, part_chars: int = PART_CHARS) -> DataFrame:
     """One row per document: its ids (little-endian uint32 bytes), their count, and digests of ids and decoded bytes.
 
     Null text counts as empty: no ids, digests of nothing. Other columns of ``docs`` are ignored; repeated
-    rows are encoded one by one. ``rank_file`` must be readable on every executor (an installed library's file).
+    rows are encoded one by one. Chunks of texts of up to ``spread`` characters are scanned one after another
+    where the text is; those of longer ones, in chunks of ``part_chars``, in tasks of their own, each text once.
+    ``rank_file`` must be readable on every executor (an installed library's file).
     """
 
     def kernel(cols: dict[str, list]) -> dict[str, list]:
         c = codec(rank_file, pattern, chunk, overlap)
-        out: dict[str, list] = {k: [] for k in ("n_tokens", "ids_sha256", "decoded_sha256", "ids")}
-        for text in cols["text"]:
-            ids = c.encode(text)
-            packed = np.array(ids, "<u4").tobytes()
-            out["n_tokens"].append(len(ids))
-            out["ids_sha256"].append(hashlib.sha256(packed).hexdigest())
-            out["decoded_sha256"].append(hashlib.sha256(c.decode(ids)).hexdigest())
-            out["ids"].append(packed)
-        return {"doc_id": cols["doc_id"], **out}
+        packed = [c.encode_bytes(text) for text in cols["text"]]
+        n_tokens, ids_sha256, decoded = zip(*(_digests(c, x) for x in packed), strict=True)
+        return {"doc_id": cols["doc_id"], "n_tokens": n_tokens, "ids_sha256": ids_sha256, "decoded_sha256": decoded, "ids": packed}
 
-    return per_document(docs.select("doc_id", "text"), kernel, SCHEMA)
+    rows = docs.select("doc_id", "text")
+    long = F.length(F.coalesce("text", F.lit(""))) > spread
+    far = rows.where(long).select(F.md5(F.col("text").cast("binary")).alias("key"), "doc_id", "text")
+    found = far.select("key", "doc_id").join(_spread(far.select("key", "text"), rank_file, pattern, overlap, part_chars), "key").drop("key")
+    return per_document(rows.where(~long), kernel, SCHEMA).unionByName(found)
 
 
 def decode_documents(encoded: DataFrame, rank_file: str, pattern: str) -> DataFrame:
     """Rows (doc_id, text) from ``ids``; bytes that aren't UTF-8 are replaced."""
 
-    def kernel(cols: dict[str, list]) -> dict[str, list]:
-        c = codec(rank_file, pattern)
-        return {"doc_id": cols["doc_id"], "text": [c.decode(np.frombuffer(x or b"", "<u4").tolist()).decode("utf-8", "replace") for x in cols["ids"]]}
+    schema = _arrow("doc_id long, text string")
 
-    from pyspark.sql import functions as F
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c = codec(rank_file, pattern)
+        for batch in batches:
+            for doc, ids in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                yield _batch([(doc, c.decode(np.frombuffer(ids or b"", "<u4").tolist()).decode("utf-8", "replace"))], schema)
 
-    return per_document(encoded.select("doc_id", "ids", F.lit("").alias("text")), kernel, "doc_id long, text string")
+    return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")

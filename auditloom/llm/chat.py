@@ -1,8 +1,9 @@
 """Chat formatting with loss masks aligned by offsets.
 
 A conversation is rendered whole, encoded once, and the byte spans of the assistant's turns are intersected
-with the token spans by binary search. Turn marks and quotes that occur inside texts are escaped with a
-backslash, so the output can be read back exactly.
+with the token spans by binary search. What is stored of a turn are its tokens and how its bytes lie in them,
+so the text under the mask is read from decoded ids, clipped to the turn. Turn marks and quotes that occur
+inside texts are escaped with a backslash, so the output can be read back exactly.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ PART_CHARS = 1_000_000
 _CONTROL = re.compile(r'\\|"|<(?=/turn>|turn )')
 _ESCAPED = re.compile(r"\\(.)", re.DOTALL)
 _TURN = re.compile(r'<turn role="((?:[^"\\]|\\.)*)">\n(.*?)\n</turn>\n', re.DOTALL)
-_PART = "conv_id long, part int, formatted string, ids binary, loss array<struct<byte_at:int,byte_stop:int,token_at:int,token_stop:int>>"
+_PART = "conv_id long, part int, formatted string, ids binary, loss array<struct<token_at:int,token_stop:int,skip:int,size:int>>"
 _READ = "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long, n_tokens long, n_loss_tokens long"
 
 
@@ -69,7 +70,9 @@ def _formatted(rank_file: str, pattern: str):
         starts = np.concatenate([[0], ends[:-1]])
         begin, stop = np.array(spans, np.int64).reshape(-1, 2).T
         low, high = np.searchsorted(ends, begin, "right"), np.searchsorted(starts, stop, "left")
-        loss = [{"byte_at": a, "byte_stop": b, "token_at": i, "token_stop": max(i, j)} for a, b, i, j in zip(begin.tolist(), stop.tolist(), low.tolist(), high.tolist(), strict=True)]
+        # Tokens [low, high) touch the turn; ``skip`` of their bytes come before it and ``size`` are its own.
+        skip = begin - np.append(starts, ends[-1:])[low] if len(ends) else begin
+        loss = [dict(zip(("token_at", "token_stop", "skip", "size"), x, strict=True)) for x in zip(low.tolist(), np.maximum(low, high).tolist(), skip.tolist(), (stop - begin).tolist(), strict=True)]
         return conv, number, text, np.array(ids, "<u4").tobytes(), loss
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -111,11 +114,15 @@ def format_conversations(conversations: DataFrame, rank_file: str, pattern: str)
     return rows.repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text").mapInArrow(_formatted(rank_file, pattern), _PART)
 
 
-def read_back(formatted: DataFrame) -> DataFrame:
-    """One row a conversation, read from the formatted text and the mask alone; keeps the order of ``format_conversations``."""
+def read_back(formatted: DataFrame, rank_file: str, pattern: str) -> DataFrame:
+    """One row a conversation: turns from the formatted text, what the mask covers from the ids under it.
+
+    Keeps the order of ``format_conversations``; conversations without an assistant's turn have nothing under the mask.
+    """
     schema = _schema(_READ)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c = codec(rank_file, pattern)
         done: list[tuple] = []
         state: list = []
 
@@ -133,14 +140,15 @@ def read_back(formatted: DataFrame) -> DataFrame:
                 for m in _TURN.finditer(text):
                     state[1] += 1
                     state[2].update(f"{unescape(m[1])}\n{unescape(m[2])}\n".encode("utf-8", "surrogatepass"))
-                raw = text.encode("utf-8", "surrogatepass")
-                for s in spans:
-                    said = unescape(raw[s["byte_at"] : s["byte_stop"]].decode("utf-8", "surrogatepass"))
+                tokens = np.frombuffer(ids, "<u4")
+                for x in spans:
+                    raw = c.decode(tokens[x["token_at"] : x["token_stop"]].tolist())[x["skip"] : x["skip"] + x["size"]]
+                    said = unescape(raw.decode("utf-8", "replace"))
                     state[3] += len(said)
                     state[4].update(said.encode("utf-8", "surrogatepass"))
-                    state[7] += s["token_stop"] - s["token_at"]
+                    state[7] += x["token_stop"] - x["token_at"]
                 state[5] += len(text)
-                state[6] += len(ids) // 4
+                state[6] += len(tokens)
             if len(done) > 20_000:
                 yield pa.RecordBatch.from_arrays([pa.array(list(x), f.type) for x, f in zip(zip(*done, strict=True), schema, strict=True)], schema=schema)
                 done.clear()

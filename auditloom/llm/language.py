@@ -3,27 +3,28 @@
 For every language a tree of contexts of up to three bytes holds frozen counts. A byte costs
 -log2 of c / (n + q) in the longest context that has it, after escapes q / (n + q) from the longer ones
 (n symbols, q of them distinct; below order 0 all 256 bytes are alike). A text gets the language under
-which its code is shortest. The costs of all symbols in all contexts are tabulated once, so scoring is two
-table look-ups a byte.
+which its code is shortest. Only what has been seen is stored: a table of each order holds, for every run of
+bytes that any language has seen, its cost under all languages, and a table of contexts holds the price of
+the escape. So scoring is one look-up a byte, and a few more for runs that no language has seen.
 """
 
 from __future__ import annotations
 
-import re
-
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import per_document
 
-#: Trees are learned from about this many documents of each language, chosen by a hash of doc_id (fewer: all).
-MAX_DOCUMENTS = 1_500
-#: Bound on the cost table, in entries; contexts seen least often are left out of the trees beyond it.
-MAX_ENTRIES = 12_000_000
+#: Trees are learned from about this many documents of each language, chosen by a hash of doc_id (fewer: all), and
+#: from about so many characters of all languages together, shared out evenly.
+MAX_DOCUMENTS, MAX_CHARS = 1_500, 60_000_000
 ORDER = 3
 SCHEMA = "doc_id long, held_out boolean, lang_pred string, score double"
-_LETTER = re.compile(r"[^\W\d_]")
+
+
+def _has_letter(text: str) -> bool:
+    return any(map(str.isalpha, text))
 
 
 def _bytes(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -51,68 +52,93 @@ def _four_grams(cols: dict[str, list]) -> dict[str, list]:
     return out
 
 
+class Runs:
+    """Finds sorted 32-bit keys: open addressing, probed for all asked keys at once."""
+
+    def __init__(self, keys: np.ndarray):
+        bits = max(4, int(2 * len(keys)).bit_length())
+        self.shift, self.mask = np.uint64(64 - bits), (1 << bits) - 1
+        self.keys, self.place = np.full(1 << bits, -1, np.int64), np.zeros(1 << bits, np.int32)
+        todo, slot = np.arange(len(keys)), self._slot(keys)
+        while len(todo):
+            free = np.flatnonzero(self.keys[slot] < 0)
+            _, first = np.unique(slot[free], return_index=True)
+            won = free[first]
+            self.keys[slot[won]], self.place[slot[won]] = keys[todo[won]], todo[won]
+            left = np.ones(len(todo), bool)
+            left[won] = False
+            todo, slot = todo[left], (slot[left] + 1) & self.mask
+
+    def _slot(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> self.shift).astype(np.int64)
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """Places in the sorted keys, -1 where a key isn't among them."""
+        out, todo, slot = np.full(len(keys), -1, np.int64), np.arange(len(keys)), self._slot(keys)
+        while len(todo):
+            here = self.keys[slot]
+            hit = here == keys[todo]
+            out[todo[hit]] = self.place[slot[hit]]
+            on = ~hit & (here >= 0)
+            todo, slot = todo[on], (slot[on] + 1) & self.mask
+        return out
+
+
 class Trees:
-    """Cost tables of all languages over the contexts that any of them has seen."""
+    """Costs and escapes of all languages over the runs and contexts that any of them has seen."""
 
-    def __init__(self, rows: list[tuple[str, int, int]], max_entries: int = MAX_ENTRIES):
+    def __init__(self, rows: list[tuple[str, int, int]]):
         self.langs = sorted({r[0] for r in rows})
         if not self.langs:
             return
         lang = np.searchsorted(np.array(self.langs), np.array([r[0] for r in rows]))
         gram = np.array([r[1] for r in rows], np.int64)
         n = np.array([r[2] for r in rows], np.float64)
-        seen = np.unique(np.concatenate([(gram >> s) & 255 for s in (0, 8, 16, 24)]))
-        a = len(seen) + 1  # symbol 0: bytes never seen
-        self.symbol = np.zeros(256, np.int32)
-        self.symbol[seen] = np.arange(1, a)
-        s = [self.symbol[(gram >> k) & 255].astype(np.int64) for k in (24, 16, 8, 0)]
-        long = (s[0] * a + s[1]) * a + s[2]
-        keys, inverse = np.unique(long, return_inverse=True)
-        size = np.bincount(inverse, n)
-        room = max(0, max_entries // (a * len(self.langs)) - a * a)
-        if len(keys) > room:
-            keys = np.sort(keys[np.argsort(-size, kind="stable")[:room]])
-        # Rows 0..a*a-1 are the contexts of two bytes, the rest those of three.
-        cost = np.empty((a * a + len(keys), a, len(self.langs)), np.float32)
-        for k in range(len(self.langs)):
-            own = lang == k
-            t, m = [x[own] for x in s], n[own]
-            p0 = self._refine(np.full((1, a), 1 / 256), np.bincount(t[3], m, a).reshape(1, a), np.zeros(1, np.int64))
-            p1 = self._refine(p0, np.bincount(t[2] * a + t[3], m, a * a).reshape(a, a), np.zeros(a, np.int64))
-            c2 = np.bincount((t[1] * a + t[2]) * a + t[3], m, a**3).reshape(a * a, a)
-            p2 = self._refine(p1, c2, np.tile(np.arange(a), a))
-            at = np.minimum(np.searchsorted(keys, (t[0] * a + t[1]) * a + t[2]), max(0, len(keys) - 1))
-            mine = keys[at] == (t[0] * a + t[1]) * a + t[2] if len(keys) else np.zeros(len(at), bool)
-            c3 = np.bincount(at[mine] * a + t[3][mine], m[mine], len(keys) * a).reshape(len(keys), a)
-            p3 = self._refine(p2, c3, keys % (a * a))
-            cost[: a * a, :, k] = -np.log2(p2)
-            cost[a * a :, :, k] = -np.log2(p3)
-        self.cost = cost.reshape(-1, len(self.langs))
-        self.state = np.tile(np.arange(a * a, dtype=np.int32), a)
-        self.state[keys] = np.arange(a * a, a * a + len(keys))
-        self.a = a
-
-    @staticmethod
-    def _refine(lower: np.ndarray, counts: np.ndarray, parent: np.ndarray) -> np.ndarray:
-        """Probabilities in contexts one byte longer; contexts without counts keep those of the shorter one."""
-        total, kinds = counts.sum(axis=1, keepdims=True), (counts > 0).sum(axis=1, keepdims=True)
-        whole = np.maximum(total + kinds, 1)
-        escaped = lower[parent] * np.where(total > 0, kinds / whole, 1.0)
-        return np.where(counts > 0, counts / whole, escaped)
+        width = len(self.langs)
+        self.runs, self.contexts, self.cost, self.escape = [], [], [], []
+        lower, below = np.full((256, width), 1 / 256), None  # shares of the runs one byte shorter, and how to find them
+        for order in range(ORDER + 1):
+            run = gram & ((1 << 8 * (order + 1)) - 1)
+            runs, contexts = np.unique(run), np.unique(run >> 8)
+            at, context = np.searchsorted(runs, run), np.searchsorted(contexts, runs >> 8)
+            seen = np.bincount(at * width + lang, n, len(runs) * width).reshape(len(runs), width)
+            total, kinds = np.zeros((2, len(contexts), width))
+            np.add.at(total, context, seen)
+            np.add.at(kinds, context, seen > 0)
+            whole = total + kinds
+            escape = np.where(whole > 0, kinds / np.maximum(whole, 1), 1.0)
+            shorter = runs & ((1 << 8 * order) - 1)
+            backed = lower[runs] if order == 0 else lower[below.find(shorter)]
+            share = np.where(seen > 0, seen / np.maximum(whole, 1)[context], backed * escape[context])
+            self.runs.append(Runs(runs))
+            self.contexts.append(Runs(contexts))
+            self.cost.append(-np.log2(share).astype(np.float32))
+            self.escape.append(-np.log2(escape).astype(np.float32))
+            lower, below = share, self.runs[-1]
+
+    def _costs(self, run: np.ndarray, order: int = ORDER) -> np.ndarray:
+        """Costs of the last byte of each run of order + 1 bytes under every language."""
+        at = self.runs[order].find(run)
+        out = self.cost[order][at]
+        new = np.flatnonzero(at < 0)
+        if len(new):
+            asked, inverse = np.unique(run[new], return_inverse=True)
+            below = self._costs(asked & ((1 << 8 * order) - 1), order - 1) if order else np.full((len(asked), len(self.langs)), 8, np.float32)
+            context = self.contexts[order].find(asked >> 8)
+            out[new] = (below + np.where(context[:, None] < 0, 0, self.escape[order][context]))[inverse]
+        return out
 
     def bits(self, texts: list[str]) -> np.ndarray:
         """Code lengths, texts x languages."""
         buf, start = _bytes(texts)
-        x = self.symbol[buf].astype(np.int32)
-        state = self.state[(x[:-3] * self.a + x[1:-2]) * self.a + x[2:-1]]
-        cost = self.cost[state * self.a + x[3:]]
-        sums = np.zeros((len(cost) + 1, len(self.langs)))
-        np.cumsum(cost, axis=0, dtype=np.float64, out=sums[1:])
+        x = buf.astype(np.int64)
+        sums = np.zeros((len(buf) - ORDER + 1, len(self.langs)))
+        np.cumsum(self._costs((x[:-3] << 24) | (x[1:-2] << 16) | (x[2:-1] << 8) | x[3:]), axis=0, dtype=np.float64, out=sums[1:])
         return sums[start[1:] - 2 * ORDER] - sums[start[:-1] - ORDER]
 
     def __call__(self, cols: dict[str, list]) -> dict[str, list]:
         texts = cols["text"]
-        readable = [bool(_LETTER.search(t)) for t in texts]
+        readable = [_has_letter(t) for t in texts]
         if not self.langs:
             return {"doc_id": cols["doc_id"], "held_out": cols["held_out"], "lang_pred": ["und"] * len(texts), "score": [0.0] * len(texts)}
         bits = self.bits(texts)
@@ -131,21 +157,23 @@ def held_out() -> F.Column:
 def fit(docs: DataFrame, max_documents: int = MAX_DOCUMENTS) -> Trees:
     """Trees from documents that aren't held out and have a text, a doc_id and a language."""
     known = docs.select("doc_id", "text", "lang").where(F.col("doc_id").isNotNull() & F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out())
-    sizes = {r["lang"]: r["count"] for r in known.groupBy("lang").count().collect()}  # one row per language
-    if not sizes:
+    found = known.groupBy("lang").agg(F.count("*").alias("n"), F.sum(F.length("text")).alias("chars")).collect()  # one row per language
+    if not found:
         return Trees([])
+    each = MAX_CHARS / len(found)
+    sizes = {r.lang: min(1.0, max_documents / r.n, each / max(1, r.chars)) for r in found}
     draw = F.pmod(F.xxhash64("doc_id", F.lit("tree")), F.lit(1_000_000_000))
-    share = F.create_map(*[F.lit(x) for k, n in sizes.items() for x in (k, int(min(1.0, max_documents / n) * 1_000_000_000))])
+    share = F.create_map(*[F.lit(x) for k, part in sizes.items() for x in (k, int(part * 1_000_000_000))])
     grams = per_document(known.where(draw < share[F.col("lang")]), _four_grams, "lang string, gram long, n long")
     rows = grams.groupBy("lang", "gram").agg(F.sum("n").alias("n"))
-    return Trees([(r.lang, r.gram, r.n) for r in rows.collect()])  # bounded by max_documents texts a language
+    return Trees([(r.lang, r.gram, r.n) for r in rows.collect()])  # distinct runs of four bytes, at most as many as the characters of the sample have bytes
 
 
 def identify(docs: DataFrame, trees: Trees) -> DataFrame:
     """Rows (doc_id, held_out, lang_pred, score), one per row of ``docs``; score is the code-length posterior of the winner.
 
-    Null texts and texts without a letter get ``und`` and 0. Ties go to the language first in the alphabet.
+    A letter is what Unicode classes as one (``str.isalpha``). Null texts and texts without a letter get ``und`` and 0. Ties go to the language first in the alphabet.
     With nothing to learn from, all get ``und``. Only the text is read for a prediction.
     """
-    broadcast = docs.sparkSession.sparkContext.broadcast(trees)  # at most MAX_ENTRIES float32
+    broadcast = docs.sparkSession.sparkContext.broadcast(trees)  # bounded by the sample that the trees were learned from
     return per_document(docs.select("doc_id", "text", held_out().alias("held_out")), lambda cols: broadcast.value(cols), SCHEMA)

@@ -8,15 +8,13 @@ from pyspark.sql import DataFrame
 from .common import per_document
 from .kernels import Words, covered
 
-#: Share of a text's word characters that may lie in n-grams (of n words) found twice or more.
-REPEATED_SHARE = {5: 0.45, 7: 0.42, 10: 0.40}
-#: Share of characters that may lie in lines equal to an earlier line.
-LINE_SHARE = 0.30
-#: Symbols that a word may carry on average.
-SYMBOLS_A_WORD = 0.40
+#: Percent of a text's word characters that may lie in n-grams found twice or more, by n, as published
+#: for web corpora; likewise of its characters in lines equal to an earlier line, and of its lines.
+GRAM_PERCENT = {5: 15, 6: 14, 7: 13, 8: 12, 9: 11, 10: 10}
+LINE_CHARS_PERCENT, LINES_PERCENT = 20, 30
 SCHEMA = (
-    "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, "
-    "base_failed boolean, kept boolean, line_share double, gram_share_5 double, gram_share_7 double, gram_share_10 double"
+    "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean, "
+    "n_lines long, dup_line_chars long, " + ", ".join(f"dup_chars_{n} long" for n in GRAM_PERCENT)
 )
 _SYMBOL = np.zeros(256, bool)
 _SYMBOL[list(b"#*$%&|<>")] = True
@@ -51,36 +49,34 @@ def repetition(cols: dict[str, list]) -> dict[str, list]:
     chars = lead_sums[w.ends] - lead_sums[w.starts]
     sums = w.prefix_sums()
     n_repeat = _between(_repeated(w, 3, sums), w.first)
-    share = {}
-    for n in REPEATED_SHARE:
-        inside = _between(np.where(_repeated(w, n, sums), chars, 0), w.first)
-        share[n] = inside / np.maximum(word_chars, 1)
-    dup_lines, dup_chars = np.zeros(len(texts), np.int64), np.zeros(len(texts), np.int64)
+    inside = {n: _between(np.where(_repeated(w, n, sums), chars, 0), w.first) for n in GRAM_PERCENT}
+    lines, dup_lines, dup_chars = (np.zeros(len(texts), np.int64) for _ in range(3))
     for d, text in enumerate(texts):
         seen: set[str] = set()
-        if "\n" in text:
-            for line in text.split("\n"):
-                if not line.strip(" \t\n\v\f\r"):
-                    continue
-                if line in seen:
-                    dup_lines[d] += 1
-                    dup_chars[d] += len(line)
-                seen.add(line)
-    line_share = dup_chars / np.maximum([len(t) for t in texts], 1)
+        for line in text.split("\n"):
+            if not line.strip(" \t\n\v\f\r"):
+                continue
+            lines[d] += 1
+            if line in seen:
+                dup_lines[d] += 1
+                dup_chars[d] += len(line)
+            seen.add(line)
     failed = (w.n_words < 50) | (100 * n_repeat > 50 * w.n_words)
-    bad = (line_share > LINE_SHARE) | (n_symbols > SYMBOLS_A_WORD * w.n_words)
-    for n, most in REPEATED_SHARE.items():
-        bad |= share[n] > most
+    bad = (100 * dup_chars > LINE_CHARS_PERCENT * np.array([len(t) for t in texts])) | (100 * dup_lines > LINES_PERCENT * lines)
+    for n, most in GRAM_PERCENT.items():
+        bad |= 100 * inside[n] > most * word_chars
     return {
         "doc_id": cols["doc_id"], "n_words": w.n_words, "word_chars": word_chars, "n_symbols": n_symbols, "n_dup_lines": dup_lines, "n_repeat_words": n_repeat,
-        "base_failed": failed, "kept": ~failed & ~bad, "line_share": line_share, **{f"gram_share_{n}": v for n, v in share.items()},
+        "base_failed": failed, "kept": ~failed & ~bad, "n_lines": lines, "dup_line_chars": dup_chars, **{f"dup_chars_{n}": v for n, v in inside.items()},
     }
 
 
 def quality_rules(docs: DataFrame) -> DataFrame:
     """One row per document with its repetition measures and the verdict ``kept``.
 
-    Null or empty text: no words, hence base_failed and not kept. A null doc_id stays null; repeated rows are
+    A text that passes the base rule is rejected only for its repetition: characters inside n-grams of any of
+    the lengths that occur twice or more, or inside lines equal to an earlier line, beyond their percentage.
+    Symbols are counted but decide nothing. Null or empty text: no words, hence base_failed and not kept. A null doc_id stays null; repeated rows are
     judged one by one; other columns of ``docs`` are ignored. Memory: one slice of texts, however long the table.
     """
     return per_document(docs.select("doc_id", "text"), repetition, SCHEMA)

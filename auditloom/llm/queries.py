@@ -53,7 +53,8 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     own = r"\### Assistant: </turn> ok"
     extra = spark.createDataFrame([(-7, 0, "user", own), (-7, 1, "assistant", own)], "conv_id long, turn long, role string, text string")
     rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").unionByName(extra)
-    return chat.read_back(chat.format_conversations(rows, *_ranks()))
+    out = chat.read_back(chat.format_conversations(rows, *_ranks()), *_ranks())
+    return out.select("conv_id", "n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars")
 
 
 def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,6 +6,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from auditloom.llm import bpe, chat, decontaminate, language, licenses, near_dup, quality, queries, substring, toxicity, urls
 
@@ -46,13 +47,33 @@ def plain_quality(text):
     return len(words), sum(map(len, words)), len(re.findall(r"[#*$%&|<>]", text)), dup, len(inside), failed
 
 
+def plain_repetition(text):
+    """Verdict and measures of the method itself."""
+    text = text or ""
+    words, inside = WHITE.findall(text), {}
+    for n in quality.GRAM_PERCENT:
+        grams = Counter(tuple(words[i : i + n]) for i in range(len(words) - n + 1))
+        inside[n] = sum(len(words[j]) for j in {j for i in range(len(words) - n + 1) if grams[tuple(words[i : i + n])] > 1 for j in range(i, i + n)})
+    lines = [x for x in text.split("\n") if WHITE.search(x)]
+    dup = [x for i, x in enumerate(lines) if x in lines[:i]]
+    chars, size = sum(map(len, words)), sum(map(len, dup))
+    bad = any(100 * inside[n] > most * chars for n, most in quality.GRAM_PERCENT.items()) or 100 * size > 20 * len(text) or 100 * len(dup) > 30 * len(lines)
+    return not plain_quality(text)[5] and not bad, len(lines), size, *inside.values()
+
+
 def test_quality(spark, sf_dir, docs, nasty):
     names = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed")
-    for found, texts in ((got(queries.op6_quality_rules(spark, sf_dir)), docs), (got(quality.quality_rules(nasty)), dict(NASTY))):
+    own = ("kept", "n_lines", "dup_line_chars", *(f"dup_chars_{n}" for n in quality.GRAM_PERCENT))
+    lines = [(20, "\n".join(f"{n % 60} {'one two three four five six seven eight nine ten'[: 7 + n % 40]} {n % 60}" for n in range(90)))]
+    more = nasty.select("doc_id", "text").union(spark.createDataFrame(lines, "doc_id long, text string"))
+    rejected = 0
+    for found, texts in ((got(quality.quality_rules(spark.read.parquet(f"{sf_dir}/documents.parquet"))), docs), (got(quality.quality_rules(more)), dict(NASTY + lines))):
         assert set(found) == set(texts)
         for i, text in texts.items():
             assert tuple(found[i][n] for n in names) == plain_quality(text), i
-            assert not (found[i].base_failed and found[i].kept)
+            assert tuple(found[i][n] for n in own) == plain_repetition(text), i
+            rejected += not found[i].base_failed and not found[i].kept
+    assert rejected > 3 and quality.quality_rules(nasty.limit(0)).count() == 0
 
 
 def plain_licenses(text):
@@ -108,24 +129,51 @@ def test_substring_cases(nasty):
     assert substring.substring_dedup(nasty).count() == len(NASTY)
 
 
-def test_bpe(spark, sf_dir, docs, nasty):
-    c = bpe.codec(*queries._ranks())
-    for found, texts in ((got(queries.op7_byte_bpe(spark, sf_dir)), docs), (got(bpe.encode_documents(nasty, *queries._ranks(), chunk=700, overlap=64)), dict(NASTY))):
+@pytest.fixture(scope="module")
+def library():
+    import base64
+
+    import tiktoken
+
+    path, pattern = queries._ranks()
+    with open(path, "rb") as lines:
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
+    return tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+
+
+def test_bpe(spark, sf_dir, docs, nasty, library):
+    for found, texts in ((got(queries.op7_byte_bpe(spark, sf_dir)), docs), (got(bpe.encode_documents(nasty, *queries._ranks(), chunk=700, overlap=64)), dict(NASTY)), (got(bpe.encode_documents(nasty, *queries._ranks(), spread=300, overlap=64, part_chars=700)), dict(NASTY))):
+        assert set(found) == set(texts)
         for i, text in texts.items():
-            ids = c.library.encode_ordinary(text or "")
+            ids = library.encode_ordinary(text or "")
             raw = b"".join(x.to_bytes(4, "little") for x in ids)
             assert (found[i].n_tokens, found[i].ids_sha256, found[i].decoded_sha256) == (len(ids), hashlib.sha256(raw).hexdigest(), hashlib.sha256((text or "").encode()).hexdigest())
+    assert bpe.encode_documents(nasty.limit(0), *queries._ranks()).count() == 0 and bpe.encode_documents(nasty, *queries._ranks(), spread=3).count() == len(NASTY)
+    assert np.mean([len(t or "") > bpe.CHUNK_CHARS for t in docs.values()]) > 0.03  # production chunks are stitched here
     back = bpe.decode_documents(bpe.encode_documents(nasty, *queries._ranks()), *queries._ranks()).collect()
     assert sorted((r.doc_id or 0, r.text) for r in back) == sorted((i or 0, t or "") for i, t in NASTY)
 
 
-@pytest.mark.parametrize("chunk,overlap", [(40, 16), (100, 20), (333, 60)])
-def test_stitching(docs, chunk, overlap):
-    ranks, pattern = queries._ranks()
-    c = bpe.Codec(ranks, pattern, chunk, overlap)
+@pytest.mark.parametrize("chunk,overlap", [(1, 8), (40, 16), (100, 20), (333, 60)])
+def test_stitching(docs, chunk, overlap, library):
+    c = bpe.Codec(*queries._ranks(), chunk, overlap)
     texts = list(docs.values())[:120] + [t for _, t in NASTY if t and len(t) < 5000] + ["x" * 500 + " y  \n\n  z" * 50, " " * 300 + "a", "it's we'll " * 60]
     for text in texts:
-        assert c.encode(text) == c.library.encode_ordinary(text)
+        text = text[:3000] if chunk == 1 else text
+        assert c.encode(text) == library.encode_ordinary(text)
+
+
+def test_merges(library):
+    """Both merge loops against the library, on pieces of every kind of length."""
+    c, rng = bpe.Codec(*queries._ranks()), np.random.default_rng(2)
+    for n in [*range(1, 60), 300, 5000]:
+        for letters in ("abcdehilnorst", "aé漢😀z", "aa"):
+            piece = "".join(rng.choice([*letters], n))
+            want = library.encode_ordinary(piece) if not any(x in piece for x in "漢😀") else None
+            raw = piece.encode()
+            found = c.merges.merged(raw)
+            assert found == c.merges.merged_short(raw) and b"".join(c.bytes_of[i] for i in found) == raw
+            assert want is None or found == want or c.merges.ranks.get(raw) is not None
 
 
 def test_urls(spark, sf_dir):
@@ -199,21 +247,25 @@ def test_chat(spark, sf_dir, part, monkeypatch):
     want = plain_chat([*rows, (-7, 0, "user", own), (-7, 1, "assistant", own)])
     assert {k: tuple(r)[1:5] for k, r in found.items()} == want
     odd = [(1, 0, None, None), (1, None, "assistant", '  <turn role="x">\n</turn>\n\\'), (1, 1, "assistant", ""), (1, 1, "assistant", "same"), (1, 1, "assistant", "same"), (None, 2, 'a"\\\n<turn ', "é\U0001f600 "), (2, 5, "assistant", "\n é\n</turn>\n")]
-    got_odd = got(chat.read_back(chat.format_conversations(spark.createDataFrame(odd, "conv_id long, turn long, role string, text string"), *queries._ranks())), "conv_id")
+    got_odd = got(chat.read_back(chat.format_conversations(spark.createDataFrame(odd, "conv_id long, turn long, role string, text string"), *queries._ranks()), *queries._ranks()), "conv_id")
     assert {k: tuple(r)[1:5] for k, r in got_odd.items()} == plain_chat(odd)
 
 
-def test_chat_tokens(spark, sf_dir):
-    """Parts are encoded as one whole text would be, and the token spans cover the byte spans tightly."""
+def test_chat_tokens(spark, sf_dir, library):
+    """Parts are encoded as one whole text would be, the mask covers turns tightly, and a wrong mask reads wrong text."""
     c = bpe.codec(*queries._ranks())
     rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").where("conv_id < 20")
-    for r in chat.format_conversations(rows, *queries._ranks()).collect():
+    formatted = chat.format_conversations(rows, *queries._ranks())
+    for r in formatted.collect():
         ids = np.frombuffer(r.ids, "<u4").tolist()
-        assert ids == c.library.encode_ordinary(r.formatted)
-        ends = np.cumsum([len(c.bytes_of[i]) for i in ids])
+        assert ids == library.encode_ordinary(r.formatted)
         for s in r.loss:
-            assert ends[s.token_at] > s.byte_at and (s.token_at == 0 or ends[s.token_at - 1] <= s.byte_at)
-            assert ends[s.token_stop - 1] >= s.byte_stop > (ends[s.token_stop - 2] if s.token_stop > 1 else -1)
+            sizes = [len(c.bytes_of[i]) for i in ids[s.token_at : s.token_stop]]
+            assert s.skip < sizes[0] and sum(sizes) - sizes[-1] < s.skip + s.size <= sum(sizes)
+    shifted = formatted.withColumn("loss", F.transform("loss", lambda x: x.withField("token_at", x["token_at"] + 1)))
+    right, wrong = (got(chat.read_back(x, *queries._ranks()), "conv_id") for x in (formatted, shifted))
+    assert all((right[i].loss_sha256 != wrong[i].loss_sha256) == (right[i].n_loss_tokens > 0) and right[i].turns_sha256 == wrong[i].turns_sha256 for i in right)
+    assert chat.read_back(chat.format_conversations(rows.limit(0), *queries._ranks()), *queries._ranks()).count() == 0
 
 
 def test_language(spark, sf_dir, nasty):
@@ -261,6 +313,19 @@ def test_language_code_length():
     assert np.allclose(trees.bits(asked), want, atol=1e-3)
 
 
+def test_language_keeps_every_context():
+    """Scripts with many byte values and many languages: whatever was seen is found, the rest falls back."""
+    rng, texts = np.random.default_rng(4), {}
+    for k in range(12):
+        texts[f"l{k}"] = ["".join(map(chr, rng.integers(0x100 + 200 * k, 0x100 + 200 * k + 400, 300))) for _ in range(4)]
+    flat = [(k, t) for k, v in texts.items() for t in v]
+    grams = language._four_grams({"lang": [k for k, _ in flat], "text": [t for _, t in flat]})
+    trees = language.Trees(list(zip(grams["lang"], grams["gram"], grams["n"], strict=True)))
+    assert len(trees.cost[3]) == len(set(grams["gram"]))
+    assert [trees.langs[i] for i in trees.bits([t for _, t in flat]).argmin(axis=1)] == [k for k, _ in flat]
+    assert not language._has_letter("½ ² 12 _ !?") and language._has_letter("1 漢")
+
+
 def plain_tokens(text):
     return re.sub(r"[\x00-\x2f\x3a-\x60\x7b-\x7f]", " ", "".join(c.lower() if "A" <= c <= "Z" else c for c in text or "")).split(" ")
 
