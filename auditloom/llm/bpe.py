@@ -31,8 +31,6 @@ CHUNK_CHARS, OVERLAP_CHARS = 4_096, 128
 SPREAD_CHARS, PART_CHARS = 2_000_000, 262_144
 #: Pre-tokens whose ids a worker remembers, and the longest of them.
 REMEMBERED, REMEMBERED_CHARS = 400_000, 64
-#: Up to so many bytes, looking through all pairs for the least rank is quicker than a heap.
-SHORT_BYTES = 48
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, ids binary"
 _PARTS = "key string, part int, n_chars long, text string"
 _SCANNED = f"{_PARTS}, cuts binary, counts binary, ids binary"
@@ -52,7 +50,7 @@ class Merges(dict):
         if whole is not None:
             ids = whole.to_bytes(4, "little")
         else:
-            found = self.merged_short(raw) if len(raw) <= SHORT_BYTES else self.merged(raw)
+            found = self.merged(raw)
             ids = struct.pack(f"<{len(found)}I", *found)
         if len(token) <= REMEMBERED_CHARS:
             if len(self) >= REMEMBERED:
@@ -60,21 +58,73 @@ class Merges(dict):
             self[token] = ids
         return ids
 
-    def merged_short(self, raw: bytes) -> list[int]:
-        get, none = self.ranks.get, 1 << 32
-        places = list(range(len(raw) + 1))
-        pairs = [get(raw[i : i + 2], none) for i in range(len(raw) - 1)]
-        while pairs:
-            least = min(pairs)
-            if least == none:
-                break
-            i = pairs.index(least)
-            del places[i + 1], pairs[i]
-            if i < len(pairs):
-                pairs[i] = get(raw[places[i] : places[i + 2]], none)
-            if i:
-                pairs[i - 1] = get(raw[places[i - 1] : places[i + 1]], none)
-        return [self.ranks[raw[a:b]] for a, b in zip(places[:-1], places[1:], strict=True)]
+    @functools.cached_property
+    def _pairs(self) -> tuple[np.ndarray, np.ndarray]:
+        """Sorted pairs of ids (left * 2**32 + right) that make a token, and its id."""
+        get = self.ranks.get
+        made = [((x << 32) | y, r) for raw, r in self.ranks.items() for i in range(1, len(raw)) if (x := get(raw[:i])) is not None and (y := get(raw[i:])) is not None]
+        keys, ids = np.array(made, np.int64).reshape(-1, 2).T
+        order = np.argsort(keys)
+        return keys[order], ids[order]
+
+    def learn(self, tokens: list[str]) -> None:
+        """Merges all short pre-tokens not yet known together: one merge of each in a step."""
+        new = [t for t in set(tokens) if t not in self and len(t) <= REMEMBERED_CHARS]
+        raws = [t.encode("utf-8", "replace") for t in new]
+        if len(self) + len(new) > REMEMBERED:
+            self.clear()
+        todo = []
+        for t, raw in zip(new, raws, strict=True):
+            if (whole := self.ranks.get(raw)) is not None:
+                self[t] = whole.to_bytes(4, "little")
+            else:
+                todo.append((t, raw))
+        for a in range(0, len(todo), 1 << 16):
+            part = todo[a : a + (1 << 16)]
+            self.update(zip((t for t, _ in part), self.merged_together([raw for _, raw in part]), strict=True))
+
+    def merged_together(self, raws: list[bytes]) -> list[bytes]:
+        keys, made = self._pairs
+        none = np.int64(1 << 40)
+        byte_id = np.array([self.ranks[bytes([b])] for b in range(256)], np.int64)
+        ids = byte_id[np.frombuffer(b"".join(raws), np.uint8)]
+        word = np.repeat(np.arange(len(raws)), [len(r) for r in raws])
+        out_ids, out_word = [], []
+
+        def rank(at: np.ndarray) -> np.ndarray:
+            """Rank of the pair that begins at a place, of active words."""
+            after = np.minimum(at + 1, len(ids) - 1)
+            pair = (ids[at] << 32) | ids[after]
+            spot = np.minimum(np.searchsorted(keys, pair), len(keys) - 1)
+            return np.where((after > at) & (word[after] == word[at]) & (keys[spot] == pair), made[spot], none)
+
+        ranks = rank(np.arange(len(ids)))
+        while len(ids):
+            begin = np.flatnonzero(np.concatenate([[True], word[1:] != word[:-1]]))
+            least = np.minimum.reduceat(ranks, begin)
+            sizes = np.diff(np.append(begin, len(ids)))
+            done = np.repeat(least == none, sizes)
+            if done.any():
+                out_ids.append(ids[done])
+                out_word.append(word[done])
+                ids, word, ranks = ids[~done], word[~done], ranks[~done]
+                least, sizes = least[least < none], sizes[least < none]
+                if not len(ids):
+                    break
+            hit = np.flatnonzero(ranks == np.repeat(least, sizes))
+            hit = hit[np.concatenate([[True], word[hit[1:]] != word[hit[:-1]]])]  # the leftmost of each word
+            ids[hit] = ranks[hit]
+            keep = np.ones(len(ids), bool)
+            keep[hit + 1] = False
+            ids, word, ranks = ids[keep], word[keep], ranks[keep]
+            hit = hit - np.arange(len(hit))
+            ranks[hit] = rank(hit)
+            before = hit[hit > 0] - 1
+            ranks[before] = rank(before)
+        order = np.argsort(np.concatenate(out_word), kind="stable") if out_word else []
+        flat = np.concatenate(out_ids)[order].astype("<u4").tobytes() if out_word else b""
+        ends = 4 * np.cumsum(np.bincount(np.concatenate(out_word), minlength=len(raws))) if out_word else []
+        return [flat[x:y] for x, y in zip([0, *ends[:-1]], ends, strict=True)] if out_word else []
 
     def merged(self, raw: bytes) -> list[int]:
         """A heap of candidate pairs over a linked list of pieces, so a piece of n bytes takes about n log n steps."""
@@ -115,9 +165,11 @@ class Codec:
         """Where the chunks of a text of n characters begin and stop, overlaps included."""
         return [(max(0, a - self.overlap), min(n, a + self.chunk + self.overlap)) for a in range(0, max(n - self.overlap, 1), self.chunk)]
 
-    def scan(self, text: str, sure: int) -> tuple[np.ndarray, np.ndarray, bytes]:
+    def scan(self, text: str, sure: int, tokens: list[str] | None = None) -> tuple[np.ndarray, np.ndarray, bytes]:
         """(ends of the pre-tokens up to ``sure``, their numbers of ids, all ids) of a chunk."""
-        tokens = self.pattern.findall(text)
+        if tokens is None:
+            tokens = self.pattern.findall(text)
+            self.merges.learn(tokens)
         cuts = np.cumsum(np.fromiter(map(len, tokens), np.int64, len(tokens)))
         tokens = tokens[: int(np.searchsorted(cuts, sure, "right"))]
         found = list(map(self.merges.__getitem__, tokens))
@@ -127,17 +179,24 @@ class Codec:
         """How much of a chunk's cuts count: those in the last half of an overlap may depend on what follows."""
         return stop - begin if stop == n else stop - begin - self.overlap // 2
 
-    def encode_bytes(self, text: str) -> bytes:
-        n, stitch, out = len(text), Stitch(self), []
-        chunks = self.chunks(n)
-        if len(chunks) == 1:  # nothing to stitch
-            return b"".join(map(self.merges.__getitem__, self.pattern.findall(text)))
-        for a, b in chunks:
-            out += stitch.add(a, text[a:b], n, *self.scan(text[a:b], self.sure(a, b, n)))
-        return b"".join(out)
+    def encode_many(self, texts: list[str]) -> list[bytes]:
+        """Ids of each text: all chunks are pre-tokenised, what they hold is merged together, each text is stitched."""
+        held = [[(a, text[a:b]) for a, b in self.chunks(len(text))] for text in texts]
+        tokens = [[self.pattern.findall(part) for _, part in chunks] for chunks in held]
+        self.merges.learn([t for chunks in tokens for part in chunks for t in part])
+        out = []
+        for text, chunks, found in zip(texts, held, tokens, strict=True):
+            if len(chunks) == 1:  # nothing to stitch
+                out.append(b"".join(map(self.merges.__getitem__, found[0])))
+                continue
+            n, stitch, ids = len(text), Stitch(self), []
+            for (a, part), mine in zip(chunks, found, strict=True):
+                ids += stitch.add(a, part, n, *self.scan(part, self.sure(a, a + len(part), n), mine))
+            out.append(b"".join(ids))
+        return out
 
     def encode(self, text: str) -> list[int]:
-        return np.frombuffer(self.encode_bytes(text), "<u4").tolist()
+        return np.frombuffer(self.encode_many([text])[0], "<u4").tolist()
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, ids))
@@ -263,7 +322,7 @@ def encode_documents(docs: DataFrame, rank_file: str, pattern: str, chunk: int =
 
     def kernel(cols: dict[str, list]) -> dict[str, list]:
         c = codec(rank_file, pattern, chunk, overlap)
-        packed = [c.encode_bytes(text) for text in cols["text"]]
+        packed = c.encode_many(cols["text"])
         n_tokens, ids_sha256, decoded = zip(*(_digests(c, x) for x in packed), strict=True)
         return {"doc_id": cols["doc_id"], "n_tokens": n_tokens, "ids_sha256": ids_sha256, "decoded_sha256": decoded, "ids": packed}
 

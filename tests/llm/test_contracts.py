@@ -76,29 +76,43 @@ def test_quality(spark, sf_dir, docs, nasty):
     assert rejected > 3 and quality.quality_rules(nasty.limit(0)).count() == 0
 
 
-def plain_licenses(text):
-    text = "".join(c.lower() if "A" <= c <= "Z" else c for c in text or "")
-    words = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", text)
-
-    def places(phrase):
-        p = phrase.split()
-        return [i for i in range(len(words) - len(p) + 1) if words[i : i + len(p)] == p]
-
-    base = {label: places(key) for label, key, _ in licenses.BASE}
-    starts = sorted(x for v in base.values() for x in v)
-    own = {label for label, key, _ in licenses.OWN if places(key)}
-    labels = sorted({k for k, v in base.items() if v})
-    return len(words), len(starts), starts[0] if starts else None, starts[-1] if starts else None, ",".join(labels), ",".join(sorted({*labels, *own}))
+def plain_words(text):
+    return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in text or ""))
+
+
+def plain_licenses(words, df):
+    """Every template tried at every place."""
+    places = [(label, i) for label, phrase in licenses.BASE for i in range(len(words)) if words[i : i + len(phrase.split())] == phrase.split()]
+    labels, score = {x for x, _ in places}, 1.0 if places else 0.0
+    for label, keys, whole in licenses.OWN:
+        whole = whole.split()
+        rare = sorted((w for w in dict.fromkeys(whole) if df[w]), key=lambda w: (df[w], whole.index(w)))[: licenses.RARE_WORDS]
+        for start in range(-len(whole), len(words)):
+            if sum(0 <= start + i < len(words) and words[start + i] == w for i, w in enumerate(whole) if w in rare) < 2:
+                continue
+            span = words[max(0, start - licenses.SLACK) : max(0, start + len(whole) + licenses.SLACK)]
+            if all(f" {k} " in f" {' '.join(span)} " for k in keys):
+                labels.add(label)
+                score = max(score, len(set(whole) & set(span)) / len(set(whole)))
+    starts = sorted(i for _, i in places)
+    return len(words), len(starts), starts[0] if starts else None, starts[-1] if starts else None, ",".join(sorted({x for x, _ in places})), ",".join(sorted(labels)), pytest.approx(score)
 
 
 def test_licenses(spark, sf_dir, docs, nasty):
-    names = ("n_words", "n_base", "first_word", "last_word", "base_labels", "labels")
-    for found, texts in ((got(queries.op3_license_scan(spark, sf_dir)), docs), (got(licenses.scan(nasty)), dict(NASTY))):
+    names = ("n_words", "n_base", "first_word", "last_word", "base_labels", "labels", "score")
+    notice = "This program is free software: you can redistribute it and/or modify it, under the terms of the GNU General Public License as published by the Free Software Foundation, {}version 3 of the License"
+    more = [(40, notice.format("either ")), (41, notice.format("")), (42, "gnu free software foundation " * 9), (43, "mit the under license " * 5), (44, "under the mit under the mit license cc by cc by nc"), (45, "Apache License. Version 2.0 " * 400)]
+    own = nasty.select("doc_id", "text").union(spark.createDataFrame(more, "doc_id long, text string"))
+    for found, texts in ((got(licenses.scan(spark.read.parquet(f"{sf_dir}/documents.parquet"))), docs), (got(licenses.scan(own)), dict(NASTY + more))):
+        words = {i: plain_words(t) for i, t in texts.items()}
+        df = Counter(w for ws in words.values() for w in set(ws))
+        if len(texts) < 100:
+            df["row"] = df["twin"] = 2
         assert set(found) == set(texts)
-        for i, text in texts.items():
-            assert tuple(found[i][n] for n in names) == plain_licenses(text), i
-            assert 0 <= found[i].score <= 1
-    assert found[9].n_base == 4
+        for i in texts:
+            assert tuple(found[i][n] for n in names) == plain_licenses(words[i], df), i
+    assert found[9].n_base == 4 and found[40].labels == found[41].labels == "gpl-3" and not found[42].labels and found[44].n_base == 2 and found[45].n_base == 400
+    assert licenses.scan(nasty.limit(0)).count() == 0 and {r.labels for r in licenses.scan(nasty.where("doc_id = 4")).collect()} == {""}
 
 
 def plain_substring(texts, k):
@@ -172,7 +186,7 @@ def test_merges(library):
             want = library.encode_ordinary(piece) if not any(x in piece for x in "漢😀") else None
             raw = piece.encode()
             found = c.merges.merged(raw)
-            assert found == c.merges.merged_short(raw) and b"".join(c.bytes_of[i] for i in found) == raw
+            assert found == np.frombuffer(c.merges.merged_together([b"zq", raw, b"x"])[1], "<u4").tolist() and b"".join(c.bytes_of[i] for i in found) == raw
             assert want is None or found == want or c.merges.ranks.get(raw) is not None
 
 
