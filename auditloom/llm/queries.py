@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from . import bpe, chat, decontaminate, language, licenses, near_dup, quality, substring, toxicity, urls
 from .common import cut, table, where_rows
+from .sql import ORACLES  # noqa: F401
 
 
 def _ranks() -> tuple[str, str]:
@@ -64,8 +65,6 @@ def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {f.__name__: f for f in (op1_toxicity, op2_decontaminate, op3_license_scan, op4_near_duplicates, op5_substring_dedup, op6_quality_rules, op7_byte_bpe, op8_url_filter, op9_chat_format, op10_language)}
 
-ORACLES: dict[str, str] = {}
-
 # ----- pipeline stages: (spark, docs, sf_dir) -> DataFrame -----
 
 
