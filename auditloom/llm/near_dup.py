@@ -100,7 +100,7 @@ def _bands(cols: dict[str, list]) -> dict[str, list]:
         key = mix(key[None, :] ^ bits[:, :, r] if r == 0 else key ^ bits[:, :, r])
     key = key.view(np.int64)
     flat = pa.ListArray.from_arrays(pa.array(np.arange(n + 1) * BANDS, pa.int32()), pa.array(key.reshape(-1)))
-    return {"doc_id": cols["doc_id"], "n_words": w.n_words, "fp": w.whole().view(np.int64), "bands": flat}
+    return {"doc_id": cols["doc_id"], "digest": cols["digest"], "n_words": w.n_words, "fp": w.whole().view(np.int64), "bands": flat}
 
 
 def similarity(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
@@ -232,24 +232,29 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bounded: int = B
     """Rows (doc_id, class_id, n_words), one per row of ``docs``; class_id is the least doc_id of the class.
 
     Words are lower-cased (A-Z) and split at ASCII characters other than letters and digits. Texts of the
-    same words share a class at once, whatever their number; only their first document goes on. In every band
+    same words (a 64-bit fingerprint of them) share a class at once, whatever their number; only one of them goes on. In every band
     bucket the members are first verified, by exact weighted Jaccard of at least ``least``, against the
     bucket's leader, so candidates grow with the rows and not with their squares: a bucket of near copies is
     settled by that. Buckets whose members still are of several classes are compared in full, in one task
     each, if they have at most ``bounded`` rows, else in one task for each pair of blocks of so many rows; only
     members of a bucket's main class aren't compared with each other, as they are joined already. So every
     pair that shares a band is settled exactly. A row of a large bucket is sent once for each block that it meets.
-    Documents without words (null and empty texts) stay alone; null doc_ids come back with a null class; a
-    doc_id that names several texts counts with one of them.
+    Rows are classed by their texts alone, whatever their doc_ids: a doc_id that names several texts is in the class
+    of each, and a null one is in the class of its text (whose class_id is null if no member has a doc_id).
+    Documents without words (null and empty texts) stay alone, each with its own doc_id as class_id.
     """
-    signed = cut(per_document(docs.select("doc_id", "text"), _bands, "doc_id long, n_words long, fp long, bands array<long>"), "near-signed")
-    named = signed.where("doc_id is not null and n_words > 0")
-    first = cut(named.groupBy("fp").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")), "near-first")
-    head = cut(named.select("doc_id", "fp", "bands").join(first.select("fp", F.col("rep").alias("doc_id")), ["fp", "doc_id"]).dropDuplicates(["doc_id"]), "near-heads")
+    digest = F.md5(F.col("text").cast("binary")).alias("digest")
+    signed = cut(per_document(docs.select("doc_id", "text", digest), _bands, "doc_id long, digest string, n_words long, fp long, bands array<long>"), "near-signed")
+    named = signed.where("n_words > 0")
+    # Texts of the same words have the same signature; one of their rows, by doc_id and digest, is where the text is fetched.
+    first = named.groupBy("fp").agg(F.min("doc_id").alias("least_id"), F.count("*").alias("copies"), F.min(F.struct("doc_id", "digest")).alias("rep"), F.first("bands").alias("bands"))
+    first = cut(first.select("fp", "least_id", "copies", "rep.doc_id", "rep.digest", "bands"), "near-first")
+    head = first.select(F.col("fp").alias("doc_id"), "bands")
     keyed = head.select(F.col("doc_id").alias("doc"), F.posexplode("bands").alias("band", "key"))
     led = cut(keyed.join(_heads(keyed), "key"), "near-led")
-    pool = docs.select("doc_id", "text").join(led.select(F.col("doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
-    texts = cut(pool.groupBy("doc_id").agg(F.min("text").alias("text")) if _repeats(docs) else pool, "near-texts")
+    wanted = first.join(led.select(F.col("doc").alias("fp")).distinct(), "fp").select("fp", F.col("doc_id").alias("rep_id"), F.col("digest").alias("rep_digest"))
+    pool = docs.select("doc_id", "text", digest).join(wanted, F.col("doc_id").eqNullSafe(F.col("rep_id")) & (F.col("digest") == F.col("rep_digest")))
+    texts = cut(pool.select(F.col("fp").alias("doc_id"), "text").dropDuplicates(["doc_id"]), "near-texts")
     judged = _judged(led.where("doc <> leader").select("leader", "doc").distinct(), texts, least)
     stars = judged.where("ok").select(F.col("leader").alias("a"), F.col("doc").alias("b"))
     label = components(stars, "near-stars")
@@ -261,8 +266,9 @@ def near_duplicates(docs: DataFrame, least: float = SIMILARITY, bounded: int = B
     shares = _shares(cut(open_.join(mixed, "key"), "near-mixed"), bounded)
     tasks = shares.join(texts.withColumnRenamed("doc_id", "doc"), "doc").select("key", "doc", "label", "text")
     found = stars.union(cut(tasks.repartition("key").sortWithinPartitions("key").mapInArrow(_bridged(least), "a long, b long"), "near-bridges"))
-    merged = cut(first.join(components(found, "near"), F.col("rep") == F.col("node"), "left").select("fp", "copies", F.coalesce("class_id", "rep").alias("class_id")), "near-named")
-    alone = signed.where("doc_id is null or n_words = 0").select("doc_id", F.when(F.col("n_words") == 0, F.col("doc_id")).alias("class_id"), "n_words")
+    classes = cut(first.select("fp", "copies", "least_id").join(components(found, "near"), F.col("fp") == F.col("node"), "left").select("fp", "copies", "least_id", F.coalesce("class_id", "fp").alias("class")), "near-classes")
+    merged = cut(classes.join(classes.groupBy("class").agg(F.min("least_id").alias("class_id")), "class").select("fp", "copies", "class_id"), "near-named")
+    alone = signed.where("n_words = 0").select("doc_id", F.col("doc_id").alias("class_id"), "n_words")
     return _named(named.select("doc_id", "n_words", "fp"), merged).unionByName(alone)
 
 

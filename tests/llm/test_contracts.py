@@ -425,6 +425,11 @@ def test_near_duplicate_cases(spark, nasty):
     assert len(rows) == len(NASTY)
     found = {r.doc_id: r.class_id for r in rows}
     assert found[1] == 1 and found[2] == 2 and found[5] == found[6] == 5 and found[None] is None and found[12] == 12
+    # A doc_id may name two texts or none: rows are classed by their texts.
+    long = " ".join(f"w{n}" for n in range(250))
+    mixed = [(1, long), (2, long + " more"), (1, "quite another text than that of the others"), (None, long), (None, "quite another text than that of the others"), (None, "alone " * 9), (3, "alone too " * 9), (3, "alone too " * 9)]
+    rows_ = near_dup.near_duplicates(spark.createDataFrame(mixed, "doc_id long, text string").repartition(3)).collect()
+    assert sorted((r.doc_id or 0, r.class_id or 0, r.n_words) for r in rows_) == sorted([(1, 1, 250), (2, 1, 251), (0, 1, 250), (1, 1, 8), (0, 1, 8), (0, 0, 9), (3, 3, 18), (3, 3, 18)])
     # A chain whose ends are unlike, hot exact copies, and variants that fail with their bucket's leader.
     base = [f"w{n}" for n in range(300)]
     chain = [" ".join([*(f"x{n}" for n in range(s * 12)), *base[s * 12 :]]) for s in range(6)]
