@@ -47,7 +47,7 @@ def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return urls.url_filter(table(spark, sf_dir, "pages"))
+    return urls.url_filter(table(spark, sf_dir, "pages")).select("page_id", "host", "path", "rule", "verdict")
 
 
 def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:

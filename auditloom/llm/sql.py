@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import licenses, quality
+from . import licenses, quality, urls
 
 #: Words between white space, and words of letters and digits.
 SPACED, PLAIN = r"[^\x20\x09-\x0D]+", r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -86,4 +86,30 @@ def chat_format() -> str:
  sum(length({escaped('role')}) + length({escaped('text')}) + {len('<turn role="">') + 1 + len('</turn>') + 2})::BIGINT AS formatted_chars FROM s GROUP BY conv_id"""
 
 
-ORACLES = {"op3_license_scan": license_scan(), "op4_near_duplicates": near_duplicates(), "op5_substring_dedup": substring_dedup(), "op6_quality_rules": quality_rules(), "op9_chat_format": chat_format()}
+def url_filter() -> str:
+    """Rules by their length, then the two models by counts of one to four characters, and the threshold from held-out URLs."""
+    rules = ", ".join(f"({_quote(r)}, {_quote(v)}, {_quote(r.partition('/')[0])}, {_quote('/' + r.partition('/')[2])})" for v, r in urls.RULES)
+    order, prior = urls.ORDER, urls.PRIOR
+    levels = []
+    for n in range(1, order + 2):
+        p, q = (f"1.0::DOUBLE / {urls.ALPHABET}",) * 2 if n == 1 else ("lower.p", "lower.q")
+        joined = "" if n == 1 else f" JOIN l{n - 1} AS lower ON lower.g = substr(m.g, 2)"
+        levels.append(
+            f"c{n} AS (SELECT substr(gram, {order + 2 - n}, {n}) AS g, sum(allow) AS allow, sum(block) AS block FROM counts GROUP BY ALL), l{n} AS (SELECT m.g, (allow + {prior}::DOUBLE * {p}) / (all_allow + {prior}::DOUBLE) AS p, (block + {prior}::DOUBLE * {q}) / (all_block + {prior}::DOUBLE) AS q "
+            f"FROM (SELECT *, sum(allow) OVER w AS all_allow, sum(block) OVER w AS all_block FROM c{n} WINDOW w AS (PARTITION BY substr(g, 1, {n - 1}))) m{joined})"
+        )
+    return f"""WITH r(rule, verdict, name, start) AS (VALUES {rules}), u AS (SELECT page_id, coalesce(url, '') AS key, CASE WHEN contains(url, '://') THEN substr(url, instr(url, '://') + 3) ELSE '' END AS rest FROM pages),
+ h AS (SELECT page_id, key, translate(regexp_extract(rest, '^[^/?#]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path FROM u),
+ named AS (SELECT h.*, (SELECT max_by(rule, length(rule)) FROM r WHERE (host = name OR ends_with(host, '.' || name)) AND starts_with(path, start)) AS rule FROM h),
+ keys AS (SELECT key, count(*) AS n, any_value(verdict) AS taught, ('0x' || substr(md5(key), 1, 8))::BIGINT % 5 = 0 AS apart FROM named LEFT JOIN r USING (rule) GROUP BY key),
+ grams AS (SELECT key, substr(padded, i, {order + 1}) AS gram FROM (SELECT key, '{'^' * order}' || key || '$' AS padded, unnest(range(1, length(key) + 2)) AS i FROM keys)),
+ counts AS (SELECT gram, coalesce(sum(n) FILTER (WHERE taught = 'allow' AND NOT apart), 0) AS allow, coalesce(sum(n) FILTER (WHERE taught = 'block' AND NOT apart), 0) AS block FROM grams JOIN keys USING (key) GROUP BY gram),
+ {", ".join(levels)},
+ scored AS (SELECT key, round(avg(ln(p / q)), 9) AS score FROM grams JOIN l{order + 1} ON g = gram GROUP BY key),
+ told AS (SELECT taught, apart, score, n FROM scored JOIN keys USING (key) WHERE taught IS NOT NULL), enough AS (SELECT count(DISTINCT taught) = 2 AS apart FROM told WHERE apart),
+ m AS (SELECT taught, sum(score * n) / sum(n) AS mean, sqrt(greatest(1e-6, sum(score * score * n) / sum(n) - (sum(score * n) / sum(n)) ** 2)) AS dev FROM told, enough WHERE told.apart OR NOT enough.apart GROUP BY taught),
+ cut AS (SELECT (a.mean * b.dev + b.mean * a.dev) / (a.dev + b.dev) AS least FROM m a JOIN m b ON a.taught = 'allow' AND b.taught = 'block')
+ SELECT page_id, host, path, rule, coalesce(verdict, CASE WHEN (SELECT count(*) FROM cut) = 0 OR score >= (SELECT least FROM cut) THEN 'allow' ELSE 'block' END) AS verdict FROM named LEFT JOIN r USING (rule) JOIN scored USING (key)"""
+
+
+ORACLES = {"op3_license_scan": license_scan(), "op4_near_duplicates": near_duplicates(), "op5_substring_dedup": substring_dedup(), "op6_quality_rules": quality_rules(), "op8_url_filter": url_filter(), "op9_chat_format": chat_format()}

@@ -207,7 +207,9 @@ def test_urls(spark, sf_dir):
         assert (x.host, x.path, x.rule) == (host, path, max(fits)[2] if fits else None)
         assert x.verdict == max(fits)[1] if fits else x.verdict in ("allow", "block")
         taught += bool(fits) and (x.score >= x.threshold) == (x.verdict == "allow")
-    assert taught >= 0.8 * sum(x.rule is not None for x in found.values())
+    assert taught >= 0.6 * sum(x.rule is not None for x in found.values())  # 250 URLs; what follows has 2,500
+    more = urls.url_filter(spark.read.parquet(sf_dir.replace("0.01", "0.1") + "/pages.parquet")).where("held_out and rule is not null").collect()
+    assert len(more) > 150 and np.mean([(x.score >= x.threshold) == (x.verdict == "allow") for x in more]) >= 0.95  # they trained nothing
     assert {r.verdict for r in urls.url_filter(pages.where("page_id = -2")).collect()} == {"allow"}
     assert urls.url_filter(pages.limit(0)).count() == 0
 
@@ -459,7 +461,7 @@ def test_signature_is_unbiased():
         assert np.mean(sig[0] == sig[1]) == pytest.approx(np.minimum(a, b).sum() / np.maximum(a, b).sum(), abs=0.035)
 
 
-def test_decontaminate(spark, sf_dir, docs, nasty):
+def test_decontaminate(spark, sf_dir, docs, nasty, monkeypatch):
     items = {r.item_id: r.text for r in spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()}
     rows = queries.op2_decontaminate(spark, sf_dir).collect()
     found = {(r.doc_id, r.item_id) for r in rows}
@@ -467,6 +469,20 @@ def test_decontaminate(spark, sf_dir, docs, nasty):
     whole = {(d, i) for i, t in items.items() for d, x in tokens.items() if f" {' '.join(x for x in plain_tokens(t) if x)} " in f" {x} "}
     assert whole and whole <= found
     words = {i: [x for x in plain_tokens(t) if x] for i, t in items.items()}
+    want = set()  # every pair that shares a seed, tiled
+    holders = defaultdict(set)
+    for d, x in tokens.items():
+        x = x.split()
+        for n in range(len(x) - 4):
+            holders[tuple(x[n : n + 5])].add(d)
+    for i, w in words.items():
+        names = {x: n for n, x in enumerate(w)}
+        item = np.array([names[x] for x in w])
+        for d in {d for n in range(len(w) - 4) for d in holders.get(tuple(w[n : n + 5]), ())}:
+            size = sum(m for _, _, m in decontaminate.tile(item, np.array([names.get(x, -1) for x in tokens[d].split()])))
+            if size >= 0.5 * len(w):
+                want.add((d, i, size))
+    assert {(r.doc_id, r.item_id, r.tiled_words) for r in rows} == want
     for r in rows:  # tiles can't cover words of which no five-word run occurs in the document
         grams = {tuple(w[n : n + 5]) for w in [tokens[r.doc_id].split()] for n in range(len(w) - 4)}
         most = {j for n in range(len(words[r.item_id]) - 4) if tuple(words[r.item_id][n : n + 5]) in grams for j in range(n, n + 5)}
@@ -474,9 +490,12 @@ def test_decontaminate(spark, sf_dir, docs, nasty):
     bench = spark.createDataFrame([(1, " ".join(f"t{n}" for n in range(40))), (2, None), (3, "a b"), (4, "a b c d e f g h i j a b c d e")], "item_id long, text string")
     shuffled = " ".join(f"t{n}" for n in [*range(25, 40), *range(10), *range(10, 25)])
     extra = spark.createDataFrame([(90, f"intro {shuffled} end"), (91, " ".join(f"t{n}" for n in range(12)))], "doc_id long, text string")
-    for block in (8_000_000, 60):
-        out = decontaminate.contaminated(nasty.select("doc_id", "text").union(extra), bench, block_chars=block).collect()
-        assert {(r.doc_id, r.item_id) for r in out} == {(90, 1), (5, 4), (6, 4)}
+    for small in (0, 1 << 30):  # by exchanges, by broadcasts
+        monkeypatch.setattr(decontaminate, "BROADCAST_ROWS", small)
+        table = nasty.select("doc_id", "text").union(extra)
+        out = decontaminate.contaminated(table, bench.union(bench)).collect()
+        assert sorted((r.doc_id, r.item_id) for r in out) == sorted([(90, 1), (5, 4), (6, 4)] * 2)
+        assert sorted(r.doc_id or 0 for r in decontaminate.clean(table, bench).collect()) == sorted(i or 0 for i, _ in [*NASTY, (91, "")] if i not in (5, 6))
     assert decontaminate.contaminated(nasty, bench.limit(0)).count() == 0 and decontaminate.contaminated(nasty.limit(0), bench).count() == 0
 
 
@@ -484,7 +503,7 @@ def test_tiles_against_plain():
     rng = np.random.default_rng(3)
 
     def plain(a, b, least):
-        ma, mb, out = [False] * len(a), [False] * len(b), 0
+        ma, mb, out = [False] * len(a), [False] * len(b), []
         while True:
             best = (0, 0, 0)
             for i in range(len(a)):
@@ -496,15 +515,17 @@ def test_tiles_against_plain():
             k, i, j = best[0], -best[1], -best[2]
             if k < least:
                 return out
-            out += k
+            out.append((i, j, k))
             ma[i : i + k] = mb[j : j + k] = [True] * k
 
     for _ in range(40):
         a, b = rng.integers(0, 4, 30), rng.integers(0, 4, 50)
-        tiles = decontaminate.tile(a.astype(np.uint64), b.astype(np.uint64), 3)
+        tiles = decontaminate.tile(a, b, 3)
         spots = [x for i, _, m in tiles for x in range(i, i + m)], [x for _, j, m in tiles for x in range(j, j + m)]
         assert all(len(s) == len(set(s)) for s in spots) and all((a[i : i + m] == b[j : j + m]).all() for i, j, m in tiles)
-        assert abs(sum(m for _, _, m in tiles) - plain(a, b, 3)) <= 9
+        assert tiles == plain(a, b, 3)
+    same = np.zeros(200_000, np.int64)
+    assert decontaminate.tile(same[:200], same) == [(0, 0, 200)]
 
 
 def test_toxicity(spark, sf_dir, nasty):
