@@ -3,7 +3,8 @@
 P(grade <= j | x) = sigmoid(theta_j - w.x) with ordered thresholds theta and one weight vector for all of
 them. Features are hashed words and their first four and five bytes, each as log(1 + count). The labels are
 binary; among toxic labelled texts the severity grade (1 to 3) follows the tercile of the number of strongly
-toxic features, so 0 is clean and 3 the most severe.
+toxic features, so 0 is clean and 3 the most severe. Which features are strong is learned crosswise: the labelled
+documents fall into two halves, and a text is graded by what the other half says.
 """
 
 from __future__ import annotations
@@ -39,10 +40,13 @@ def _counted(doc: np.ndarray, feature: np.ndarray) -> tuple[np.ndarray, np.ndarr
 
 def _class_counts(cols: dict[str, list]) -> dict[str, list]:
     doc, feature, _ = _counted(*features(Words(cols["text"], plain=True)))
-    toxic = np.array(cols["toxic"], np.int64)[doc]
+    toxic, half = np.array(cols["toxic"], np.int64)[doc], np.array(cols["half"], np.int64)[doc]
     names, inverse = np.unique(feature, return_inverse=True)
-    pos = np.bincount(inverse, toxic, len(names)).astype(np.int64)
-    return {"feature": names, "pos": pos, "neg": np.bincount(inverse, minlength=len(names)) - pos}
+    out = {"feature": names}
+    for h in (0, 1):
+        pos = np.bincount(inverse, toxic * (half == h), len(names)).astype(np.int64)
+        out |= {f"pos{h}": pos, f"neg{h}": np.bincount(inverse, half == h, len(names)).astype(np.int64) - pos}
+    return out
 
 
 class Slots:
@@ -105,25 +109,29 @@ def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED) ->
     pos_n, neg_n = int(sizes.pos), int(sizes.n - sizes.pos)
     if not pos_n or not neg_n:
         return Model([], np.zeros(0), np.array([40.0 if not pos_n else -40.0] * (GRADES - 1)))
-    counts = per_document(rows.select("doc_id", "text", "toxic"), _class_counts, "feature int, pos long, neg long").groupBy("feature").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
+    half = F.pmod(F.xxhash64("doc_id", F.lit("half")), F.lit(2)).cast("int").alias("half")
+    split = ("pos0", "neg0", "pos1", "neg1")
+    counts = per_document(rows.select("text", "toxic", half), _class_counts, "feature int, pos0 long, neg0 long, pos1 long, neg1 long").groupBy("feature").agg(*[F.sum(c).alias(c) for c in split])
+    counts = counts.withColumn("pos", F.col("pos0") + F.col("pos1")).withColumn("neg", F.col("neg0") + F.col("neg1"))
     both = (F.col("pos") + F.col("neg")) / F.lit(pos_n + neg_n)
     z = (F.col("pos") / pos_n - F.col("neg") / neg_n) / F.sqrt(both * (1 - both) * (1 / pos_n + 1 / neg_n) + 1e-9)
-    best = counts.where("pos + neg >= 3").select("feature", z.alias("z"), "pos", "neg").orderBy(F.desc(F.abs("z")), "feature").limit(MAX_FEATURES).collect()
+    best = counts.where("pos + neg >= 3").select("feature", z.alias("z"), *split).orderBy(F.desc(F.abs("z")), "feature").limit(MAX_FEATURES).collect()
     chosen = [r.feature for r in best]
     slots = Slots(chosen)
 
     def sparse(cols: dict[str, list]) -> dict[str, list]:
         doc, place, val = slots.rows(Words(cols["text"], plain=True))
         cuts = np.searchsorted(doc, np.arange(len(cols["text"]) + 1))
-        return {"toxic": cols["toxic"], "place": [place[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)], "val": [val[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]}
+        return {"toxic": cols["toxic"], "half": cols["half"], "place": [place[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)], "val": [val[a:b].tobytes() for a, b in zip(cuts[:-1], cuts[1:], strict=True)]}
 
-    got = per_document(rows.select("doc_id", "text", "toxic"), sparse, "toxic int, place binary, val binary").collect()  # bounded by max_labelled
+    got = per_document(rows.select("text", "toxic", half), sparse, "toxic int, half int, place binary, val binary").collect()  # bounded by max_labelled
     places = [np.frombuffer(r.place, np.int32) for r in got]
     row = np.repeat(np.arange(len(got)), [len(p) for p in places])
     col, val = np.concatenate(places), np.concatenate([np.frombuffer(r.val, np.float64) for r in got])
     toxic = np.array([r.toxic for r in got])
-    strong = np.array([r.z > 3 and r.pos >= 9 * r.neg for r in best])
-    hits = np.bincount(row, strong[col], len(got))
+    # strong[h]: toxic features as the half other than h has them.
+    strong = np.array([[r[f"pos{1 - h}"] >= max(2, 9 * r[f"neg{1 - h}"]) for r in best] for h in (0, 1)])
+    hits = np.bincount(row, strong[np.array([r.half for r in got])[row], col], len(got))
     low, high = np.quantile(hits[toxic > 0], [1 / 3, 2 / 3])
     grade = np.where(toxic > 0, 1 + (hits > low) + (hits > high), 0).astype(np.int64)
     return Model(chosen, *fit_ordinal(row, col, val, grade, len(chosen)))

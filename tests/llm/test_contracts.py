@@ -535,6 +535,15 @@ def test_toxicity(spark, sf_dir, nasty):
     clean = [found[i].toxic for i, t in labels.items() if not t]
     assert np.mean(hit) > 0.9 and np.mean(clean) < 0.01
     assert all(0 <= r.expected_severity <= 3 for r in found.values())
+    # Documents whose labels the model hasn't seen.
+    larger = sf_dir.replace("0.01", "0.1")
+    known = spark.read.parquet(f"{larger}/labels.parquet")
+    apart = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 3 == 0
+    rows = spark.read.parquet(f"{larger}/documents.parquet")
+    unseen = got(toxicity.score(rows, toxicity.fit(rows, known.where(~apart))))
+    held = {r.doc_id: r.toxic for r in known.where(apart).collect()}
+    assert np.mean([unseen[i].toxic for i, t in held.items() if t]) > 0.8 and np.mean([unseen[i].toxic for i, t in held.items() if not t]) < 0.01
+    assert {r.grade for r in found.values()} == {0, 1, 2, 3} and toxicity.score(nasty.limit(0), toxicity.fit(rows, known)).count() == 0
     none = toxicity.fit(nasty, spark.createDataFrame([], "doc_id long, toxic int"))
     assert not any(r.toxic for r in toxicity.score(nasty, none).collect())
 
