@@ -86,6 +86,19 @@ def where_rows(df: DataFrame, holds: Callable[[dict[str, list]], list[bool]]) ->
     return df.mapInArrow(run, df.schema)
 
 
+def ids_differ(docs: DataFrame) -> bool:
+    """Whether no doc_id is null or occurs twice (two aggregates over the id column)."""
+    twice = docs.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count()
+    return not twice and not docs.where("doc_id is null").limit(1).count()
+
+
+def keyed_rows(docs: DataFrame, name: str) -> DataFrame:
+    """``docs`` with a key of each row in ``_row``: doc_id if it is one, else numbers, written so that every read finds the same."""
+    if ids_differ(docs.select("doc_id")):
+        return docs.withColumn("_row", F.col("doc_id").cast("long"))
+    return cut(docs.withColumn("_row", F.monotonically_increasing_id()), name)
+
+
 def components(edges: DataFrame, name: str = "components") -> DataFrame:
     """Connected components of ``edges(a, b)``: rows (node, class_id), class_id the least node reachable.
 

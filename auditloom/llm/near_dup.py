@@ -283,7 +283,3 @@ def _named(rows: DataFrame, merged: DataFrame) -> DataFrame:
     rest = rows.join(hot.select("fp"), "fp", "left_anti").join(merged.where(F.col("copies") <= least).select("fp", "class_id"), "fp", "left")
     return rows.join(hot, "fp").unionByName(rest).select("doc_id", "class_id", "n_words")
 
-
-def _repeats(docs: DataFrame) -> bool:
-    """Whether a doc_id occurs twice (one aggregate over the id column)."""
-    return bool(docs.select("doc_id").where("doc_id is not null").groupBy("doc_id").count().where("count > 1").limit(1).count())

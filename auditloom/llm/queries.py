@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bpe, chat, decontaminate, language, licenses, near_dup, quality, substring, toxicity, urls
-from .common import cut, table, where_rows
+from .common import keyed_rows, table, where_rows
 from .sql import ORACLES  # noqa: F401
 
 
@@ -68,13 +68,6 @@ QUERIES = {f.__name__: f for f in (op1_toxicity, op2_decontaminate, op3_license_
 # ----- pipeline stages: (spark, docs, sf_dir) -> DataFrame -----
 
 
-def _keyed(docs: DataFrame, name: str) -> DataFrame:
-    """``docs`` with a key of each row in ``_row``: doc_id if it is one, else numbers, written so that every read finds the same."""
-    if not near_dup._repeats(docs) and not docs.where("doc_id is null").limit(1).count():
-        return docs.withColumn("_row", F.col("doc_id"))
-    return cut(docs.withColumn("_row", F.monotonically_increasing_id()), name)
-
-
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows that the quality rules keep, whatever their doc_id."""
     return where_rows(docs, lambda cols: quality.repetition(cols)["kept"].tolist())
@@ -86,7 +79,7 @@ def near_dup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     Every row is judged by its own text. Texts without words are classes of their own, but of repeated rows (the same
     doc_id and text) one stays.
     """
-    rows = _keyed(docs, "near-rows")
+    rows = keyed_rows(docs, "near-rows")
     near = near_dup.near_duplicates(rows.select(F.col("_row").alias("doc_id"), "text")).withColumnRenamed("doc_id", "_row")
     names = rows.select("_row", "doc_id", F.md5(F.col("text").cast("binary")).alias("digest")).join(near, "_row")
     # What has no words is one with rows of the same text only, and without a doc_id with none.
@@ -100,7 +93,7 @@ def near_dup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All rows, their long repeated spans removed; n_chars follows the new text."""
-    out = substring.substring_rows(_keyed(docs, "substring-rows"), "_row")
+    out = substring.substring_rows(keyed_rows(docs, "substring-rows"), "_row")
     return out.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else out
 
 

@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import per_document, steps
+from .common import keyed_rows, per_document, steps
 from .kernels import Words, covered, mix
 
 K_WORDS = 35
@@ -268,10 +268,11 @@ def substring_dedup(docs: DataFrame, k: int = K_WORDS) -> DataFrame:
     """Removes every word inside a repeated run of ``k`` words; rows (doc_id, n_words, n_removed, kept_sha256, kept_text, paths).
 
     kept_text is null where nothing was removed. paths are the compacted repeated spans [start, stop) in
-    words of the source. Null text: no words. Texts shorter than k words lose nothing. A doc_id must name one
-    text; rows with a null doc_id aren't compared and come back whole. Edges are judged on the input. Two
-    edges count as equal if their minimizers' 63-bit and their own 48-bit hashes are.
+    words of the source. Null text: no words. Texts shorter than k words lose nothing. Every row is a text of its
+    own, whatever its doc_id, null and repeated ones too. Edges are judged on the input. Two edges count as equal
+    if their minimizers' 63-bit and their own 48-bit hashes are.
     """
-    found = repeated_spans(docs, k).groupBy("doc_id").agg(F.collect_list(F.struct("start", "size")).alias("spans"))
-    packed = docs.select("doc_id", "text").mapInArrow(_packed, "doc_id long, z binary")
-    return packed.join(found, "doc_id", "left").mapInArrow(_cleaned(k), _RESULT)
+    rows = keyed_rows(docs.select("doc_id", "text"), "substring-rows")
+    found = repeated_spans(rows.select(F.col("_row").alias("doc_id"), "text"), k).groupBy("doc_id").agg(F.collect_list(F.struct("start", "size")).alias("spans"))
+    packed = rows.select(F.col("_row").alias("doc_id"), "text", F.col("doc_id").alias("name")).mapInArrow(_packed, "doc_id long, z binary, name long")
+    return packed.join(found, "doc_id", "left").select(F.col("name").alias("doc_id"), "z", "spans").mapInArrow(_cleaned(k), _RESULT)

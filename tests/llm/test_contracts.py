@@ -140,6 +140,11 @@ def test_substring_cases(nasty):
     found = got(substring.substring_dedup(one, 4))
     assert {i: (r.n_words, r.n_removed, r.kept_sha256) for i, r in found.items()} == plain_substring(texts, 4)
     assert substring.substring_dedup(nasty.limit(0)).count() == 0
+    # Rows count by themselves: a doc_id may name two texts or none.
+    w, v = (" ".join(f"{x}{n}" for n in range(60)) for x in "wv")
+    rows = [(1, w), (1, v), (2, w), (None, v + " end"), (None, "alone"), (3, "alone")]
+    out = substring.substring_dedup(nasty.sparkSession.createDataFrame(rows, "doc_id long, text string").repartition(2)).collect()
+    assert sorted((r.doc_id or 0, r.n_words, r.n_removed) for r in out) == [(0, 1, 0), (0, 61, 60), (1, 60, 60), (1, 60, 60), (2, 60, 60), (3, 1, 0)]
     assert substring.substring_dedup(nasty).count() == len(NASTY)
 
 
