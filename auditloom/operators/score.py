@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.bounds import KINDS, error_conf, error_conf_sql
-from .tree import StructureModel, branch_test, encoded, routes
+from .tree import StructureModel, encoded, routes
 
 
 _FINDING = ("attr", "observed", "predicted", "p_top", "p_obs", "n", "conf")
@@ -30,32 +31,61 @@ def _measured(n, c, measure: str, bounds) -> tuple[float, float, float]:
     return top, p, {"one_minus": 1 - p, "top_prob": 0.0 if c == n.predicted else top, "difference": top - p}[measure]
 
 
-def _direct(cls: str, root, model: StructureModel, measure: str, null_class: str) -> Column:
-    """A finding from tables worked out beforehand: place of the leaf x place of the class value."""
-    nodes, classes = _nodes(root), sorted({c for n in _nodes(root) for c in n.counts})
-    place = {n.id: i for i, n in enumerate(nodes)}
+def _values(trees: dict, edges: dict) -> dict[str, list[str]]:
+    """Per attribute the encoded values that tell branches apart; a value's code is its place from 1, 0 is any other."""
+    out: dict[str, set] = {}
+    for root in trees.values():
+        for n in _nodes(root):
+            if n.attr is not None:
+                out.setdefault(n.attr, set()).update(map(str, range(len(edges[n.attr]) + 1)) if n.attr in edges else n.children)
+    return {a: sorted(v, key=int if a in edges else None) for a, v in sorted(out.items())}
 
-    def walk(n) -> str:
-        if n.attr is None:
-            return str(place[n.id])
-        return "CASE " + " ".join(f"WHEN {branch_test(n, v)} THEN {walk(c)}" for v, c in sorted(n.children.items())) + f" ELSE {place[n.id]} END"
-
-    cells = [[_measured(n, c, measure, model.params.bounds) for c in (*classes, None)] for n in nodes]
-    kind = None
-    for i, c in enumerate(classes):
-        kind = F.when(F.col(cls) == c, F.lit(i)) if kind is None else kind.when(F.col(cls) == c, F.lit(i))
-    leaf, kind = F.expr(walk(root)), kind.otherwise(F.lit(len(classes)))
-    spot = leaf * (len(classes) + 1) + kind
+
+def _leaf(root, values: dict[str, list[str]]) -> Column:
+    """Place of the node where a record ends, by one look-up a level in a table of transitions; needs ``__codes``."""
+    nodes, attrs = _nodes(root), list(values)
+    place = {n.id: i for i, n in enumerate(nodes)}
+    width = 1 + max((len(v) for v in values.values()), default=0)
+    onward, asked = [], []
+    for i, n in enumerate(nodes):
+        row = [i] * width
+        asked.append(attrs.index(n.attr) if n.attr is not None else 0)
+        if n.attr is not None:
+            for code, v in enumerate(values[n.attr], 1):
+                branch = v if n.threshold is None else "le" if int(v) <= n.threshold else "gt"
+                if branch in n.children:
+                    row[code] = place[n.children[branch].id]
+        onward += row
+
+    def depth(n) -> int:
+        return 1 + max(map(depth, n.children.values()), default=-1)
+
+    at = F.lit(place[root.id])
+    for _ in range(depth(root)):
+        at = F.get(F.lit(onward), at * width + F.get(F.col("__codes"), F.get(F.lit(asked), at)))
+    return at
+
+
+def _direct(cls: str, root, model: StructureModel, measure: str, null_class: str, number: int) -> Column:
+    """A finding from tables worked out beforehand: place of the leaf x place of the class value."""
+    nodes, classes = _nodes(root), _classes(root)
+    cells = [[_measured(n, c, measure, model.params.bounds) for c in (None, *classes)] for n in nodes]
+    leaf = F.get("__leaves", F.lit(number))
+    spot = leaf * (len(classes) + 1) + F.get("__kinds", F.lit(number))
     conf = F.get(F.lit([x[2] for row in cells for x in row]), spot)
-    parts = (F.lit(cls), F.col(cls), F.get(F.lit([n.predicted or "" for n in nodes]), leaf), F.get(F.lit([row[0][0] for row in cells]), leaf), F.get(F.lit([x[1] for row in cells for x in row]), spot), F.get(F.lit([float(n.n) for n in nodes]), leaf))
-    return F.struct(*[v.alias(k) for k, v in zip(_FINDING, (*parts, F.when(F.col(cls).isNull(), 0.0).otherwise(conf) if null_class == "skip" else conf), strict=True)])
+    parts = (F.lit(cls), F.col(f"__coded.{cls}"), F.get(F.lit([n.predicted or "" for n in nodes]), leaf), F.get(F.lit([row[0][0] for row in cells]), leaf), F.get(F.lit([x[1] for row in cells for x in row]), spot), F.get(F.lit([float(n.n) for n in nodes]), leaf))
+    return F.struct(*[v.alias(k) for k, v in zip(_FINDING, (*parts, F.when(F.col(f"__coded.{cls}").isNull(), 0.0).otherwise(conf) if null_class == "skip" else conf), strict=True)])
+
+
+def _classes(root) -> list[str]:
+    return sorted({c for n in _nodes(root) for c in n.counts})
 
 
 def _mixed(cls: str, root, model: StructureModel) -> Column:
     """Observed value, class shares and n of a record that may end in several leaves."""
     nodes = _nodes(root)
     place = {n.id: i for i, n in enumerate(nodes)}
-    classes = sorted({c for n in nodes for c in n.counts})
+    classes = _classes(root)
     spots = F.lit([place.get(i, 0) for i in range(max(place) + 1)])
     sizes, shares = F.lit([float(n.n) for n in nodes]), F.lit([n.counts.get(c, 0.0) / n.n if n.n else 0.0 for n in nodes for c in classes])
     at = F.expr(routes(root, model.params))
@@ -64,33 +94,61 @@ def _mixed(cls: str, root, model: StructureModel) -> Column:
     return F.struct(F.lit(cls).alias("attr"), F.col(cls).alias("observed"), F.lit(classes).alias("classes"), p.alias("p"), n.alias("n"))
 
 
+def _exact(bounds):
+    """Error confidences with exact binomial bounds, in Arrow batches, each distinct triple worked out once."""
+
+    @F.pandas_udf("array<double>")
+    def conf(tops: pd.Series, seen: pd.Series, sizes: pd.Series) -> pd.Series:
+        known: dict = {}
+
+        def one(key: tuple) -> float:
+            if key not in known:
+                top, p, n = key
+                known[key] = 0.0 if n <= 0 or p >= top else max(0.0, bounds.value(top, n, -1) - bounds.value(p, n, 1))
+            return known[key]
+
+        return pd.Series([None if t is None else [one(k) for k in zip(t, p, n, strict=True)] for t, p, n in zip(tops, seen, sizes, strict=True)])
+
+    return conf
+
+
 def findings(df: DataFrame, model: StructureModel, measure: str = "error_conf", null_class: str = "skip") -> DataFrame:
     """Adds ``findings``: for every tree the observed and predicted value, their shares, n and the deviation measure.
 
-    Records without nulls on their paths take one projection of table look-ups. The others mix the
-    distributions of several leaves, P = sum of w P_leaf, n = sum of w n_leaf, in a branch of their own.
-    ``null_class``: 'skip' passes over missing observed values, 'unseen' gives them probability 0.
+    One projection over the table. Records without nulls on their paths take table look-ups; the others mix the
+    distributions of several leaves, P = sum of w P_leaf, n = sum of w n_leaf. ``null_class``: 'skip' passes
+    over missing observed values, 'unseen' gives them probability 0. A column named ``findings`` is replaced.
     """
     bounds = model.params.bounds
     trees = {c: t for c, t in model.trees.items() if t.counts}
-    coded = encoded(df.withColumn("__row", F.struct(*df.columns)), [c for c in _names(model) if c not in model.edges], model.edges)
+    rows = df.drop("findings")
+    coded = encoded(rows.withColumn("__row", F.struct(*rows.columns)), [c for c in _names(model) if c not in model.edges], model.edges)
+    values = _values(trees, model.edges)
     blank = F.lit(False)
-    for a in sorted({n.attr for t in trees.values() for n in _nodes(t) if n.attr}):
+    for a in values:
         blank = blank | F.col(a).isNull()
-    fast = coded.where(~blank).select("__row.*", F.array(*[_direct(c, t, model, measure, null_class) for c, t in trees.items()]).alias("findings"))
+    place = lambda known, c: F.coalesce(F.array_position(F.lit(known), F.col(c)).cast("int"), F.lit(0))
+    codes = F.array(*[place(v, a) for a, v in values.items()]) if values else F.array(F.lit(0))
+    kinds = F.array(*[place(_classes(t), c) for c, t in trees.items()])
+    mixed = F.when(blank, F.array(*[_mixed(c, t, model) for c, t in trees.items()]))
+    own = sorted({*trees, *values})
+    coded = coded.select("__row", F.struct(*own).alias("__coded"), mixed.alias("__mixed"), codes.alias("__codes"), kinds.alias("__kinds"))
+    coded = coded.withColumn("__leaves", F.array(*[_leaf(t, values) for t in trees.values()]))
+    fast = F.array(*[_direct(c, t, model, measure, null_class, i) for i, (c, t) in enumerate(trees.items())])
     deviation = {
-        "error_conf": error_conf_sql("x.p_top", "x.p_obs", "x.n", bounds) if bounds.kind in KINDS else None,
+        "error_conf": error_conf_sql("x.p_top", "x.p_obs", "x.n", bounds) if bounds.kind in KINDS else "element_at(__exact, i + 1)",
         "one_minus": "1D - x.p_obs",
         "top_prob": "CASE WHEN x.observed = x.predicted THEN 0D ELSE x.p_top END",
         "difference": "x.p_top - x.p_obs",
     }[measure]
-    if deviation is None:
-        raise ValueError("records with nulls on their paths need bounds of a closed form")
     guard = "x.observed IS NULL" if null_class == "skip" else "false"
-    mixed = coded.where(blank).select("__row", F.array(*[_mixed(c, t, model) for c, t in trees.items()]).alias("f")).select("__row", F.expr("transform(f, y -> named_struct('y', y, 'p_top', array_max(y.p)))").alias("f"))
-    told = "transform(f, z -> named_struct('attr', z.y.attr, 'observed', z.y.observed, 'predicted', element_at(z.y.classes, cast(array_position(z.y.p, z.p_top) AS int)), 'p_top', z.p_top, 'p_obs', coalesce(get(z.y.p, cast(array_position(z.y.classes, z.y.observed) AS int) - 1), 0D), 'n', z.y.n))"
-    slow = mixed.select("__row", F.expr(told).alias("f")).select("__row.*", F.expr(f"transform(f, x -> named_struct('attr', x.attr, 'observed', x.observed, 'predicted', x.predicted, 'p_top', x.p_top, 'p_obs', x.p_obs, 'n', x.n, 'conf', CASE WHEN {guard} OR x.n <= 0 THEN 0D ELSE {deviation} END))").alias("findings"))
-    return fast.union(slow)
+    told = "transform(__mixed, y -> named_struct('attr', y.attr, 'observed', y.observed, 'predicted', element_at(y.classes, cast(array_position(y.p, array_max(y.p)) AS int)), 'p_top', array_max(y.p), 'p_obs', coalesce(get(y.p, cast(array_position(y.classes, y.observed) AS int) - 1), 0D), 'n', y.n))"
+    coded = coded.select("__row", F.when(F.col("__mixed").isNull(), fast).alias("__fast"), F.expr(told).alias("__told"))
+    if "__exact" in deviation:
+        parts = [F.expr(f"transform(__told, x -> x.{k})") for k in ("p_top", "p_obs", "n")]
+        coded = coded.withColumn("__exact", _exact(bounds)(*parts))
+    slow = F.expr(f"transform(__told, (x, i) -> named_struct('attr', x.attr, 'observed', x.observed, 'predicted', x.predicted, 'p_top', x.p_top, 'p_obs', x.p_obs, 'n', x.n, 'conf', CASE WHEN {guard} OR x.n <= 0 THEN 0D ELSE {deviation} END))")
+    return coded.select("__row.*", F.coalesce("__fast", slow).alias("findings"))
 
 
 def _names(model: StructureModel) -> list[str]:
@@ -98,8 +156,8 @@ def _names(model: StructureModel) -> list[str]:
 
 
 def score(df: DataFrame, model: StructureModel, measure: str = "error_conf", combine: str = "max", null_class: str = "skip") -> DataFrame:
-    """Adds findings, ``conf`` (the highest, or the sum of all), ``worst_attr`` and ``proposal``."""
-    rows = findings(df, model, measure, null_class)
+    """Adds findings, ``conf`` (the highest, or the sum of all), ``worst_attr`` and ``proposal``, in place of columns so named."""
+    rows = findings(df.drop("conf", "worst_attr", "proposal"), model, measure, null_class)
     order = {a: i for i, a in enumerate(model.trees)}
     rank = F.create_map(*[F.lit(x) for a, i in order.items() for x in (a, -i)])
     worst = F.array_max(F.transform("findings", lambda f: F.struct(F.round(f["conf"], 12).alias("conf"), rank[f["attr"]].alias("first"), f["attr"].alias("attr"), f["predicted"].alias("predicted"))))

@@ -1,7 +1,7 @@
 """Level-wise induction of one decision tree per attribute, from counts only.
 
-All trees grow together: each level takes one aggregate of (tree, node, attribute, value, class) weights over
-the encoded table and brings back the chosen splits with their cells. Rows are routed by an expression that
+All trees grow together: equal encoded records are counted once, and each level takes one aggregate of (tree, node,
+attribute, value, class) weights over what is left and brings back the chosen splits with their cells. Rows are routed by an expression that
 is compiled from the trees so far, so nothing is stored per row and lineage doesn't grow.
 """
 
@@ -143,7 +143,7 @@ def _cells(table: DataFrame, trees: dict[str, Node], bases: dict[str, list[str]]
     def item(cls: str, root: Node, open_ids: list[int]) -> str:
         pairs = "array(" + ", ".join(f"named_struct('attr', {_text(b)}, 'value', `{b}`)" for b in bases[cls]) + ")"
         at = f"filter({routes(root, params)}, r -> r.node IN ({', '.join(map(str, open_ids))}))"
-        seen = f"transform({at}, r -> named_struct('tree', {_text(cls)}, 'node', r.node, 'w', r.w, 'class', `{cls}`, 'pairs', {pairs}))"
+        seen = f"transform({at}, r -> named_struct('tree', {_text(cls)}, 'node', r.node, 'w', r.w * `{WEIGHT}`, 'class', `{cls}`, 'pairs', {pairs}))"
         return f"CASE WHEN `{cls}` IS NOT NULL THEN {seen} ELSE array() END"
 
     open_ids = {cls: [n.id for _, n in root.leaves() if n.open] for cls, root in trees.items()}
@@ -210,6 +210,26 @@ def settle(node: Node, params: Params) -> None:
         node.collapse()
 
 
+#: Name of the column that holds how many records an encoded row stands for.
+WEIGHT = "__weight"
+
+
+def weighted(table: DataFrame, least_shrink: float = 4.0) -> DataFrame:
+    """Encoded rows with ``WEIGHT``: equal rows as one if that leaves at most 1 in ``least_shrink``, else every row by itself.
+
+    One sketch decides, so a table that doesn't shrink is not exchanged. The counts are the same either way. The
+    result is persisted.
+    """
+    table = table.persist()
+    size = table.agg(F.count("*").alias("n"), F.approx_count_distinct(F.xxhash64(*table.columns)).alias("kinds")).first()
+    if size.n and size.kinds * least_shrink <= size.n:
+        whole = table.groupBy(*table.columns).agg(F.count("*").cast("double").alias(WEIGHT)).persist()
+        whole.count()
+        table.unpersist()
+        return whole
+    return table.withColumn(WEIGHT, F.lit(1.0)).persist()
+
+
 def induce(df: DataFrame, nominal: list[str], ordered: list[str] = (), params: Params = Params(), base_attrs: dict[str, list[str]] | None = None, classes: list[str] | None = None) -> StructureModel:
     """One tree per class attribute over the others (or over ``base_attrs``). A null class value trains nothing."""
     from .contingency import bin_edges
@@ -218,11 +238,11 @@ def induce(df: DataFrame, nominal: list[str], ordered: list[str] = (), params: P
     names = [*nominal, *ordered]
     classes = classes or names
     bases = {c: [b for b in (base_attrs or {}).get(c, names) if b != c] for c in classes}
-    table = encoded(df.select(*names), list(nominal), edges).persist()
+    table = weighted(encoded(df.select(*names), list(nominal), edges))
     least = 1.0 if params.prune in ("none", "pessimistic") else float(min_inst(params.min_conf, params.bounds))
     trees = {c: Node(0) for c in classes}
     ids = {c: 1 for c in classes}
-    totals = table.select(F.explode(F.array(*[F.struct(F.lit(c).alias("tree"), F.col(c).alias("class")) for c in classes])).alias("x")).select("x.*").where("class is not null").groupBy("tree", "class").count()
+    totals = table.select(WEIGHT, F.explode(F.array(*[F.struct(F.lit(c).alias("tree"), F.col(c).alias("class")) for c in classes])).alias("x")).select("x.*", WEIGHT).where("class is not null").groupBy("tree", "class").agg(F.sum(WEIGHT).alias("count"))
     for r in totals.collect():  # class values x trees
         trees[r.tree].counts[r["class"]] = float(r["count"])
     passes = 0

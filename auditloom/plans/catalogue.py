@@ -566,7 +566,7 @@ def _sweep(name: str, settings: list[float], sql_of):
     def run(spark, d):
         out = None
         for x in settings:
-            m = evaluate.rates(evaluate.detection_matrix(one_level(polluted(spark, d, 0.05 * x)))).select(F.lit(float(x)).alias("setting"), "sensitivity", "specificity")
+            m = evaluate.rates(evaluate.detection_matrix(one_level(polluted(spark, d, 0.05 * x), max_depth=1))).select(F.lit(float(x)).alias("setting"), "sensitivity", "specificity")
             out = m if out is None else out.union(m)
         return out
 

@@ -7,8 +7,9 @@ from pyspark.sql import functions as F
 
 from ..functions.bounds import Bounds, error_conf_sql
 from ..functions.draws import draw_sql
-from ..operators.alternatives import leaf_table
 from ..operators.pollute import WrongValue, pollute, truth
+from ..operators.score import findings
+from ..operators.tree import Params, induce
 from ..sources import NOMINAL, WIDE_SQL, audit_wide
 
 #: The five regions, in the alphabet's order.
@@ -31,14 +32,18 @@ def polluted_sql(p: float = P_WRONG) -> str:
  pw AS (SELECT *, r_name <> r_clean AS corrupted FROM pw0)"""
 
 
-def one_level(dirty: DataFrame, measure: str = "error_conf") -> DataFrame:
-    """Every row with the share of its region among its nation, the leaf's size and majority, and ``conf``.
+def one_level(dirty: DataFrame, measure: str = "error_conf", max_depth: int = 3) -> DataFrame:
+    """Every row with what the tool finds on its region: p, top, n, predicted, ``conf`` and ``flagged``.
 
-    The leaf table has nations x regions rows, so its join is a broadcast.
+    The region's tree is induced from the relation over the other five nominal attributes; nothing tells it
+    which of them matters. The SQL counts nations by regions, so both agree only if the tree has found that.
     """
-    leaf = leaf_table(dirty, "r_name", ["n_name"]).select("n_name", F.col("class").alias("r_name"), (F.col("cell") / F.col("n")).alias("p"), (F.col("top") / F.col("n")).alias("top"), "n", "predicted")
-    formula = {"error_conf": error_conf_sql("top", "p", "n", BOUNDS), "one_minus": "1D - p", "top_prob": "CASE WHEN r_name = predicted THEN 0D ELSE top END", "difference": "top - p"}[measure]
-    return dirty.join(F.broadcast(leaf), ["n_name", "r_name"]).withColumn("conf", F.expr(formula)).withColumn("flagged", F.col("conf") >= MIN_CONF)
+    model = induce(dirty, list(NOMINAL), [], Params(floor=MIN_CONF, max_depth=max_depth), classes=["r_name"])
+    found = F.get("findings", F.lit(0))
+    rows = findings(dirty, model, measure).withColumn("__found", found).drop("findings")
+    names = (("p_obs", "p"), ("p_top", "top"), ("n", "n"), ("predicted", "predicted"), ("conf", "conf"))
+    rows = rows.select(*[c for c in rows.columns if c != "__found"], *[F.col(f"__found.{k}").alias(v) for k, v in names])
+    return rows.withColumn("flagged", F.col("conf") >= MIN_CONF)
 
 
 def one_level_sql(measure: str = "error_conf", p: float = P_WRONG) -> str:

@@ -17,6 +17,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """``df`` dealt over all cores if its files give fewer tasks than that; a table of many files stays as it is."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df if df.rdd.getNumPartitions() >= cores else df.repartition(cores)
+
+
 def read(spark: SparkSession, path: str, kind: str = "parquet", schema: str | None = None, **options) -> DataFrame:
     """A table from parquet, csv, json, orc or text files."""
     reader = spark.read.format(kind).options(**options)
@@ -30,20 +36,20 @@ def write(df: DataFrame, path: str, kind: str = "parquet", by: tuple[str, ...] =
 
 
 def audit_wide(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """lineitem with the dimensions of its order; ``rid`` names the row by its key columns.
+    """lineitem with the dimensions of its order; ``rid`` names the row by its key columns and its ship date.
 
-    Rows of equal key columns are numbered within their key, so no step sorts or numbers the whole table.
+    Nothing sorts or numbers the table: rows that agree in all of these columns have the same ``rid``.
     """
-    line = table(spark, sf_dir, "lineitem").select(*WIDE_KEY, "l_returnflag", "l_quantity")
+    line = spread(table(spark, sf_dir, "lineitem").select(*WIDE_KEY, "l_returnflag", "l_quantity"))
     order = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_orderstatus", "o_orderpriority")
     customer = table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey", "c_mktsegment")
     places = table(spark, sf_dir, "nation").join(table(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey")).select("n_nationkey", "n_name", "r_name")
     wide = line.join(order, F.col("l_orderkey") == F.col("o_orderkey")).join(customer, F.col("o_custkey") == F.col("c_custkey")).join(F.broadcast(places), F.col("c_nationkey") == F.col("n_nationkey"))
-    key = F.concat_ws("-", *[F.col(c).cast("string") for c in WIDE_KEY[:4]], F.round(F.col("l_extendedprice") * 100).cast("long").cast("string"))
+    key = F.concat_ws("-", *[F.col(c).cast("string") for c in WIDE_KEY[:4]], F.date_format("l_shipdate", "yyyyMMdd"), F.round(F.col("l_extendedprice") * 100).cast("long").cast("string"))
     return wide.select(key.alias("rid"), *NOMINAL, F.to_date("l_shipdate").alias("l_shipdate"), F.col("l_quantity").cast("double").alias("l_quantity"))
 
 
-WIDE_SQL = """(SELECT concat_ws('-', CAST(l_orderkey AS VARCHAR), CAST(l_partkey AS VARCHAR), CAST(l_suppkey AS VARCHAR), CAST(l_linenumber AS VARCHAR), CAST(CAST(round(l_extendedprice * 100) AS BIGINT) AS VARCHAR)) AS rid,
+WIDE_SQL = """(SELECT concat_ws('-', CAST(l_orderkey AS VARCHAR), CAST(l_partkey AS VARCHAR), CAST(l_suppkey AS VARCHAR), CAST(l_linenumber AS VARCHAR), strftime(l_shipdate, '%Y%m%d'), CAST(CAST(round(l_extendedprice * 100) AS BIGINT) AS VARCHAR)) AS rid,
  n_name, r_name, c_mktsegment, o_orderstatus, o_orderpriority, l_returnflag, CAST(l_shipdate AS DATE) AS l_shipdate, CAST(l_quantity AS DOUBLE) AS l_quantity
  FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey)"""
 
