@@ -467,12 +467,22 @@ def c35_prior(spark, d):
     return alternatives.leaf_table(audit_wide(spark, d), "r_name").select("class", F.col("cell").alias("n"), _r(F.col("cell") / F.col("n"), "p"))
 
 
-@query(f"WITH {polluted_sql()} SELECT count(*) AS n, count(*) FILTER (WHERE r_name = r_clean) AS alike_n, count(*) AS predicted_clean_n FROM pw")
+_BAYES = "log_of(cn::DOUBLE / t) + " + " + ".join(f"log_of((coalesce(k{i}, 0) + 1)::DOUBLE / (cn + v{i}))" for i in (1, 2))
+
+
+@query(
+    f"WITH {polluted_sql()}, pr AS (SELECT r_name AS class, count(*) AS cn, sum(count(*)) OVER () AS t FROM pw GROUP BY 1), k1 AS (SELECT r_name AS class, n_name, count(*) AS k1 FROM pw GROUP BY ALL), k2 AS (SELECT r_name AS class, c_mktsegment, count(*) AS k2 FROM pw GROUP BY ALL), "
+    "v AS (SELECT count(DISTINCT n_name) AS v1, count(DISTINCT c_mktsegment) AS v2 FROM pw), cells AS (SELECT n_name, c_mktsegment, r_name, r_clean, count(*) AS m FROM pw GROUP BY ALL), "
+    f"lp AS (SELECT n_name, c_mktsegment, class, round({_BAYES.replace('log_of', 'ln')}, 9) AS lp, {_BAYES.replace('log_of', 'ln')} AS raw FROM (SELECT DISTINCT n_name, c_mktsegment FROM pw) CROSS JOIN pr CROSS JOIN v LEFT JOIN k1 USING (class, n_name) LEFT JOIN k2 USING (class, c_mktsegment)), "
+    "best AS (SELECT n_name, c_mktsegment, arg_max(class, (lp, class)) AS predicted, exp(max(lp)) / sum(exp(raw)) AS share FROM lp GROUP BY ALL) "
+    "SELECT predicted, sum(m)::BIGINT AS n, coalesce(sum(m) FILTER (WHERE r_name = predicted), 0)::BIGINT AS alike_n, coalesce(sum(m) FILTER (WHERE r_clean = predicted), 0)::BIGINT AS predicted_clean_n, round(sum(m * round(share, 6)) / sum(m), 4) AS mean_share FROM cells JOIN best USING (n_name, c_mktsegment) GROUP BY predicted"
+)
 def c31_naive_bayes(spark, d):
+    """Per predicted region: records, how many say or said so, and the mean posterior."""
     dirty = polluted(spark, d)
     nb = alternatives.naive_bayes(dirty, "r_name", ["n_name", "c_mktsegment"]).join(dirty.select("rid", F.col("clean.r_name").alias("truth")), "rid")
     n = lambda c: F.sum(F.when(c, 1).otherwise(0))
-    return nb.agg(F.count("*").alias("n"), n(F.col("observed") == F.col("predicted")).alias("alike_n"), n(F.col("truth") == F.col("predicted")).alias("predicted_clean_n"))
+    return nb.groupBy("predicted").agg(F.count("*").alias("n"), n(F.col("observed") == F.col("predicted")).alias("alike_n"), n(F.col("truth") == F.col("predicted")).alias("predicted_clean_n"), F.round(F.avg("share"), 4).alias("mean_share"))
 
 
 @query()

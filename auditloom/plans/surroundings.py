@@ -9,7 +9,7 @@ from ..functions.bounds import Bounds, min_inst, normal_quantile
 from ..operators import evaluate
 from ..operators import score as scoring
 from ..operators.tree import Params, induce, rules
-from ..sources import NOMINAL, WIDE_SQL, audit_wide, table
+from ..sources import NOMINAL, WIDE_SQL, audit_wide, read, table, write
 from .catalogue import _LEAF, ORACLES, query
 from .wide import BOUNDS, MIN_CONF, one_level, one_level_sql, polluted
 
@@ -170,3 +170,39 @@ def c30_constraints(spark, d):
     """The structure as probabilistic constraints: what a nation's region is, with the lower bound of its share."""
     leaf = one_level(polluted(spark, d)).groupBy("n_name").agg(F.first("n").cast("double").alias("n"), F.first("top").alias("top"), F.first("predicted").alias("predicted"))
     return leaf.select(F.lit("r_name").alias("class_attr"), "n_name", "predicted", F.round(BOUNDS.column("top", "n", -1), 6).alias("lower"))
+
+
+# ---- parameters of the inducer, readers and writers ----
+
+
+@query("SELECT 'r_name' AS class_attr, 0::BIGINT AS splits")
+def c02_excluded_bases(spark, d):
+    """Without the nation among its bases, the region's tree finds nothing to split on."""
+    m = induce(polluted(spark, d), list(NOMINAL), [], Params(floor=MIN_CONF), {"r_name": [a for a in NOMINAL if a != "n_name"]}, ["r_name"])
+    return spark.createDataFrame([("r_name", sum(1 for path, _ in m.trees["r_name"].leaves() if path))], "class_attr string, splits long")
+
+
+@query(f"{_LEAF} SELECT useful, count(*) FILTER (WHERE flagged) AS flagged_n FROM sc CROSS JOIN (VALUES ('all'), ('kept')) AS u(useful) GROUP BY useful")
+def c29_useful_rules(spark, d):
+    """Flags with all rules, and with those alone that are useful: the same."""
+    dirty = polluted(spark, d)
+    m = induce(dirty, list(NOMINAL), [], Params(floor=MIN_CONF, useful="expected"), classes=["r_name"])
+    kept = F.array(F.lit(""), *[F.lit(r["rule"]) for r in rules(m)])
+    found = scoring.flag(scoring.score(dirty, m)).where("flagged").withColumn("rule", F.concat(F.lit("n_name = "), "n_name"))
+    both = found.select(F.explode(F.array(F.lit("all"), F.when(F.array_contains(kept, F.col("rule")), F.lit("kept")))).alias("useful")).where("useful is not null")
+    return both.groupBy("useful").agg(F.count("*").alias("flagged_n"))
+
+
+@query(" UNION ALL ".join(f"SELECT '{k}' AS kind, count(*) AS n, round(sum(p_retailprice), 2) AS total FROM part" for k in ("parquet", "csv", "json", "orc")))
+def o_read_write(spark, d):
+    """A table written and read again in four formats, in the session's warehouse."""
+    import uuid
+
+    rows, out = table(spark, d, "part").select("p_partkey", "p_brand", "p_retailprice"), None
+    home = f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_formats-{uuid.uuid4().hex}"
+    for kind in ("parquet", "csv", "json", "orc"):
+        write(rows, f"{home}/{kind}", kind, ("p_brand",))
+        back = read(spark, f"{home}/{kind}", kind, "p_partkey long, p_retailprice double, p_brand string")
+        one = back.agg(F.count("*").alias("n"), F.round(F.sum("p_retailprice"), 2).alias("total")).select(F.lit(kind).alias("kind"), "n", "total")
+        out = one if out is None else out.union(one)
+    return out

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -58,7 +59,19 @@ def drift(stream: DataFrame, key: str, value: str, expected: dict[str, float], l
 
 
 def run_once(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Runs a query over all input there is and returns its result as a table (for tests and small results)."""
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """Runs a query over all input there is and returns its result as a table.
+
+    State goes to a folder of its own in ``spark.checkpoint.dir`` where that is set, which all executors share. What is
+    appended is written to files there; the other modes rewrite rows, so they come back through the memory sink
+    and suit results of bounded size (one row for each group).
+    """
+    spark = stream.sparkSession
+    shared = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    home = f"{shared.rstrip('/')}/streams/{name}-{uuid.uuid4().hex}" if shared else None
+    writer = stream.writeStream.outputMode(mode).trigger(availableNow=True)
+    if home:
+        writer = writer.option("checkpointLocation", f"{home}/state")
+    to_files = home is not None and mode == "append"
+    query = (writer.format("parquet").option("path", f"{home}/rows") if to_files else writer.format("memory").queryName(name)).start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+    return spark.read.schema(stream.schema).parquet(f"{home}/rows") if to_files else spark.table(name)
