@@ -55,11 +55,11 @@ def linear_regression(df: DataFrame, x: str, y: str) -> DataFrame:
     return s.select("n", F.round(slope, 6).alias("slope"), F.round(F.col("my") - slope * F.col("mx"), 6).alias("intercept"), F.round(F.sqrt(F.greatest(F.lit(0.0), F.col("vy") - slope * F.col("cxy"))), 6).alias("residual"))
 
 
-def neighbours(df: DataFrame, queries: DataFrame, cls: str, bases: list[str], k: int = 5, key: str = "rid") -> DataFrame:
-    """Rows (key, predicted), one per query: majority class among the k other records that agree in most ``bases``.
+def neighbour_votes(df: DataFrame, queries: DataFrame, cls: str, bases: list[str], k: int = 5, key: str = "rid") -> DataFrame:
+    """Rows (q, class, v): the classes of the k other records that agree in most ``bases`` with a query, and how many have each.
 
-    Exact: all records with a class are candidates; ties go to the lesser key, equal votes to the greater class. A
-    null agrees with nothing. Keys must differ; a query without candidates has a null prediction.
+    Exact: all records with a class are candidates; ties go to the lesser key. A null agrees with nothing. Keys must
+    differ; a query without candidates has one row with a null class and no votes.
     Per combination of values only the k + 1 least keys can be among the nearest (one of them may be the query
     itself), and the same holds for the records that agree in a given subset of ``bases``: whoever follows them
     there has k records before it that agree in as many attributes or more. So a combination looks up its group
@@ -84,7 +84,12 @@ def neighbours(df: DataFrame, queries: DataFrame, cls: str, bases: list[str], k:
     near = met.groupBy("tuple", "rec").agg(F.max(F.bit_count("subset")).alias("same"), F.first("class").alias("class"))
     near = least(near, ["tuple"], [F.desc("same"), "rec"], k + 1).groupBy("tuple").agg(F.array_sort(F.collect_list(F.struct("place", "rec", "class"))).alias("near"))
     others = F.slice(F.filter("near", lambda x: x["rec"] != F.col("q")), 1, k)
-    votes = asked.join(near, "tuple", "left").select("q", F.explode_outer(F.transform(others, lambda x: x["class"])).alias("class")).groupBy("q", "class").agg(F.count("class").alias("v"))
+    return asked.join(near, "tuple", "left").select("q", F.explode_outer(F.transform(others, lambda x: x["class"])).alias("class")).groupBy("q", "class").agg(F.count("class").alias("v"))
+
+
+def neighbours(df: DataFrame, queries: DataFrame, cls: str, bases: list[str], k: int = 5, key: str = "rid") -> DataFrame:
+    """Rows (key, predicted), one per query: majority class of its ``neighbour_votes``, equal votes to the greater class."""
+    votes = neighbour_votes(df, queries, cls, bases, k, key)
     return votes.groupBy(F.col("q").alias(key)).agg(F.max_by("class", F.struct("v", "class")).alias("predicted"))
 
 

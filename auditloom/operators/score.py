@@ -181,6 +181,34 @@ def correct(scored: DataFrame, model: StructureModel, min_conf: float = 0.8) ->
     return scored.select(*[F.when(use & (F.col("worst_attr") == c), F.col("proposal").cast(scored.schema[c].dataType)).otherwise(F.col(c)).alias(c) if c in model.trees and c not in model.edges else F.col(c) for c in scored.columns])
 
 
+def correct_jointly(scored: DataFrame, model: StructureModel, min_conf: float = 0.8) -> DataFrame:
+    """The one nominal value of a flagged record whose change leaves least to find, replaced by its tree's prediction.
+
+    Where attributes determine each other, the tree of the right one may be the surer, as it looks at the wrong one.
+    So every attribute that its own tree doubts is tried: the record is scored again with the prediction in its place,
+    and the change with the fewest findings of ``min_conf`` and then the least confidence left is made, if that clears one.
+    Equal trials go to the surer finding. Only flagged records are scored again, once for each nominal attribute; a
+    reader of ``scored`` reads it twice.
+    """
+    use = F.col("conf") >= min_conf
+    trees = [c for c in model.trees if c not in model.edges]
+    names = _names(model)
+    left = lambda fs: F.size(F.filter(fs, lambda f: f["conf"] >= min_conf))
+    rows = scored.where(use).select(F.struct(*scored.columns).alias("__was"), *names)
+    for i, c in enumerate(trees):
+        doubt = F.get(F.filter("__was.findings", lambda f, c=c: (f["attr"] == c) & (f["conf"] > 0)), F.lit(0))
+        tried = rows.withColumn("__new", doubt["predicted"].cast(scored.schema[c].dataType)).withColumn(c, F.coalesce("__new", F.col(c)))
+        tried = findings(tried, model)
+        trial = F.struct(left(F.col("findings")).alias("left"), F.round(F.aggregate("findings", F.lit(0.0), lambda s, f: s + f["conf"]), 9).alias("rest"), (-doubt["conf"]).alias("doubt"), F.lit(i).alias("place"), doubt["predicted"].alias("new"))
+        rows = tried.withColumn(f"__try{i}", F.when(F.col("__new").isNotNull(), trial)).drop("findings", "__new").withColumn(c, F.col(f"__was.{c}"))
+    best = F.array_min(F.array(*[F.col(f"__try{i}") for i in range(len(trees))]))
+    rows = rows.select("__was", best.alias("__best"))
+    rows = rows.withColumn("__best", F.when(F.col("__best.left") < left(F.col("__was.findings")), F.col("__best")))
+    made = {c: F.when(F.col("__best.place") == i, F.col("__best.new").cast(scored.schema[c].dataType)) for i, c in enumerate(trees)}
+    changed = rows.select(*[F.coalesce(made[c], F.col(f"__was.{c}")).alias(c) if c in made else F.col(f"__was.{c}").alias(c) for c in scored.columns])
+    return scored.where(~use).unionByName(changed)
+
+
 def complete(df: DataFrame, model: StructureModel, min_share: float = 0.8) -> DataFrame:
     """Missing nominal values filled by the prediction, where its share is at least ``min_share``."""
     rows = findings(df, model, null_class="skip")

@@ -14,7 +14,7 @@ from ..functions.draws import draw, draw_sql
 from ..logic.formula import And, Atom, Or, Rule, from_json, negate, to_dnf, to_json
 from ..logic.rulegen import check_rules, generate_rules
 from ..logic.satisfy import Domain, can_add, is_natural_set, satisfiable, satisfiable_exact
-from ..operators import alternatives, contingency, evaluate, generate, pollute, scrub
+from ..operators import alternatives, contingency, evaluate, families, generate, pollute, scrub
 from ..operators import score as scoring
 from ..operators.tree import Params, induce, rules
 from ..sources import NOMINAL, WIDE_SQL, audit_wide, table
@@ -485,6 +485,31 @@ def c31_naive_bayes(spark, d):
     return nb.groupBy("predicted").agg(F.count("*").alias("n"), n(F.col("observed") == F.col("predicted")).alias("alike_n"), n(F.col("truth") == F.col("predicted")).alias("predicted_clean_n"), F.round(F.avg("share"), 4).alias("mean_share"))
 
 
+_FAMILY_BASES = ["n_name", "c_mktsegment"]
+_BAYES_SHARES = (
+    "pr AS (SELECT r_name AS class, count(*) AS cn, sum(count(*)) OVER () AS t FROM pw GROUP BY 1), k1 AS (SELECT r_name AS class, n_name, count(*) AS k1 FROM pw GROUP BY ALL), k2 AS (SELECT r_name AS class, c_mktsegment, count(*) AS k2 FROM pw GROUP BY ALL), "
+    "v AS (SELECT count(DISTINCT n_name) AS v1, count(DISTINCT c_mktsegment) AS v2 FROM pw), "
+    f"lp AS (SELECT n_name, c_mktsegment, class, t, {_BAYES.replace('log_of', 'ln')} AS lp FROM (SELECT DISTINCT n_name, c_mktsegment FROM pw) CROSS JOIN pr CROSS JOIN v LEFT JOIN k1 USING (class, n_name) LEFT JOIN k2 USING (class, c_mktsegment)), "
+    "post AS (SELECT n_name, c_mktsegment, class, t AS n, exp(lp) / sum(exp(lp)) OVER (PARTITION BY n_name, c_mktsegment) AS p FROM lp), "
+    "nb AS (SELECT n_name, c_mktsegment, class AS r_name, n, p, max(p) OVER (PARTITION BY n_name, c_mktsegment) AS top FROM post), "
+    "pri AS (SELECT class AS r_name, t AS n, cn::DOUBLE / t AS p, max(cn) OVER ()::DOUBLE / t AS top FROM pr)"
+)
+
+
+def _family_sql(name: str, rows: str) -> str:
+    conf = error_conf_sql("top", "p", "n", BOUNDS, duck=True)
+    return f"SELECT '{name}' AS family, {_MATRIX}, round(max(conf), 6) AS highest FROM (SELECT *, conf >= {MIN_CONF}::DOUBLE AS flagged FROM (SELECT corrupted, {conf} AS conf FROM {rows}))"
+
+
+def _families(dirty: DataFrame, found: list[families.Dependency]) -> DataFrame:
+    """One row for each model: its detection matrix and the highest error confidence."""
+    out = []
+    for f in found:
+        s = scoring.flag(families.audit_with(dirty, [f]))
+        out.append(evaluate.detection_matrix(s.withColumn("family", F.lit(f.family)), ("family",)).join(s.agg(_r(F.max("conf"), "highest"))))
+    return reduce(DataFrame.union, out)
+
+
 @query()
 def c32_neighbours(spark, d):
     """Every record is asked, against all others."""
@@ -568,6 +593,31 @@ def e13_quality_profile(spark, d):
     return evaluate.quality_profile(one_level(polluted(spark, d)), list(NOMINAL), "l_shipdate")
 
 
+@query(f"{_LEAF}, {_BAYES_SHARES} " + " UNION ALL ".join(_family_sql(k, v) for k, v in (("prior", "pw JOIN pri USING (r_name)"), ("one_rule", "(SELECT corrupted, n, p, top FROM sc)"), ("naive_bayes", "pw JOIN nb USING (n_name, c_mktsegment, r_name)"))))
+def c20_any_classifier(spark, d):
+    """The region audited by models that aren't trees: whatever tells shares and a size gets error confidences."""
+    dirty = polluted(spark, d)
+    return _families(dirty, [families.prior(dirty, "r_name"), families.one_rule(dirty, "r_name", [a for a in ATTRS if a != "r_name"]), families.naive_bayes(dirty, "r_name", _FAMILY_BASES)])
+
+
+@query()
+def d09_families(spark, d):
+    """All families on one setting: sensitivity, specificity and the highest confidence, the tree beside the others."""
+    dirty = polluted(spark, d).select("rid", "corrupted", *NOMINAL).persist()
+    found = [families.prior(dirty, "r_name"), families.one_rule(dirty, "r_name", _FAMILY_BASES), families.naive_bayes(dirty, "r_name", _FAMILY_BASES), families.nearest(dirty, "r_name", _FAMILY_BASES)]
+    tree = one_level(dirty).withColumn("family", F.lit("tree"))
+    rows = evaluate.detection_matrix(tree, ("family",)).join(tree.agg(_r(F.max("conf"), "highest"))).union(_families(dirty, found))
+    return evaluate.rates(rows.select("tp", "fn", "fp", "tn", "family", "highest")).select("family", "highest", "tp", "fn", "fp", "tn", "sensitivity", "specificity")
+
+
+@query("SELECT 'regression' AS family, 0::BIGINT AS flagged_n, count(*) AS n FROM part")
+def c34_regression_conf(spark, d):
+    """A price that follows its key exactly: the fit explains every bin, so nothing is flagged."""
+    part = table(spark, d, "part").select("p_partkey", (F.col("p_partkey") % 1000).cast("double").alias("k"), "p_retailprice")
+    s = scoring.flag(families.audit_with(part, [families.regression(part, "p_retailprice", ["k"])]))
+    return s.agg(F.lit("regression").alias("family"), F.sum(F.col("flagged").cast("long")).alias("flagged_n"), F.count("*").alias("n"))
+
+
 # ---- workloads ----
 
 
@@ -595,9 +645,12 @@ def base_run(spark: SparkSession, n: int, n_rules: int, factor: float, seed: int
     m = induce(dirty, nominal, ["dt", "x"], Params(floor=MIN_CONF, max_depth=2, min_better=1e-4))
     scored = scoring.flag(scoring.score(dirty, m)).persist()
     now = F.struct(*[f"`{f.name}`" for f in dirty.schema["clean"].dataType.fields])
-    mended = scoring.correct(scored, m).select((F.size("changed") == 0).alias("was"), now.eqNullSafe(F.col("clean")).alias("is"))
-    gain = evaluate.correction_matrix(mended, F.col("was"), F.col("is")).select("gain")
-    row = evaluate.rates(evaluate.detection_matrix(scored)).join(gain).select(F.lit(n).alias("records"), F.lit(n_rules).alias("rules"), F.lit(float(factor)).alias("factor"), "tp", "fn", "fp", "tn", "sensitivity", "specificity", "gain")
+    def gain_of(mended: DataFrame, name: str) -> DataFrame:
+        kept = mended.select((F.size("changed") == 0).alias("was"), now.eqNullSafe(F.col("clean")).alias("is"))
+        return evaluate.correction_matrix(kept, F.col("was"), F.col("is")).select(F.col("gain").alias(name))
+
+    row = evaluate.rates(evaluate.detection_matrix(scored)).join(gain_of(scoring.correct(scored, m), "gain")).join(gain_of(scoring.correct_jointly(scored, m), "joint_gain"))
+    row = row.select(F.lit(n).alias("records"), F.lit(n_rules).alias("rules"), F.lit(float(factor)).alias("factor"), "tp", "fn", "fp", "tn", "sensitivity", "specificity", "gain", "joint_gain")
     out = spark.createDataFrame(row.collect(), row.schema)
     scored.unpersist()
     dirty.unpersist()
@@ -636,7 +689,7 @@ def w03_factor(spark, d):
 def w04_correction_follows(spark, d):
     """Correlation of the correction gain with sensitivity over settings, and the least specificity among them."""
     rows = _series(spark, [(1_000, 100, 1.0), (4_000, 100, 1.0), (10_000, 100, 1.0), (10_000, 0, 1.0), (10_000, 25, 1.0), (10_000, 100, 3.0), (10_000, 100, 5.0)])
-    return rows.agg(F.count("*").alias("settings"), _r(F.corr("sensitivity", "gain"), "correlation"), F.min("specificity").alias("least_specificity"))
+    return rows.agg(F.count("*").alias("settings"), _r(F.corr("sensitivity", "gain"), "correlation"), _r(F.corr("sensitivity", "joint_gain"), "joint_correlation"), F.min("specificity").alias("least_specificity"))
 
 
 @query(f"WITH {one_level_sql(p=0.01)} SELECT rid, round(conf, 6) AS conf, predicted AS proposal, corrupted FROM sc ORDER BY round(conf, 9) DESC, rid LIMIT 200")
