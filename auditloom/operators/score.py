@@ -194,9 +194,13 @@ def correct_jointly(scored: DataFrame, model: StructureModel, min_conf: float =
     trees = [c for c in model.trees if c not in model.edges]
     names = _names(model)
     left = lambda fs: F.size(F.filter(fs, lambda f: f["conf"] >= min_conf))
+
+    def doubt_of(c: str) -> Column:
+        return F.get(F.filter("__was.findings", lambda f: (f["attr"] == c) & (f["conf"] > 0)), F.lit(0))
+
     rows = scored.where(use).select(F.struct(*scored.columns).alias("__was"), *names)
     for i, c in enumerate(trees):
-        doubt = F.get(F.filter("__was.findings", lambda f, c=c: (f["attr"] == c) & (f["conf"] > 0)), F.lit(0))
+        doubt = doubt_of(c)
         tried = rows.withColumn("__new", doubt["predicted"].cast(scored.schema[c].dataType)).withColumn(c, F.coalesce("__new", F.col(c)))
         tried = findings(tried, model)
         trial = F.struct(left(F.col("findings")).alias("left"), F.round(F.aggregate("findings", F.lit(0.0), lambda s, f: s + f["conf"]), 9).alias("rest"), (-doubt["conf"]).alias("doubt"), F.lit(i).alias("place"), doubt["predicted"].alias("new"))
