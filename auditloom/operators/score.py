@@ -187,29 +187,29 @@ def correct_jointly(scored: DataFrame, model: StructureModel, min_conf: float =
     Where attributes determine each other, the tree of the right one may be the surer, as it looks at the wrong one.
     So every attribute that its own tree doubts is tried: the record is scored again with the prediction in its place,
     and the change with the fewest findings of ``min_conf`` and then the least confidence left is made, if that clears one.
-    Equal trials go to the surer finding. Only flagged records are scored again, once for each nominal attribute; a
-    reader of ``scored`` reads it twice.
+    Equal trials go to the surer finding. Only flagged records are scored again, once for each doubted attribute, and
+    exchanged once by their values, so no column may be a map; equal records stay as many as they are. A reader of
+    ``scored`` reads it twice.
     """
     use = F.col("conf") >= min_conf
     trees = [c for c in model.trees if c not in model.edges]
-    names = _names(model)
     left = lambda fs: F.size(F.filter(fs, lambda f: f["conf"] >= min_conf))
 
-    def doubt_of(c: str) -> Column:
-        return F.get(F.filter("__was.findings", lambda f: (f["attr"] == c) & (f["conf"] > 0)), F.lit(0))
-
-    rows = scored.where(use).select(F.struct(*scored.columns).alias("__was"), *names)
-    for i, c in enumerate(trees):
-        doubt = doubt_of(c)
-        tried = rows.withColumn("__new", doubt["predicted"].cast(scored.schema[c].dataType)).withColumn(c, F.coalesce("__new", F.col(c)))
-        tried = findings(tried, model)
-        trial = F.struct(left(F.col("findings")).alias("left"), F.round(F.aggregate("findings", F.lit(0.0), lambda s, f: s + f["conf"]), 9).alias("rest"), (-doubt["conf"]).alias("doubt"), F.lit(i).alias("place"), doubt["predicted"].alias("new"))
-        rows = tried.withColumn(f"__try{i}", F.when(F.col("__new").isNotNull(), trial)).drop("findings", "__new").withColumn(c, F.col(f"__was.{c}"))
-    best = F.array_min(F.array(*[F.col(f"__try{i}") for i in range(len(trees))]))
-    rows = rows.select("__was", best.alias("__best"))
-    rows = rows.withColumn("__best", F.when(F.col("__best.left") < left(F.col("__was.findings")), F.col("__best")))
-    made = {c: F.when(F.col("__best.place") == i, F.col("__best.new").cast(scored.schema[c].dataType)) for i, c in enumerate(trees)}
-    changed = rows.select(*[F.coalesce(made[c], F.col(f"__was.{c}")).alias(c) if c in made else F.col(f"__was.{c}").alias(c) for c in scored.columns])
+    def trial_of(i: int, c: str) -> Column:
+        doubt = F.get(F.filter("findings", lambda f: (f["attr"] == c) & (f["conf"] > 0)), F.lit(0))
+        return F.when(doubt["predicted"].isNotNull(), F.struct(F.lit(i).alias("place"), doubt["conf"].alias("conf"), doubt["predicted"].alias("new")))
+
+    trials = F.filter(F.array(*[trial_of(i, c) for i, c in enumerate(trees)]), lambda t: t.isNotNull())
+    rows = scored.where(use).select(F.struct(*scored.columns).alias("__was"), trials.alias("__trials"))
+    rows = rows.select("__was", F.greatest(F.size("__trials"), F.lit(1)).alias("__tries"), F.explode_outer("__trials").alias("__try"))
+    new = lambda i, c: F.when(F.col("__try.place") == i, F.col("__try.new").cast(scored.schema[c].dataType))
+    put = {c: new(i, c) for i, c in enumerate(trees)}
+    again = findings(rows.select("__was", "__tries", "__try", *[(F.coalesce(put[c], F.col(f"__was.{c}")) if c in put else F.col(f"__was.{c}")).alias(c) for c in _names(model)]), model)
+    rest = F.round(F.aggregate("findings", F.lit(0.0), lambda s, f: s + f["conf"]), 9)
+    told = F.when(F.col("__try").isNotNull(), F.struct(left(F.col("findings")).alias("left"), rest.alias("rest"), (-F.col("__try.conf")).alias("doubt"), F.col("__try.place").alias("place"), F.col("__try.new").alias("new")))
+    best = again.groupBy("__was").agg(F.min(told).alias("__try"), (F.count("*") / F.first("__tries")).cast("int").alias("__copies"))
+    best = best.withColumn("__try", F.when(F.col("__try.left") < left(F.col("__was.findings")), F.col("__try"))).withColumn("__copy", F.explode(F.sequence(F.lit(1), "__copies")))
+    changed = best.select(*[(F.coalesce(put[c], F.col(f"__was.{c}")) if c in put else F.col(f"__was.{c}")).alias(c) for c in scored.columns])
     return scored.where(~use).unionByName(changed)
 
 

@@ -82,6 +82,28 @@ class StructureModel:
 
         return json.dumps({"trees": {c: plain(t) for c, t in self.trees.items()}, "edges": self.edges, "bases": self.bases})
 
+    def to_rows(self) -> list[tuple]:
+        """One row a node: (tree, node, parent, branch, attr, threshold, counts as pairs of class and weight)."""
+        out = []
+
+        def walk(cls: str, n: Node, parent: int | None, branch: str | None) -> None:
+            out.append((cls, n.id, parent, branch, n.attr, n.threshold, sorted(n.counts.items())))
+            for value, child in sorted(n.children.items()):
+                walk(cls, child, n.id, value)
+
+        for cls, root in self.trees.items():
+            walk(cls, root, None, None)
+        return out
+
+    @classmethod
+    def from_rows(cls, rows, edges: dict, params: Params = Params(), bases: dict | None = None) -> StructureModel:
+        """The model of ``to_rows``, in any order."""
+        nodes = {(r[0], r[1]): Node(r[1], {k: w for k, w in r[6]}, r[4], r[5], {}, False) for r in rows}
+        for tree, node, parent, branch, *_ in rows:
+            if parent is not None:
+                nodes[tree, parent].children[branch] = nodes[tree, node]
+        return cls({r[0]: nodes[r[0], r[1]] for r in rows if r[2] is None}, edges, params, bases or {r[0]: [] for r in rows})
+
     @classmethod
     def from_json(cls, text: str, params: Params = Params()) -> StructureModel:
         def build(x) -> Node:
@@ -210,6 +232,15 @@ def settle(node: Node, params: Params) -> None:
         node.collapse()
 
 
+#: Columns of a model kept as a table.
+MODEL_ROWS = "tree string, node int, parent int, branch string, attr string, threshold double, counts array<struct<class:string,w:double>>"
+
+
+def model_table(spark, model: StructureModel) -> DataFrame:
+    """A model as a table that SQL can read and any writer keeps: one row a node."""
+    return spark.createDataFrame([(*r[:5], None if r[5] is None else float(r[5]), [(k, float(w)) for k, w in r[6]]) for r in model.to_rows()], MODEL_ROWS)
+
+
 #: Name of the column that holds how many records an encoded row stands for.
 WEIGHT = "__weight"
 

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.bounds import KINDS, Bounds, error_conf_sql, exact_binomial
 from ..functions.draws import draw, draw_sql
+from ..functions.registered import register_error_confidence, register_rules
 from ..logic.formula import And, Atom, Or, Rule, from_json, negate, to_dnf, to_json
 from ..logic.rulegen import check_rules, generate_rules
 from ..logic.satisfy import Domain, can_add, is_natural_set, satisfiable, satisfiable_exact
@@ -407,6 +408,21 @@ def c28_rules(spark, d):
     return spark.createDataFrame(rows, "class_attr string, rule string, n double, predicted string")
 
 
+@query(f"{_LEAF} SELECT 'n_name = ' || n_name AS rule, any_value(n)::DOUBLE AS n, any_value(predicted) AS predicted FROM leaf GROUP BY n_name")
+def g_rules_about(spark, d):
+    """What the table function says about the region."""
+    register_rules(spark, model_of(polluted(spark, d)))
+    return spark.sql("SELECT rule, n, predicted FROM audit_rules_about('r_name')")
+
+
+@query(f"{_LEAF} SELECT n_name, r_name, round({error_conf_sql('top', 'p', 'n', BOUNDS, duck=True)}, 6) AS conf FROM leaf")
+def g_sql_confidence(spark, d):
+    """The registered function over the leaves of nation -> region."""
+    register_error_confidence(spark, BOUNDS)
+    leaf = alternatives.leaf_table(polluted(spark, d), "r_name", ["n_name"])
+    return leaf.select("n_name", F.col("class").alias("r_name"), _r(F.expr("error_confidence(top / n, cell / n, n)"), "conf"))
+
+
 @query(f"{_LEAF} SELECT rid, round(conf, 6) AS conf, 'r_name' AS worst_attr, predicted AS proposal FROM sc WHERE flagged")
 def c19_record_conf(spark, d):
     """All trees induced and combined; flagged records, their worst attribute and proposal."""

@@ -10,8 +10,8 @@ from pyspark.sql import functions as F
 from auditloom.logic.formula import And, Atom, Or, Rule
 from auditloom.logic.rulegen import estimated_share, generate_rules
 from auditloom.logic.satisfy import Domain
-from auditloom.operators import alternatives, generate, score
-from auditloom.operators.tree import Params, StructureModel, induce, rules
+from auditloom.operators import alternatives, families, generate, score
+from auditloom.operators.tree import Params, StructureModel, induce, model_table, rules
 from auditloom.plans.catalogue import DOMAINS, ORACLES, QUERIES, base_run, generated
 from auditloom.streaming import audit_stream, run_once
 
@@ -30,7 +30,7 @@ def plain(v):
     return round(float(v), 5) if isinstance(v, (float, decimal.Decimal)) else v
 
 
-CHOSEN = "a05_complement_partition b06_fit_cpts b12_wrong_value b16_duplicate_delete b19_truth_diff c03_equal_freq_bins c07_gain_ratio c09_threshold_split c11_fractional_counts c15_bounds c19_record_conf c26_expected_conf c28_rules c38_complete c39_decisions d04_rule_sum e01_detection e05_correction w06_single_premise w08_controls o_asof s_tumbling s_session s_repeated_loads s_drift w07_two_premises w11_load_check c25_min_inst c30_constraints o_join_full o_set_except o_agg_sets o_agg_statistics o_win_rank o_win_cume o_range_bins o_date o_array_map".split()
+CHOSEN = "c20_any_classifier c34_regression_conf g_rules_about g_sql_confidence a05_complement_partition b06_fit_cpts b12_wrong_value b16_duplicate_delete b19_truth_diff c03_equal_freq_bins c07_gain_ratio c09_threshold_split c11_fractional_counts c15_bounds c19_record_conf c26_expected_conf c28_rules c38_complete c39_decisions d04_rule_sum e01_detection e05_correction w06_single_premise w08_controls o_asof s_tumbling s_session s_repeated_loads s_drift w07_two_premises w11_load_check c25_min_inst c30_constraints o_join_full o_set_except o_agg_sets o_agg_statistics o_win_rank o_win_cume o_range_bins o_date o_array_map".split()
 
 
 @pytest.mark.parametrize("name", CHOSEN)
@@ -122,3 +122,56 @@ def test_neighbours_equal_brute_force(spark):
         want[q[0]] = max((votes.count(v), v) for v in votes)[1]
     assert sorted(tuple(r) for r in alternatives.neighbours(df, df, "cls", ["a", "b", "c"]).collect()) == sorted(want.items())
     assert alternatives.neighbours(df.limit(1), df.limit(1), "cls", ["a", "b", "c"]).first().predicted is None
+
+
+def small(spark):
+    rng = random.Random(5)
+    rows = [(i, a, "xyz"["abc".index(a)] if i % 50 else "y", "pq"[rng.randrange(2)]) for i, a in enumerate(rng.choices("abc", k=900))]
+    return spark.createDataFrame(rows, "rid long, a string, b string, c string")
+
+
+def test_model_as_table(spark):
+    m = induce(small(spark), ["a", "b", "c"], [], Params(floor=0.8))
+    back = StructureModel.from_rows([tuple(r) for r in model_table(spark, m).collect()], m.edges, m.params, m.bases)
+    assert back.to_json() == m.to_json()
+
+
+def test_families_agree_with_the_leaves(spark):
+    """One rule finds b from a; Bayes agrees on the predictions; what is null or nowhere has no finding."""
+    df = small(spark)
+    rule, bayes = (families.audit_with(df, [f]) for f in (families.one_rule(df, "b", ["a", "c"]), families.naive_bayes(df, "b", ["a", "c"])))
+    counts = {}
+    for r in df.collect():
+        counts.setdefault(r.a, {}).setdefault(r.b, 0)
+        counts[r.a][r.b] += 1
+    for r in rule.collect():
+        f, n = r.findings[0], sum(counts[r.a].values())
+        assert (f.predicted, f.n) == (max(counts[r.a], key=counts[r.a].get), n) and abs(f.p_obs - counts[r.a][r.b] / n) < 1e-12
+        assert (r.proposal == f.predicted) == (r.conf > 0)
+    assert {(r.rid, r.findings[0].predicted) for r in bayes.collect()} == {(r.rid, r.findings[0].predicted) for r in rule.collect()}
+    holed = df.withColumn("b", F.when(F.col("rid") % 7 > 0, F.col("b")))
+    both = families.audit_with(holed, [families.prior(holed, "b"), families.nearest(holed, "b", ["a"], 5)])
+    assert {(r.b is None, len(r.findings)) for r in both.collect()} == {(True, 0), (False, 2)}
+    none = df.limit(0)
+    assert families.audit_with(none, [families.prior(none, "b"), families.one_rule(none, "b", ["a"]), families.naive_bayes(none, "b", ["a"])]).count() == 0
+
+
+def test_several_predictors(spark):
+    rng = random.Random(3)
+    rows = [(i, float(x), y, 4.0 + 2 * x - 3 * y if i else 900.0) for i, (x, y) in enumerate((rng.randrange(100), rng.random()) for _ in range(800))]
+    df = spark.createDataFrame(rows, "rid long, x double, y double, z double")
+    assert [round(v, 6) for v in families.fit_linear(df.where("rid > 0"), "z", ["x", "y"])] == [4.0, 2.0, -3.0]
+    s = score.flag(families.audit_with(df, [families.regression(df, "z", ["x", "y"], 4)]))
+    assert 0 in {r.rid for r in s.where("flagged").collect()} or s.where("rid = 0").first().conf > 0
+
+
+def test_joint_correction_finds_the_wrong_cell(spark):
+    """Three attributes say the same; where one is off, the two that look at it are doubted too."""
+    rows = [(i, v, v, v if i != 4 else "bca"["abc".index(v)]) for i, v in enumerate("abc" * 200)]
+    df = spark.createDataFrame(rows, "rid long, a string, b string, c string")
+    m = induce(df, ["a", "b", "c"], [], Params(floor=0.8))
+    done = score.correct_jointly(score.score(df, m), m)
+    assert done.columns == score.score(df, m).columns and done.count() == df.count()
+    r = done.where("rid = 4").first()
+    assert r.a == r.b == r.c == rows[4][1]
+    assert done.join(df, ["rid", "a", "b", "c"]).count() == len(rows) - 1
