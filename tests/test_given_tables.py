@@ -55,3 +55,10 @@ def test_a10_enumerates_the_values_that_lineitem_has(spark, given, sf_dir):
     every = itertools.product((1, 2, 3, None), (1.0, 2.0, 3.0, 4.0, None))
     models = sum(catalogue._SMALL.holds({"l_linenumber": a, "l_quantity": b}) for a, b in every)
     assert agreed(spark, given, "a10_domain_enumeration") == [{"formula_id": "small", "model_n": models}]
+
+
+def test_b01_draws_a_priority_for_every_order(spark, given, sf_dir):
+    agreed(spark, sf_dir, "b01_uniform")
+    rows = agreed(spark, given, "b01_uniform")
+    assert sum(r["n"] for r in rows) == 300 and {r["value"] for r in rows} == {"1-URGENT", "2-HIGH", "5-LOW"}
+    assert all(75 < r["n"] < 125 for r in rows)
