@@ -62,3 +62,11 @@ def test_b01_draws_a_priority_for_every_order(spark, given, sf_dir):
     rows = agreed(spark, given, "b01_uniform")
     assert sum(r["n"] for r in rows) == 300 and {r["value"] for r in rows} == {"1-URGENT", "2-HIGH", "5-LOW"}
     assert all(75 < r["n"] < 125 for r in rows)
+
+
+def test_b02_draws_prices_like_those_of_the_orders(spark, given, sf_dir):
+    agreed(spark, sf_dir, "b02_normal")
+    rows = agreed(spark, given, "b02_normal")
+    n = sum(r["n"] for r in rows)
+    assert n == 300 and min(r["value"] for r in rows) >= 1 and max(r["value"] for r in rows) <= 300
+    assert 135 < sum(r["value"] * r["n"] for r in rows) / n < 165
