@@ -70,3 +70,10 @@ def test_b02_draws_prices_like_those_of_the_orders(spark, given, sf_dir):
     n = sum(r["n"] for r in rows)
     assert n == 300 and min(r["value"] for r in rows) >= 1 and max(r["value"] for r in rows) <= 300
     assert 135 < sum(r["value"] * r["n"] for r in rows) / n < 165
+
+
+def test_b03_draws_values_like_those_of_the_events(spark, given, sf_dir):
+    agreed(spark, sf_dir, "b03_exponential")
+    rows = agreed(spark, given, "b03_exponential")
+    n = sum(r["n"] for r in rows)
+    assert n == 200 and max(r["value"] for r in rows) <= 150 and 45 < sum(r["value"] * r["n"] for r in rows) / n < 90
