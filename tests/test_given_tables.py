@@ -77,3 +77,9 @@ def test_b03_draws_values_like_those_of_the_events(spark, given, sf_dir):
     rows = agreed(spark, given, "b03_exponential")
     n = sum(r["n"] for r in rows)
     assert n == 200 and max(r["value"] for r in rows) <= 150 and 45 < sum(r["value"] * r["n"] for r in rows) / n < 90
+
+
+def test_b04_draws_a_status_for_every_order(spark, given, sf_dir):
+    agreed(spark, sf_dir, "b04_categorical")
+    rows = {r["value"]: r["n"] for r in agreed(spark, given, "b04_categorical")}
+    assert sum(rows.values()) == 300 and set(rows) == set("FOP") and rows["F"] > max(rows["O"], rows["P"])
