@@ -83,3 +83,10 @@ def test_b04_draws_a_status_for_every_order(spark, given, sf_dir):
     agreed(spark, sf_dir, "b04_categorical")
     rows = {r["value"]: r["n"] for r in agreed(spark, given, "b04_categorical")}
     assert sum(rows.values()) == 300 and set(rows) == set("FOP") and rows["F"] > max(rows["O"], rows["P"])
+
+
+def test_b05_draws_nations_of_the_region_drawn(spark, given, sf_dir):
+    agreed(spark, sf_dir, "b05_network_sample")
+    rows = agreed(spark, given, "b05_network_sample")
+    assert sum(r["n"] for r in rows) == 300
+    assert {(r["v1"], r["v2"]) for r in rows} == {("ASIA", "N0"), ("ASIA", "N2"), ("ASIA", "N4"), ("EUROPE", "N1"), ("EUROPE", "N3")}
