@@ -90,3 +90,10 @@ def test_b05_draws_nations_of_the_region_drawn(spark, given, sf_dir):
     rows = agreed(spark, given, "b05_network_sample")
     assert sum(r["n"] for r in rows) == 300
     assert {(r["v1"], r["v2"]) for r in rows} == {("ASIA", "N0"), ("ASIA", "N2"), ("ASIA", "N4"), ("EUROPE", "N1"), ("EUROPE", "N3")}
+
+
+def test_b07_draws_nations_whatever_the_region(spark, given, sf_dir):
+    agreed(spark, sf_dir, "b07_independent")
+    rows = agreed(spark, given, "b07_independent")
+    assert sum(r["n"] for r in rows) == 300
+    assert {(r["v1"], r["v2"]) for r in rows} == {(r, f"N{n}") for r in ("ASIA", "EUROPE") for n in range(5)}
