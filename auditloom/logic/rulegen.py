@@ -6,6 +6,7 @@ import random
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType
 
 from .formula import Atom, Formula, Rule
 from .satisfy import Domain, can_add
@@ -25,6 +26,19 @@ def _atom(rng: random.Random, names: list[str], domains: dict[str, Domain], p_re
     return Atom(a, rng.choice(("<", ">")), round(rng.uniform(d.low, d.high)))
 
 
+def domains_of(df: DataFrame, names: list[str] | None = None) -> dict[str, Domain]:
+    """The domains that attributes have in ``df``, by one aggregate: the values of texts, whole numbers from the least to the greatest of the others.
+
+    An attribute without any value gets an empty domain.
+    """
+    fields = (df.select(*names) if names else df).schema.fields
+    texts = [f.name for f in fields if isinstance(f.dataType, StringType)]
+    rest = [f.name for f in fields if f.name not in texts]
+    row = df.agg(*[F.collect_set(n).alias(n) for n in texts], *[F.struct(F.min(F.floor(n)).alias("low"), F.max(F.ceil(n)).alias("high")).alias(n) for n in rest]).first()
+    ends = {n: (0, -1) if row[n].low is None else (row[n].low, row[n].high) for n in rest}
+    return {f.name: Domain(None, *map(float, ends[f.name])) if f.name in ends else Domain(tuple(sorted(row[f.name]))) for f in fields}
+
+
 def estimated_share(f, domains: dict[str, Domain], p_null: float = 0.02) -> float:
     """Share of records that satisfy ``f`` if attributes are uniform and independent."""
     if isinstance(f, Formula):
@@ -62,8 +76,8 @@ def generate_rules(
     Premises that about more than ``max_share`` of all records would satisfy are drawn again: the check of
     pairs sees no clash between two broad premises that merely overlap, and few records can keep both.
     """
-    rng, rules, names = random.Random(seed), [], sorted(domains)
-    for _ in range(max_tries):
+    rng, rules, names = random.Random(seed), [], sorted(n for n, d in domains.items() if d.values or d.values is None and d.low <= d.high)
+    for _ in range(max_tries if len(names) > 1 else 0):
         if len(rules) == n_rules:
             break
         target = rng.sample(names, 1)

@@ -6,8 +6,11 @@ import itertools
 import duckdb
 import pytest
 
+from auditloom.logic.rulegen import domains_of, generate_rules
+from auditloom.logic.satisfy import Domain
 from auditloom.plans import catalogue
 from auditloom.plans.catalogue import ORACLES, QUERIES
+from auditloom.sources import orders_wide
 
 SCHEMAS = {
     "region": "r_regionkey int, r_name string",
@@ -97,3 +100,26 @@ def test_b07_draws_nations_whatever_the_region(spark, given, sf_dir):
     rows = agreed(spark, given, "b07_independent")
     assert sum(r["n"] for r in rows) == 300
     assert {(r["v1"], r["v2"]) for r in rows} == {(r, f"N{n}") for r in ("ASIA", "EUROPE") for n in range(5)}
+
+
+def brute_domains(spark, folder):
+    """Values of the texts and ends of the numbers, from all rows on the driver."""
+    rows = [r.asDict() for r in orders_wide(spark, folder).drop("rid").collect()]
+    held = {k: sorted({r[k] for r in rows} - {None}) for k in rows[0]}
+    return {k: Domain(tuple(v)) if isinstance(v[0], str) else Domain(None, v[0], v[-1]) for k, v in held.items()}
+
+
+def test_a14_draws_its_rules_over_the_orders(spark, given, monkeypatch):
+    seen = []
+    monkeypatch.setattr(catalogue, "generate_rules", lambda domains, *a, **k: seen.append(domains) or generate_rules(domains, *a, **k))
+    rows = {r.check: r.n for r in QUERIES["a14_natural_set_report"](spark, given).collect()}
+    assert seen == [brute_domains(spark, given)]
+    assert rows == {"rules": len(generate_rules(seen[0], 40, seed=42)), "natural": 1, "refuted": 1, "exact": 1}
+
+
+def test_domains_without_values(spark):
+    none = domains_of(spark.createDataFrame([], "a string, b string, x double"))
+    assert none == {"a": Domain(()), "b": Domain(()), "x": Domain(None, 0.0, -1.0)} and generate_rules(none, 5) == []
+    some = domains_of(spark.createDataFrame([("p", None, 1.5), (None, None, 3.2), ("o", None, None)], "a string, b string, x double"))
+    assert some == {"a": Domain(("o", "p")), "b": Domain(()), "x": Domain(None, 1.0, 4.0)}
+    assert all("b" not in r.premise.attributes() | r.consequence.attributes() for r in generate_rules(some, 5, max_tries=500))
