@@ -7,7 +7,7 @@ import duckdb
 import pytest
 
 from auditloom.logic.rulegen import domains_of, generate_rules
-from auditloom.logic.satisfy import Domain
+from auditloom.logic.satisfy import Domain, can_add
 from auditloom.plans import catalogue
 from auditloom.plans.catalogue import ORACLES, QUERIES
 from auditloom.sources import orders_wide
@@ -123,3 +123,16 @@ def test_domains_without_values(spark):
     some = domains_of(spark.createDataFrame([("p", None, 1.5), (None, None, 3.2), ("o", None, None)], "a string, b string, x double"))
     assert some == {"a": Domain(("o", "p")), "b": Domain(()), "x": Domain(None, 1.0, 4.0)}
     assert all("b" not in r.premise.attributes() | r.consequence.attributes() for r in generate_rules(some, 5, max_tries=500))
+
+
+def test_a15_checks_rules_over_the_orders(spark, given):
+    domains, kept = brute_domains(spark, given), []
+    some = generate_rules(domains, 5, max_atoms=1, max_depth=0, seed=7)
+    for r in some:
+        kept += [r] if can_add(kept, r, domains, mode="global") else []
+    assert {r.mode: r.rules for r in QUERIES["a15_global_check"](spark, given).collect()} == {"pairwise": len(some), "global": len(kept)}
+    seen = []
+    with pytest.MonkeyPatch.context() as m:
+        m.setattr(catalogue, "can_add", lambda rules, r, ds, mode: seen.append(ds) or can_add(rules, r, ds, mode))
+        QUERIES["a15_global_check"](spark, given)
+    assert seen == [domains] * len(some)
