@@ -5,7 +5,9 @@ import itertools
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
+from auditloom.logic.formula import from_json
 from auditloom.logic.rulegen import domains_of, generate_rules
 from auditloom.logic.satisfy import Domain, can_add
 from auditloom.plans import catalogue
@@ -136,3 +138,14 @@ def test_a15_checks_rules_over_the_orders(spark, given):
         m.setattr(catalogue, "can_add", lambda rules, r, ds, mode: seen.append(ds) or can_add(rules, r, ds, mode))
         QUERIES["a15_global_check"](spark, given)
     assert seen == [domains] * len(some)
+
+
+def test_a17_texts_say_what_the_rules_say_of_the_orders(spark, given):
+    """Each premise's SQL text and JSON hold for the same orders."""
+    wide = orders_wide(spark, given).persist()
+    found = QUERIES["a17_rule_texts"](spark, given).collect()
+    assert len(found) == 20 and all(r.same for r in found)
+    rows = [r.asDict() for r in wide.collect()]
+    counts = wide.agg(*[F.expr(f"count_if({r.premise})").alias(r.rule_id) for r in found]).first()
+    assert {r.rule_id: sum(from_json(r.premise_json).holds(x) for x in rows) for r in found} == counts.asDict()
+    wide.unpersist()
