@@ -92,6 +92,8 @@ def generate_rules(
 
 def check_rules(df: DataFrame, rules: list[Rule]) -> DataFrame:
     """One row per rule: how often its premise holds and how often it is violated, in one pass over ``df``."""
+    if not rules:
+        return df.sparkSession.createDataFrame([], "rule_id string, premise_n long, violated_n long")
     sums = [F.struct(F.lit(r.id).alias("rule_id"), F.sum(F.when(r.premise.column(), 1).otherwise(0)).alias("premise_n"), F.sum(F.when(r.violated(), 1).otherwise(0)).alias("violated_n")) for r in rules]
     return df.agg(F.array(*sums).alias("r")).select(F.inline("r"))
 

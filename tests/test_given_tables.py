@@ -2,13 +2,14 @@
 
 import datetime as dt
 import itertools
+import random
 
 import duckdb
 import pytest
 from pyspark.sql import functions as F
 
-from auditloom.logic.formula import from_json
-from auditloom.logic.rulegen import domains_of, generate_rules
+from auditloom.logic.formula import And, Atom, Or, Rule, from_json, predicates
+from auditloom.logic.rulegen import check_rules, domains_of, generate_rules
 from auditloom.logic.satisfy import Domain, can_add
 from auditloom.plans import catalogue
 from auditloom.plans.catalogue import ORACLES, QUERIES
@@ -149,3 +150,28 @@ def test_a17_texts_say_what_the_rules_say_of_the_orders(spark, given):
     counts = wide.agg(*[F.expr(f"count_if({r.premise})").alias(r.rule_id) for r in found]).first()
     assert {r.rule_id: sum(from_json(r.premise_json).holds(x) for x in rows) for r in found} == counts.asDict()
     wide.unpersist()
+
+
+def test_b08_adjusts_every_order(spark, given):
+    (df,), rs = catalogue._adjusted(spark, given, 15, max_passes=4)
+    rows = [r.asDict() for r in df.collect()]
+    assert sorted(r["rid"] for r in rows) == list(range(300)) and len(rs) == 15
+    assert all(r["residual_violations"] == sum(not rule.holds(r) for rule in rs) for r in rows)
+    before = {r.rid: r.asDict() for r in orders_wide(spark, given).collect()}
+    assert all({k: r[k] for k in before[0]} == before[r["rid"]] for r in rows if all(rule.holds(before[r["rid"]]) for rule in rs))
+    done = [r for r in rows if r["residual_violations"] == 0]
+    want = {rule.id: (sum(rule.premise.holds(r) for r in done), 0) for rule in rs}
+    assert {r.rule_id: (r.premise_n, r.violated_n) for r in QUERIES["b08_adjusted_table"](spark, given).collect()} == want
+
+
+def test_compiled_rules_say_what_rules_say():
+    rs = [*generate_rules(catalogue.DOMAINS, 60, seed=5, p_null_atom=0.2, p_relational=0.3), Rule("none", And(), Or()), Rule("odd", Atom("n1", "=", None), Atom("x", "<", float("nan")))]
+    rng = random.Random(3)
+    some = lambda d: rng.choice([None, *d.values]) if d.values else rng.choice([None, float("nan"), d.low, d.high, rng.uniform(d.low, d.high)])
+    for row in ({n: some(d) for n, d in catalogue.DOMAINS.items()} for _ in range(300)):
+        assert list(predicates(rs)(row)) == [r.holds(row) for r in rs]
+        assert list(predicates([r.premise for r in rs])(row)) == [r.premise.holds(row) for r in rs]
+
+
+def test_no_rules_no_rows(spark):
+    assert check_rules(spark.range(3), []).collect() == []
