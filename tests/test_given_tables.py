@@ -3,6 +3,7 @@
 import datetime as dt
 import itertools
 import random
+from collections import Counter
 
 import duckdb
 import pytest
@@ -175,3 +176,14 @@ def test_compiled_rules_say_what_rules_say():
 
 def test_no_rules_no_rows(spark):
     assert check_rules(spark.range(3), []).collect() == []
+
+
+def test_b09_counts_every_order_in_both_ways(spark, given):
+    choices = ("drawn", "least_broken")
+    frames, rs = catalogue._adjusted(spark, given, 40, 3, choices, 0.2)
+    want = {c: Counter(sum(not rule.holds(r.asDict()) for rule in rs) for r in df.collect()) for c, df in zip(choices, frames, strict=True)}
+    got = {c: Counter() for c in choices}
+    for r in QUERIES["b09_residuals"](spark, given).collect():
+        got[r.choice][r.residual_violations] += r.n
+    assert got == want and [sum(x.values()) for x in got.values()] == [300, 300] and len(rs) == 40
+    assert got["least_broken"][0] > got["drawn"][0]
